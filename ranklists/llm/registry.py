@@ -1,11 +1,12 @@
 """Queries of this folder and their SQL, by name."""
 from __future__ import annotations
 
-from ranklists.llm import neardup, packing, pii, rules, secrets
+from ranklists.llm import mixing, neardup, packing, pii, rules, secrets
 
 QUERIES = {
     "op2_near_duplicates": neardup.op2_near_duplicates,
     "op5_quality_rules": rules.op5_quality_rules,
+    "op6_fair_mixing": mixing.op6_fair_mixing,
     "op7_personal_data": pii.op7_personal_data,
     "op9_secret_ledger": secrets.op9_secret_ledger,
     "op10_linear_grouping_packing": packing.op10_linear_grouping_packing,
