@@ -1,10 +1,12 @@
 """Queries of this folder and their SQL, by name."""
 from __future__ import annotations
 
-from ranklists.llm import mixing, neardup, packing, pii, rules, secrets
+from ranklists.llm import mixing, neardup, packing, pii, quality, rules, secrets, toxicity
 
 QUERIES = {
+    "op1_empirical_bayes_quality": quality.op1_empirical_bayes_quality,
     "op2_near_duplicates": neardup.op2_near_duplicates,
+    "op4_toxicity_chain": toxicity.op4_toxicity_chain,
     "op5_quality_rules": rules.op5_quality_rules,
     "op6_fair_mixing": mixing.op6_fair_mixing,
     "op7_personal_data": pii.op7_personal_data,
