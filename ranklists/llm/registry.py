@@ -1,7 +1,7 @@
 """Queries of this folder and their SQL, by name."""
 from __future__ import annotations
 
-from ranklists.llm import mixing, neardup, packing, pii, quality, rules, secrets, toxicity
+from ranklists.llm import media, mixing, neardup, packing, pii, quality, rules, secrets, toxicity
 
 QUERIES = {
     "op1_empirical_bayes_quality": quality.op1_empirical_bayes_quality,
@@ -10,6 +10,7 @@ QUERIES = {
     "op5_quality_rules": rules.op5_quality_rules,
     "op6_fair_mixing": mixing.op6_fair_mixing,
     "op7_personal_data": pii.op7_personal_data,
+    "op8_progressive_media": media.op8_progressive_media,
     "op9_secret_ledger": secrets.op9_secret_ledger,
     "op10_linear_grouping_packing": packing.op10_linear_grouping_packing,
 }
