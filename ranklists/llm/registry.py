@@ -1,11 +1,12 @@
 """Queries of this folder and their SQL, by name."""
 from __future__ import annotations
 
-from ranklists.llm import media, mixing, neardup, packing, pii, quality, rules, secrets, toxicity
+from ranklists.llm import media, mixing, neardup, packing, pii, quality, repeats, rules, secrets, toxicity
 
 QUERIES = {
     "op1_empirical_bayes_quality": quality.op1_empirical_bayes_quality,
     "op2_near_duplicates": neardup.op2_near_duplicates,
+    "op3_repeated_passages": repeats.op3_repeated_passages,
     "op4_toxicity_chain": toxicity.op4_toxicity_chain,
     "op5_quality_rules": rules.op5_quality_rules,
     "op6_fair_mixing": mixing.op6_fair_mixing,
