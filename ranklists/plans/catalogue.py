@@ -1,5 +1,202 @@
 """All queries of the engine with their SQL twins, by name."""
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ranklists.functions.scoring import Score
+from ranklists.model import CostModel, TopKQuery, TopKResult
+from ranklists.operators import audit, methods
+from ranklists.plans import relops, workloads
+from ranklists.plans.workloads import WORKLOADS, Workload, catalog, lists_sql, w1q
+
+K = 20
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+ORACLES: dict[str, str] = {}
+
+METHODS: dict[str, Callable[..., TopKResult]] = {
+    "full_scan": methods.full_scan,
+    "full_scan_lists": lambda c, q: methods.full_scan(c, q, plan="lists"),
+    "fa": methods.fa,
+    "ta": methods.threshold_scan,
+    "ta_memo": lambda c, q: methods.threshold_scan(c, q, lookup="once"),
+    "prefix_scan": methods.prefix_scan,
+    "prefix_scan_frozen": lambda c, q: methods.prefix_scan(c, q, use_prefix=False),
+    "prefix_probe_turns": lambda c, q: methods.prefix_probe(c, q, rounds="turns"),
+    "prefix_probe_snapshot": lambda c, q: methods.prefix_probe(c, q, rounds="snapshot"),
+    "prefix_probe_bulk": lambda c, q: methods.prefix_probe(c, q, rounds="bulk", width=256),
+}
+
+
+def _sum(m: int) -> str:
+    return " + ".join(f"s{i + 1}" for i in range(m))
+
+
+def answer_sql(w: Workload, k: int = K, f: str | None = None) -> str:
+    f = f or _sum(w.m)
+    return f"WITH w AS ({w.sql}) SELECT CAST(row_number() OVER (ORDER BY overall DESC, item) AS INTEGER) AS rank, item, overall FROM (SELECT item, {f} AS overall FROM w ORDER BY overall DESC, item LIMIT {k}) y"
+
+
+def _add(name: str, query: Query, sql: str | None = None) -> None:
+    QUERIES[name] = query
+    if sql is not None:
+        ORACLES[name] = sql
+
+
+def _answer(method: str, w: Workload, k: int = K, score: Score | None = None) -> Query:
+    return lambda spark, d: METHODS[method](catalog(spark, d, w), TopKQuery(k, score or Score.sum(), "strict")).answer
+
+
+# ---- answers of every method on every workload --------------------------------------------------
+for _w in ("w1", "w2", "w3", "w4", "w4d", "w5", "w6", "w10"):
+    for _m in METHODS:
+        if _m in ("full_scan_lists", "ta_memo", "prefix_scan_frozen") and _w != "w1":
+            continue
+        _add(f"{_m}_{_w}", _answer(_m, WORKLOADS[_w]), answer_sql(WORKLOADS[_w]))
+for _w in ("w3b", "w6n", "w7", "w9"):
+    for _m in ("full_scan", "ta", "prefix_scan"):
+        _add(f"{_m}_{_w}", _answer(_m, WORKLOADS[_w], 5 if _w == "w6n" else K), answer_sql(WORKLOADS[_w], 5 if _w == "w6n" else K))
+
+# ---- scoring functions ---------------------------------------------------------------------------
+_W2 = [f"s{i}" for i in range(1, 9)]
+_WEIGHTS = [4, 3, 2, 1, 1, 2, 3, 4]
+for _name, _score, _f in (
+    ("sum", Score.sum(), _sum(8)), ("min", Score.min(), f"least({', '.join(_W2)})"), ("max", Score.max(), f"greatest({', '.join(_W2)})"),
+    ("avg", Score.avg(), f"CAST({_sum(8)} AS DOUBLE) / 8"), ("weighted", Score.weighted(_WEIGHTS), " + ".join(f"{a} * {b}" for a, b in zip(_WEIGHTS, _W2, strict=True))),
+    ("product", Score.product(), " * ".join(f"CAST({c} AS DOUBLE)" for c in _W2)),
+):
+    _add(f"score_{_name}_w2", _answer("prefix_scan", WORKLOADS["w2"], K, _score), answer_sql(WORKLOADS["w2"], K, _f if _name != "weighted" else f"CAST({_f} AS BIGINT)"))
+
+
+def _monotone(spark: SparkSession, d: str) -> DataFrame:
+    rows = [(s.name, s.violations(spark, 4)) for s in (Score.sum(), Score.min(), Score.max(), Score.avg(), Score.weighted([1, 0, 2, 3]), Score.product())]
+    return spark.createDataFrame(rows, "name string, violations bigint")
+
+
+_add("score_check", _monotone, "SELECT name, CAST(0 AS BIGINT) AS violations FROM (VALUES ('sum'), ('min'), ('max'), ('avg'), ('weighted'), ('product')) t(name)")
+
+
+# ---- sweeps ----------------------------------------------------------------------------------------
+def _k_sweep(spark: SparkSession, d: str) -> DataFrame:
+    out = None
+    for k in (1, 10, 20, 50, 100):
+        one = _answer("prefix_scan", WORKLOADS["w1"], k)(spark, d).withColumn("k", F.lit(k))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _union(parts: list[str]) -> str:
+    return " UNION ALL ".join(f"SELECT * FROM ({p})" for p in parts)
+
+
+_add("k_sweep_w1", _k_sweep, _union([f"SELECT *, {k} AS k FROM ({answer_sql(WORKLOADS['w1'], k)})" for k in (1, 10, 20, 50, 100)]))
+
+
+def _m_sweep(spark: SparkSession, d: str) -> DataFrame:
+    out = None
+    for m in (2, 4, 8, 12, 18):
+        one = _answer("prefix_scan", w1q(m))(spark, d).withColumn("m", F.lit(m))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_add("m_sweep_w1q", _m_sweep, _union([f"SELECT *, {m} AS m FROM ({answer_sql(w1q(m))})" for m in (2, 4, 8, 12, 18)]))
+
+
+# ---- stops and counters in closed form --------------------------------------------------------------
+def closed_sql(w: Workload) -> str:
+    """CTEs: vectors (item, first, last, overall), delta(row, thr), ends and lambda(row, thr)."""
+    m = w.m
+    return (
+        f"WITH {lists_sql(w)}, vectors AS (SELECT item, min(pos) AS first, max(pos) AS last, CAST(sum(score) AS BIGINT) AS overall FROM lists GROUP BY item), "
+        "delta AS (SELECT pos AS row, CAST(sum(score) AS BIGINT) AS thr FROM lists GROUP BY pos), "
+        "ripe AS (SELECT list_id, pos, score, max(first) OVER (PARTITION BY list_id ORDER BY pos ROWS UNBOUNDED PRECEDING) AS ripe FROM lists JOIN vectors USING (item)), "
+        "steps AS (SELECT list_id, ripe AS row, max(pos) AS prefix_end, min(score) AS score FROM ripe GROUP BY list_id, ripe), "
+        f"ends AS (SELECT g.list_id, g.pos AS row, s.prefix_end, s.score FROM lists g ASOF JOIN steps s ON g.list_id = s.list_id AND g.pos >= s.row), "
+        f"lam AS (SELECT row, CAST(sum(score) AS BIGINT) AS thr FROM ends GROUP BY row HAVING count(*) = {m}) ")
+
+
+def stop_sql(w: Workload, k: int, curve: str) -> str:
+    """The k-th least passing row: thresholds never rise, so rows above a score are counted."""
+    return (f"SELECT max(pass) AS stop_row FROM (SELECT greatest(v.first, coalesce(c.row, (SELECT max(row) FROM {curve}))) AS pass FROM vectors v "
+            f"ASOF LEFT JOIN (SELECT thr, min(row) AS row FROM {curve} GROUP BY thr) c ON v.overall >= c.thr ORDER BY pass LIMIT {k}) p")
+
+
+def counters_sql(w: Workload, k: int, method: str) -> str:
+    m = w.m
+    stop = f"SELECT max(last) AS stop_row FROM (SELECT last FROM vectors ORDER BY last LIMIT {k}) f" if method == "fa" else stop_sql(w, k, "lam" if method == "prefix_scan" else "delta")
+    a_r = {"fa": f"{m} * items_seen - {m} * stop_row", "ta_memo": f"{m - 1} * items_seen"}.get(method, f"{m * (m - 1)} * stop_row")
+    return (f"{closed_sql(w)}, st AS ({stop}), n AS (SELECT stop_row, (SELECT count(*) FROM vectors WHERE first <= stop_row) AS items_seen FROM st) "
+            f"SELECT '{method}' AS method, CAST(stop_row AS BIGINT) AS stop_row, CAST({m} * stop_row AS BIGINT) AS a_s, CAST({a_r} AS BIGINT) AS a_r, CAST(items_seen AS BIGINT) AS items_seen, "
+            f"CAST({m} * stop_row + {a_r} - {m} * items_seen AS BIGINT) AS repeats FROM n")
+
+
+def _report(method: str, w: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        one = METHODS[method](catalog(spark, d, w), TopKQuery(K)).report
+        return one.select(F.lit(method).alias("method"), "stop_row", "a_s", "a_r", "items_seen", "repeats")
+
+    return run
+
+
+def _audit(method: str, w: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        cat, q = catalog(spark, d, w), TopKQuery(K)
+        stop = {"fa": audit.fa_stop, "ta": audit.ta_stop, "prefix_scan": audit.prefix_scan_stop}[method](cat, q)
+        return audit.counters(cat, stop, method)
+
+    return run
+
+
+for _w in ("w1", "w2", "w4", "w5"):
+    for _m in ("fa", "ta", "ta_memo", "prefix_scan"):
+        _add(f"{_m}_report_{_w}", _report(_m, _w), counters_sql(WORKLOADS[_w], K, _m))
+        if _m != "ta_memo":
+            _add(f"{_m}_audit_{_w}", _audit(_m, _w), counters_sql(WORKLOADS[_w], K, _m))
+
+
+def _dominance(spark: SparkSession, d: str) -> DataFrame:
+    cat, q = catalog(spark, d, "w1"), TopKQuery(K)
+    acc = {m: METHODS[m](cat, q).report.first() for m in ("fa", "ta", "prefix_scan", "prefix_probe_turns", "prefix_probe_snapshot")}
+    ok = [("prefix_scan stops by ta", acc["prefix_scan"].stop_row <= acc["ta"].stop_row), ("ta stops by fa", acc["ta"].stop_row <= acc["fa"].stop_row),
+          ("turns reads at most prefix_scan", acc["prefix_probe_turns"].accesses <= acc["prefix_scan"].accesses), ("snapshot reads at most prefix_scan", acc["prefix_probe_snapshot"].accesses <= acc["prefix_scan"].accesses),
+          ("turns never repeats", acc["prefix_probe_turns"].repeats == 0)]
+    return spark.createDataFrame(ok, "claim string, holds boolean")
+
+
+_add("dominance_w1", _dominance, "SELECT claim, true AS holds FROM (VALUES ('prefix_scan stops by ta'), ('ta stops by fa'), ('turns reads at most prefix_scan'), ('snapshot reads at most prefix_scan'), ('turns never repeats')) t(claim)")
+
+
+def _curve(fn: Callable, w: str) -> Query:
+    return lambda spark, d: fn(catalog(spark, d, w), TopKQuery(K))
+
+
+for _w in ("w1", "w2"):
+    _add(f"delta_curve_{_w}", _curve(audit.delta_curve, _w), f"{closed_sql(WORKLOADS[_w])} SELECT CAST(row AS BIGINT) AS row, thr AS threshold FROM delta")
+    _add(f"lambda_curve_{_w}", _curve(audit.lambda_curve, _w), f"{closed_sql(WORKLOADS[_w])} SELECT CAST(row AS BIGINT) AS row, thr AS threshold FROM lam")
+
+
+def _ends(spark: SparkSession, d: str) -> DataFrame:
+    at = audit.prefix_ends(catalog(spark, d, "w1"))
+    return at.select("row", F.posexplode("ends").alias("i", "prefix_end")).select("row", (F.col("i") + 1).alias("list_id"), "prefix_end")
+
+
+_add("prefix_ends_w1", _ends, f"{closed_sql(WORKLOADS['w1'])} SELECT CAST(row AS BIGINT) AS row, CAST(list_id AS INTEGER) AS list_id, CAST(prefix_end AS BIGINT) AS prefix_end FROM ends")
+
+
+def _probe_report(rounds: str, w: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        return methods.prefix_probe(catalog(spark, d, w), TopKQuery(K), CostModel(), rounds=rounds, width=256).report.drop("response_ms")
+
+    return run
+
+
+for _r in ("turns", "snapshot", "bulk"):
+    for _w in ("w1", "w2"):
+        _add(f"probe_report_{_r}_{_w}", _probe_report(_r, _w))
+
+for _name, (_query, _sql) in relops.ENTRIES.items():
+    _add(_name, _query, _sql)
