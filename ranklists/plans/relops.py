@@ -1,4 +1,397 @@
 """Relational, streaming and function-surface queries, with SQL twins."""
 from __future__ import annotations
 
-ENTRIES: dict = {}
+import uuid
+from collections.abc import Callable
+
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from ranklists.functions import udfs
+from ranklists.model import TopKQuery
+from ranklists.operators import access, build, seen
+from ranklists.operators.stepwise import Memory, probe, scan
+from ranklists.plans import chooser
+from ranklists.plans.workloads import TYPES, WORKLOADS, catalog, lists_sql
+from ranklists.sources import generators as G
+from ranklists.sources import ranked, tables
+from ranklists.sources.tables import read_table
+from ranklists.streaming import windows
+
+Query = Callable[[SparkSession, str], DataFrame]
+ENTRIES: dict[str, tuple[Query, str | None]] = {}
+
+
+def _entry(name: str, sql: str | None = None) -> Callable[[Query], Query]:
+    def keep(fn: Query) -> Query:
+        ENTRIES[name] = (fn, sql)
+        return fn
+
+    return keep
+
+
+def _views(spark: SparkSession, d: str, *names: str) -> None:
+    for n in names:
+        read_table(spark, d, n).createOrReplaceTempView(n)
+
+
+def _same_sql(name: str, sql: str, *names: str) -> None:
+    """Plain SQL that both engines read alike."""
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        _views(spark, d, *names)
+        return spark.sql(sql)
+
+    ENTRIES[name] = (run, sql)
+
+
+W1L = f"WITH {lists_sql(WORKLOADS['w1'])} "
+
+
+# ---- building lists ---------------------------------------------------------------------------
+@_entry("lists_w1", W1L + "SELECT CAST(list_id AS INTEGER) AS list_id, item, score, CAST(pos AS BIGINT) AS pos FROM lists")
+def _lists(spark: SparkSession, d: str) -> DataFrame:
+    return catalog(spark, d, "w1").lists()
+
+
+@_entry("ranks_distributed_w1", W1L + "SELECT CAST(list_id AS INTEGER) AS list_id, item, score, CAST(pos AS BIGINT) AS pos FROM lists")
+def _ranks(spark: SparkSession, d: str) -> DataFrame:
+    return build.rank_ranges(catalog(spark, d, "w1").lists().drop("pos"), 16)
+
+
+@_entry("vectors_w1", W1L + "SELECT item, CAST(min(pos) AS BIGINT) AS first, CAST(max(pos) AS BIGINT) AS last, CAST(sum(score) AS BIGINT) AS total FROM lists GROUP BY item")
+def _vectors(spark: SparkSession, d: str) -> DataFrame:
+    return catalog(spark, d, "w1").vectors.select("item", "first", "last", F.aggregate("scores", F.lit(0).cast("bigint"), lambda a, x: a + x).alias("total"))
+
+
+for _w in ("w1", "w5"):
+    ENTRIES[f"validate_{_w}"] = (lambda spark, d, w=_w: build.validate(catalog(spark, d, w)), "SELECT 0 AS items_not_once, 0 AS lists_with_gaps, 0 AS null_scores, 0 AS rises")
+
+
+# ---- access modes -----------------------------------------------------------------------------
+@_entry("access_sorted", W1L + "SELECT CAST(list_id AS INTEGER) AS list_id, CAST(pos AS BIGINT) AS pos, item, score FROM lists WHERE pos BETWEEN 5 AND 12")
+def _sorted(spark: SparkSession, d: str) -> DataFrame:
+    return access.sorted_block(catalog(spark, d, "w1").lists(), 5, 12)
+
+
+@_entry("access_random", W1L + "SELECT item, CAST(list_id AS INTEGER) AS list_id, score, CAST(pos AS BIGINT) AS pos FROM lists WHERE item IN (SELECT item FROM lists WHERE pos <= 3)")
+def _random(spark: SparkSession, d: str) -> DataFrame:
+    cat = catalog(spark, d, "w1")
+    got = access.random_lookup(cat.vectors, access.sorted_block(cat.lists(), 1, 3), with_positions=True)
+    return got.select("item", F.posexplode(F.arrays_zip("scores", "positions")).alias("i", "c")).select("item", (F.col("i") + 1).alias("list_id"), F.col("c.scores").alias("score"), F.col("c.positions").alias("pos"))
+
+
+@_entry("access_direct", W1L + "SELECT CAST(list_id AS INTEGER) AS list_id, CAST(pos AS BIGINT) AS pos, item, score FROM lists WHERE (list_id = 1 AND pos = 7) OR (list_id = 3 AND pos = 19)")
+def _direct(spark: SparkSession, d: str) -> DataFrame:
+    return access.direct_block(catalog(spark, d, "w1").lists(), spark.createDataFrame([(1, 7), (3, 19)], "list_id int, pos bigint"))
+
+
+@_entry("access_prefix_end_scores", W1L + "SELECT CAST(list_id AS INTEGER) AS list_id, CAST(pos AS BIGINT) AS prefix_end, score FROM lists WHERE pos = list_id * 2")
+def _piggy(spark: SparkSession, d: str) -> DataFrame:
+    ends = spark.range(1, 8).select(F.col("id").cast("int").alias("list_id"), (F.col("id") * 2).alias("prefix_end"))
+    return access.prefix_end_scores(catalog(spark, d, "w1").lists(), ends)
+
+
+@_entry("access_source", "SELECT CAST(p AS BIGINT) AS pos, CAST(p AS BIGINT) AS item FROM range(101, 111) t(p)")
+def _source(spark: SparkSession, d: str) -> DataFrame:
+    ranked.register(spark)
+    return spark.read.format("ranked_list").option("n", 100_000).load().where("pos >= 101 AND pos <= 110").select("pos", "item")
+
+
+# ---- prefix-end managers: seen = positions of items met in the first 50 rows ----------------------
+_SEEN = W1L + ", v AS (SELECT item, min(pos) AS first FROM lists GROUP BY item), s AS (SELECT list_id, pos FROM lists JOIN v USING (item) WHERE first <= 50), " \
+    "g AS (SELECT list_id, pos - row_number() OVER (PARTITION BY list_id ORDER BY pos) AS gap, pos FROM s) " \
+    "SELECT CAST(list_id AS INTEGER) AS list_id, CAST(coalesce(max(CASE WHEN gap = 0 THEN pos END), 0) AS BIGINT) AS prefix_end FROM g GROUP BY list_id"
+
+
+def _seen(spark: SparkSession, d: str) -> DataFrame:
+    near = catalog(spark, d, "w1").vectors.where("first <= 50")
+    return near.select(F.posexplode("positions").alias("i", "pos")).select((F.col("i") + 1).alias("list_id"), "pos")
+
+
+for _n, _f in (("naive", seen.ends_by_rescan), ("bitmap", seen.ends_by_bitmap), ("islands", seen.ends_by_islands), ("running_max", lambda s: seen.ends_by_running_max(s, 16))):
+    ENTRIES[f"ends_{_n}"] = (lambda spark, d, f=_f: f(_seen(spark, d)), _SEEN)
+
+
+@_entry("ends_python", _SEEN)
+def _python_ends(spark: SparkSession, d: str) -> DataFrame:
+    return _seen(spark, d).groupBy("list_id").agg(udfs.prefix_end("pos").alias("prefix_end"))
+
+
+@_entry("ends_choice", "SELECT * FROM (VALUES (100, 90, 'bits'), (1000000, 50, 'tree')) t(n, u, manager)")
+def _choice(spark: SparkSession, d: str) -> DataFrame:
+    return spark.createDataFrame([(n, u, seen.choose_seen(n, u)) for n, u in ((100, 90), (1_000_000, 50))], "n int, u int, manager string")
+
+
+# ---- worked examples and adversaries ---------------------------------------------------------------
+_FACTS = "which int, method string, rounds int, a_s int, a_r int, a_d int, items_seen int, repeats int, useless int"
+
+
+def _memory(cat) -> Memory:  # noqa: ANN001
+    rows = cat.vectors.select("item", "scores", "positions").collect()  # an example's few items
+    return Memory(cat.n, cat.m, {r.item: (list(r.scores), list(r.positions)) for r in rows})
+
+
+def _example(which: int, method: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        db = _memory(G.example_db(spark, which))
+        r = probe(db, 3, sum, trace=True, rounds=method.removeprefix("prefix_probe_")) if method.startswith("prefix_probe") else scan(db, 3, sum, method)
+        acc = r.a_s + r.a_r + r.a_d
+        return spark.createDataFrame([(which, method, r.rounds, r.a_s, r.a_r, r.a_d, len(r.seen), acc - len(r.touched), r.useless())], _FACTS)
+
+    return run
+
+
+for _x in (  # which, method, rounds, a_s, a_r, a_d, seen, repeats, useless
+    (1, "fa", 8, 24, 6, 0, 10, 0, 0), (1, "ta", 6, 18, 36, 0, 9, 27, 27), (1, "prefix_scan", 3, 9, 18, 0, 9, 0, 0), (1, "prefix_probe_turns", 3, 0, 18, 9, 9, 0, 0), (1, "prefix_probe_snapshot", 3, 0, 18, 9, 9, 0, 0),
+    (2, "fa", 8, 24, 12, 0, 12, 0, 0), (2, "ta", 7, 21, 42, 0, 12, 27, 45), (2, "prefix_scan", 7, 21, 42, 0, 12, 27, 45), (2, "prefix_probe_turns", 4, 0, 24, 12, 12, 0, 18), (2, "prefix_probe_snapshot", 4, 0, 24, 12, 12, 0, 18),
+):
+    ENTRIES[f"example{_x[0]}_{_x[1]}"] = (_example(_x[0], _x[1]), "SELECT {0} AS which, '{1}' AS method, {2} AS rounds, {3} AS a_s, {4} AS a_r, {5} AS a_d, {6} AS items_seen, {7} AS repeats, {8} AS useless".format(*_x))
+
+
+@_entry("example_trace", "SELECT * FROM (VALUES (1, 1, 88.0::DOUBLE), (2, 2, 84.0::DOUBLE), (3, 9, 43.0::DOUBLE)) t(round, first_end, threshold)")
+def _trace(spark: SparkSession, d: str) -> DataFrame:
+    at = udfs.trace_sql(spark, G.example_db(spark, 1).lists(), "prefix_scan", 3)
+    return at.select("round", F.col("ends")[0].alias("first_end"), "threshold")
+
+
+def _adversary(extra: bool) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        rows = []
+        for m, u in ((3, 3), (3, 10), (4, 5), (5, 8), (8, 20)):
+            db = _memory(G.gen_adversary(spark, m, u, extra))
+            ta, ps, pp = scan(db, 3, sum, "ta"), scan(db, 3, sum, "prefix_scan"), probe(db, 3, sum)
+            rows.append((m, u, ta.rounds, ps.rounds, pp.rounds, pp.a_d))
+        return spark.createDataFrame(rows, "m int, u int, ta int, prefix_scan int, probe_rounds int, probe_direct int").select("m", "u", *(["prefix_scan", "probe_rounds", "probe_direct"] if extra else ["ta", "prefix_scan"]))
+
+    return run
+
+
+_MU = "(VALUES (3, 3), (3, 10), (4, 5), (5, 8), (8, 20)) t(m, u)"
+ENTRIES["lemma3_ratio"] = (_adversary(False), f"SELECT m, u, (m - 1) * u AS ta, u AS prefix_scan FROM {_MU}")
+ENTRIES["thm8_ratio"] = (_adversary(True), f"SELECT m, u, (m - 1) * u + 1 AS prefix_scan, u + 1 AS probe_rounds, (u + 1) * m AS probe_direct FROM {_MU}")
+
+
+# ---- generators ------------------------------------------------------------------------------------
+def _shape(make: Callable[[SparkSession], DataFrame]) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        at = make(spark)
+        return at.groupBy("list_id").agg(F.count("*").alias("items"), F.count_distinct("item").alias("distinct_items"))
+
+    return run
+
+
+_SHAPE = "SELECT CAST(i AS INTEGER) AS list_id, CAST({n} AS BIGINT) AS items, CAST({n} AS BIGINT) AS distinct_items FROM range(1, {m}) t(i)"
+ENTRIES["gen_uniform"] = (_shape(lambda s: G.gen_uniform(s, 1000, 4, 1)), _SHAPE.format(n=1000, m=5))
+ENTRIES["gen_gaussian"] = (_shape(lambda s: G.gen_gaussian(s, 1000, 4, 1)), _SHAPE.format(n=1000, m=5))
+ENTRIES["gen_ties"] = (_shape(lambda s: G.gen_ties(s, 1000, 4, 5, 1)), _SHAPE.format(n=1000, m=5))
+ENTRIES["gen_reverse"] = (_shape(lambda s: G.gen_reverse(s, 50)), _SHAPE.format(n=50, m=3))
+ENTRIES["gen_correlated"] = (_shape(lambda s: G.gen_correlated(s, 1000, 4, 0.05, 1)), _SHAPE.format(n=1000, m=5))
+ENTRIES["gen_correlated_rank"] = (_shape(lambda s: G.gen_correlated(s, 1000, 4, 0.05, 1, mode="rank")), _SHAPE.format(n=1000, m=5))
+
+
+@_entry("zipf_scores", "SELECT CAST(p AS BIGINT) AS pos, CAST(round(1e9 / pow(p, 0.7)) AS BIGINT) AS score FROM range(1, 101) t(p)")
+def _zipf(spark: SparkSession, d: str) -> DataFrame:
+    return spark.range(1, 101).select(F.col("id").alias("pos"), F.round(1e9 * G.zipf_score(F.col("id"))).cast("bigint").alias("score"))
+
+
+@_entry("auto_w1", "SELECT 'full_scan' AS chosen")
+def _auto(spark: SparkSession, d: str) -> DataFrame:
+    return spark.createDataFrame([(chooser.estimate(catalog(spark, d, "w1"), TopKQuery(20)).chosen,)], "chosen string")
+
+
+# ---- sources and sinks -------------------------------------------------------------------------------
+_PARTS = "SELECT p_partkey AS item, p_size AS score FROM part"
+for _k in ("csv", "json", "orc", "parquet"):
+    def _format(spark: SparkSession, d: str, kind: str = _k) -> DataFrame:
+        path = f"{build.shared_folder(read_table(spark, d, 'part'))}/{kind}-{uuid.uuid4().hex}"
+        tables.write_as(read_table(spark, d, "part").select(F.col("p_partkey").alias("item"), F.col("p_size").alias("score")), path, kind)
+        return tables.read_as(spark, path, kind, "item bigint, score int")
+
+    ENTRIES[f"format_{_k}"] = (_format, _PARTS)
+
+
+@_entry("stored_lists_w1", W1L + "SELECT CAST(list_id AS INTEGER) AS list_id, CAST(pos AS BIGINT) AS pos, item, score FROM lists WHERE pos <= 10")
+def _stored(spark: SparkSession, d: str) -> DataFrame:
+    cat = catalog(spark, d, "w1")
+    path = f"{build.shared_folder(cat.vectors)}/lists-{uuid.uuid4().hex}"
+    tables.write_lists(cat, path, 512)
+    return spark.read.parquet(path).where("depth_block = 0 AND pos <= 10").select("list_id", "pos", "item", "score")
+
+
+@_entry("stored_vectors_w1", W1L + "SELECT item FROM lists GROUP BY item HAVING min(pos) <= 64")
+def _stored_vectors(spark: SparkSession, d: str) -> DataFrame:
+    cat = catalog(spark, d, "w1")
+    path = f"{build.shared_folder(cat.vectors)}/vectors-{uuid.uuid4().hex}"
+    tables.write_vectors(cat, path)
+    return tables.read_vectors(spark, path, cat.m, cat.n).vectors.where("depth_block = 0 AND first <= 64").select("item")
+
+
+# ---- relational operators ------------------------------------------------------------------------------
+_same_sql("op_project", "SELECT p_partkey AS item, p_size * 2 AS doubled, CAST(p_size AS BIGINT) AS size, upper(p_brand) AS brand FROM part", "part")
+_same_sql("op_filter", "SELECT o_orderkey FROM orders WHERE o_totalprice BETWEEN 1000 AND 200000 AND o_orderpriority IN ('1-URGENT', '2-HIGH') AND o_orderstatus LIKE 'O%' AND o_custkey IS NOT NULL AND NOT (o_orderkey < 100)", "orders")
+_same_sql("op_unpivot", "SELECT c_custkey AS item, 1 AS list_id, CAST(round(c_acctbal * 100) AS BIGINT) AS score FROM customer UNION ALL SELECT c_custkey, 2, CAST(c_nationkey AS BIGINT) FROM customer", "customer")
+_same_sql("op_join_inner", "SELECT l_partkey, p_brand, CAST(sum(l_quantity) AS BIGINT) AS qty FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_partkey, p_brand", "lineitem", "part")
+_same_sql("op_join_outer", "SELECT p_partkey, n FROM part LEFT JOIN (SELECT l_partkey, count(*) AS n FROM lineitem WHERE l_quantity > 49 GROUP BY l_partkey) x ON p_partkey = l_partkey", "lineitem", "part")
+_same_sql("op_join_full", "SELECT a.k AS ak, b.k AS bk FROM (SELECT DISTINCT c_nationkey AS k FROM customer WHERE c_acctbal > 9000) a FULL OUTER JOIN (SELECT DISTINCT s_nationkey AS k FROM supplier) b ON a.k = b.k", "customer", "supplier")
+_same_sql("op_join_cross", "SELECT r_name, n_name FROM region CROSS JOIN nation", "region", "nation")
+_same_sql("op_join_semi", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 300000)", "customer", "orders")
+_same_sql("op_join_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)", "customer", "orders")
+_same_sql("op_join_theta", "SELECT a.n_nationkey AS a, b.r_regionkey AS b FROM nation a JOIN region b ON a.n_regionkey > b.r_regionkey AND a.n_nationkey < 20", "nation", "region")
+_same_sql("op_aggregates", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS qty, min(l_quantity) AS lo, max(l_quantity) AS hi, count(DISTINCT l_suppkey) AS suppliers, max_by(l_orderkey, l_orderkey) AS top, count_if(l_quantity > 25) AS many FROM lineitem GROUP BY l_returnflag", "lineitem")
+_same_sql("op_grouping_sets", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), ())", "lineitem")
+_same_sql("op_cube", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)", "lineitem")
+_same_sql("op_rollup", "SELECT n_regionkey, n_nationkey, count(*) AS n FROM nation GROUP BY ROLLUP (n_regionkey, n_nationkey)", "nation")
+_same_sql("op_window_ranks", "SELECT p_partkey, CAST(row_number() OVER (PARTITION BY p_brand ORDER BY p_size, p_partkey) AS INTEGER) AS rn, CAST(rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS INTEGER) AS rk, CAST(dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS INTEGER) AS dr, CAST(ntile(4) OVER (PARTITION BY p_brand ORDER BY p_size, p_partkey) AS INTEGER) AS q FROM part", "part")
+_same_sql("op_window_offsets", "SELECT o_orderkey, lag(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS before, lead(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS after, first_value(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS first FROM orders", "orders")
+_same_sql("op_window_running", "SELECT event_id, max(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS top, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS near FROM events", "events")
+_same_sql("op_topk_per_group", "SELECT p_brand, p_partkey FROM (SELECT p_brand, p_partkey, row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) AS rn FROM part) x WHERE rn <= 3", "part")
+_same_sql("op_limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 5", "orders")
+_same_sql("op_set_union", "SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier", "customer", "supplier")
+_same_sql("op_set_intersect", "SELECT c_nationkey AS k FROM customer INTERSECT ALL SELECT s_nationkey FROM supplier", "customer", "supplier")
+_same_sql("op_set_except", "SELECT c_nationkey AS k FROM customer EXCEPT ALL SELECT s_nationkey FROM supplier", "customer", "supplier")
+_same_sql("op_strings", "SELECT page_id, lower(url) AS u, length(html) AS n, substring(url, 1, 8) AS head, replace(url, 'http', 'x') AS r, concat_ws('-', CAST(page_id AS STRING), 'p') AS c, levenshtein(substring(url, 1, 6), 'https:') AS d FROM pages", "pages")
+_same_sql("op_math", "SELECT p_partkey, round(sqrt(p_size), 6) AS root, CAST(floor(p_retailprice / 7) AS BIGINT) AS f, greatest(p_size, 10) AS g, least(p_size, 10) AS l, p_size % 7 AS r, round(ln(p_size), 6) AS n FROM part", "part")
+_same_sql("op_null_rules", "SELECT p_partkey, CASE WHEN p_size > 25 THEN 'large' WHEN p_size > 10 THEN 'mid' ELSE 'small' END AS size, coalesce(nullif(p_size, 7), -1) AS s FROM part", "part")
+_same_sql("op_subqueries", "WITH big AS (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey) SELECT c_custkey, (SELECT max(n) FROM big) AS most FROM customer WHERE c_custkey IN (SELECT o_custkey FROM big WHERE n >= 10)", "customer", "orders")
+_same_sql("op_recursive", "WITH RECURSIVE blocks(b, hi) AS (SELECT 1, 64 UNION ALL SELECT b + 1, hi * 2 FROM blocks WHERE b < 12) SELECT b, hi FROM blocks")
+_same_sql("op_lateral", "SELECT n_nationkey, c_custkey FROM nation, LATERAL (SELECT c_custkey FROM customer WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 2) t", "nation", "customer")
+
+
+@_entry("op_join_strategies", "SELECT CAST(count(*) AS BIGINT) AS n FROM lineitem JOIN part ON l_partkey = p_partkey")
+def _strategies(spark: SparkSession, d: str) -> DataFrame:
+    li, part = read_table(spark, d, "lineitem").select("l_partkey"), read_table(spark, d, "part").select("p_partkey")
+    counts = [li.join(part.hint(h), F.col("l_partkey") == F.col("p_partkey")).agg(F.count("*").alias("n")) for h in ("broadcast", "merge", "shuffle_hash")]
+    return counts[0].intersect(counts[1]).intersect(counts[2])
+
+
+@_entry("op_join_asof", "SELECT o.o_orderkey, e.ts_id FROM (SELECT o_orderkey, o_custkey % 150 AS u, epoch(CAST(o_orderdate AS TIMESTAMP))::BIGINT AS t FROM orders) o ASOF LEFT JOIN (SELECT user_id, event_id AS ts_id, epoch(ts)::BIGINT * 100000 + event_id AS k FROM events) e ON o.u = e.user_id AND o.t * 100000 >= e.k")
+def _asof(spark: SparkSession, d: str) -> DataFrame:
+    """Union of both sides by key and time, then the last event carried forward."""
+    left = read_table(spark, d, "orders").select("o_orderkey", (F.col("o_custkey") % 150).alias("u"), (F.unix_timestamp("o_orderdate") * 100000).alias("k"), F.lit(None).cast("bigint").alias("ts_id"))
+    right = read_table(spark, d, "events").select(F.lit(None).cast("bigint").alias("o_orderkey"), F.col("user_id").alias("u"), (F.unix_timestamp("ts") * 100000 + F.col("event_id")).alias("k"), F.col("event_id").alias("ts_id"))
+    w = Window.partitionBy("u").orderBy("k", F.col("o_orderkey").asc_nulls_first()).rowsBetween(Window.unboundedPreceding, 0)
+    both = left.unionByName(right).withColumn("ts_id", F.last("ts_id", ignorenulls=True).over(w))
+    return both.where("o_orderkey IS NOT NULL").select("o_orderkey", "ts_id")
+
+
+@_entry("op_join_interval", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+def _interval(spark: SparkSession, d: str) -> DataFrame:
+    """Range join by hour buckets: a row meets its own and the next bucket only."""
+    ev = read_table(spark, d, "events").select("event_id", "user_id", "event_type", "ts", F.floor(F.unix_timestamp("ts") / 3600).alias("h"))
+    a = ev.where("event_type = 'view'").select(F.col("event_id").alias("a"), F.col("user_id").alias("u"), F.col("ts").alias("t0"), F.explode(F.array("h", F.col("h") + 1)).alias("hh"))
+    b = ev.where("event_type = 'purchase'")
+    return a.join(b, (a["u"] == b["user_id"]) & (a["hh"] == b["h"]) & (b["ts"] >= a["t0"]) & (b["ts"] <= a["t0"] + F.expr("interval 1 hour"))).select("a", F.col("event_id").alias("b"))
+
+
+@_entry("op_pivot", "SELECT user_id, " + ", ".join(f"CAST(count_if(event_type = '{t}') AS BIGINT) AS {t}" for t in TYPES) + " FROM events GROUP BY user_id")
+def _pivot(spark: SparkSession, d: str) -> DataFrame:
+    return read_table(spark, d, "events").groupBy("user_id").pivot("event_type", TYPES).count().na.fill(0)
+
+
+@_entry("op_sketches", "SELECT true AS distinct_close, true AS median_close")
+def _sketches(spark: SparkSession, d: str) -> DataFrame:
+    at = read_table(spark, d, "lineitem").agg(F.count_distinct("l_partkey").alias("n"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("e"), F.approx_count_distinct("l_partkey").alias("a"),
+                                              F.percentile_approx("l_quantity", 0.5, 1000).alias("q"), F.percentile("l_quantity", 0.5).alias("p"))
+    return at.select(((F.abs(F.col("e") - F.col("n")) <= 0.1 * F.col("n")) & (F.abs(F.col("a") - F.col("n")) <= 0.2 * F.col("n"))).alias("distinct_close"), (F.abs(F.col("q") - F.col("p")) <= 1).alias("median_close"))
+
+
+@_entry("op_bitmap_counts", "SELECT p_brand, CAST(count(DISTINCT p_partkey) AS BIGINT) AS n FROM part GROUP BY p_brand")
+def _bitmaps(spark: SparkSession, d: str) -> DataFrame:
+    maps = read_table(spark, d, "part").groupBy("p_brand", F.bitmap_bucket_number("p_partkey").alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("p_partkey")).alias("m"))
+    return maps.groupBy("p_brand").agg(F.sum(F.bitmap_count("m")).alias("n"))
+
+
+@_entry("op_sort_range", "SELECT o_orderkey, CAST(row_number() OVER (ORDER BY o_totalprice DESC, o_orderkey) AS BIGINT) AS pos FROM orders")
+def _sort(spark: SparkSession, d: str) -> DataFrame:
+    lists = read_table(spark, d, "orders").select(F.lit(1).alias("list_id"), F.col("o_orderkey").alias("item"), F.col("o_totalprice").alias("score"))
+    return build.rank_ranges(lists, 8).select(F.col("item").alias("o_orderkey"), "pos")
+
+
+@_entry("op_dates", "SELECT o_orderkey, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(quarter(o_orderdate) AS INTEGER) AS q, CAST(date_diff('day', DATE '1990-01-01', CAST(o_orderdate AS DATE)) AS INTEGER) AS days, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS month FROM orders")
+def _dates(spark: SparkSession, d: str) -> DataFrame:
+    return read_table(spark, d, "orders").select("o_orderkey", F.year("o_orderdate").alias("y"), F.quarter("o_orderdate").alias("q"), F.datediff("o_orderdate", F.lit("1990-01-01").cast("date")).alias("days"), F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd").alias("month"))
+
+
+@_entry("op_arrays", "SELECT vec_id, CAST(floor(list_min(embedding)::DOUBLE * 1e6) AS BIGINT) AS lo, CAST(floor(list_max(embedding)::DOUBLE * 1e6) AS BIGINT) AS hi, CAST(len([x for x in embedding if x > 0]) AS INTEGER) AS up FROM embeddings")
+def _arrays(spark: SparkSession, d: str) -> DataFrame:
+    e = F.col("embedding")
+    return read_table(spark, d, "embeddings").select("vec_id", F.floor(F.array_min(e).cast("double") * 1e6).cast("bigint").alias("lo"), F.floor(F.array_max(e).cast("double") * 1e6).cast("bigint").alias("hi"), F.size(F.filter(e, lambda x: x > 0)).alias("up"))
+
+
+@_entry("op_maps", "SELECT conv_id, CAST(max(CASE WHEN role = 'user' THEN n END) AS BIGINT) AS user_turns, CAST(count(*) AS INTEGER) AS roles FROM (SELECT conv_id, role, count(*) AS n FROM conversations GROUP BY conv_id, role) x GROUP BY conv_id")
+def _maps(spark: SparkSession, d: str) -> DataFrame:
+    at = read_table(spark, d, "conversations").groupBy("conv_id", "role").count()
+    at = at.groupBy("conv_id").agg(F.map_from_entries(F.collect_list(F.struct("role", "count"))).alias("m"))  # an entry a role
+    return at.select("conv_id", F.col("m")["user"].alias("user_turns"), F.size(F.map_keys("m")).alias("roles"))
+
+
+@_entry("op_json", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS VARCHAR) AS k FROM events")
+def _json(spark: SparkSession, d: str) -> DataFrame:
+    return read_table(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").alias("k"))
+
+
+@_entry("op_hashes", "SELECT p_partkey, md5(p_name) AS h, CAST(p_size & 6 AS INTEGER) AS bits, CAST(p_size << 2 AS INTEGER) AS up FROM part")
+def _hashes(spark: SparkSession, d: str) -> DataFrame:
+    return read_table(spark, d, "part").select("p_partkey", F.md5("p_name").alias("h"), F.col("p_size").bitwiseAND(6).alias("bits"), F.shiftleft("p_size", 2).alias("up"))
+
+
+@_entry("op_sampling", "SELECT true AS repeats, true AS within")
+def _sampling(spark: SparkSession, d: str) -> DataFrame:
+    rows = read_table(spark, d, "orders").select("o_orderkey")
+    kept = F.pmod(F.xxhash64("o_orderkey", F.lit(3)), F.lit(100)) < 20  # by hash: the same rows on any partitioning
+    a, b, c = rows.where(kept).count(), rows.repartition(7).where(kept).count(), rows.sample(0.2, seed=3).count()
+    n = rows.count()
+    return spark.createDataFrame([(a == b, 0.1 * n < a < 0.3 * n and 0.1 * n < c < 0.3 * n)], "repeats boolean, within boolean")
+
+
+@_entry("op_bucketed", "SELECT item, CAST(sum(score) AS BIGINT) AS total FROM (" + W1L + "SELECT * FROM lists) GROUP BY item")
+def _bucketed(spark: SparkSession, d: str) -> DataFrame:
+    name = f"vectors_{uuid.uuid4().hex}"
+    tables.save_bucketed(catalog(spark, d, "w1"), name)
+    return spark.table(name).select("item", F.aggregate("scores", F.lit(0).cast("bigint"), lambda a, x: a + x).alias("total"))
+
+
+# ---- function surface ------------------------------------------------------------------------------
+_TOTAL = W1L + "SELECT item, CAST(sum(score) AS BIGINT) AS total FROM lists GROUP BY item"
+
+
+@_entry("udf_score", _TOTAL)
+def _udf(spark: SparkSession, d: str) -> DataFrame:
+    return catalog(spark, d, "w1").vectors.select("item", udfs.summed("scores").alias("total"))
+
+
+@_entry("udf_sql", _TOTAL)
+def _udf_sql(spark: SparkSession, d: str) -> DataFrame:
+    udfs.register(spark)
+    catalog(spark, d, "w1").vectors.createOrReplaceTempView("ranklists_vectors")
+    return spark.sql("SELECT item, summed_scores(scores) AS total FROM ranklists_vectors")
+
+
+@_entry("grouped_replay", "SELECT CAST(i AS INTEGER) AS db, CAST(true AS BOOLEAN) AS exact FROM range(0, 4) t(i)")
+def _grouped(spark: SparkSession, d: str) -> DataFrame:
+    """A replay of a whole small database in each group: prefix-probe against a full scan."""
+    def replay(rows: pd.DataFrame) -> pd.DataFrame:
+        vectors = {int(i): (list(s), list(p)) for i, s, p in zip(rows.item, rows.scores, rows.positions, strict=True)}
+        run = probe(Memory(len(vectors), 3, vectors), 5, sum)
+        best = sorted((sum(s) for s, _ in vectors.values()), reverse=True)[:5]
+        return pd.DataFrame({"db": [int(rows.db.iloc[0])], "exact": [[o for o, _ in run.answer] == best]})
+
+    out = None
+    for i in range(4):
+        one = build.build_vectors(build.rank_window(G.gen_ties(spark, 200, 3, 50, i))).withColumn("db", F.lit(i))
+        out = one if out is None else out.unionByName(one)
+    return out.groupBy("db").applyInPandas(replay, "db int, exact boolean")
+
+
+# ---- streams -------------------------------------------------------------------------------------
+_C = "CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS cents"
+ENTRIES["stream_tumbling"] = (lambda s, d: windows.by_window(s, d, "1 day"), f"SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n, {_C} FROM events GROUP BY 1, 2")
+ENTRIES["stream_sliding"] = (lambda s, d: windows.by_window(s, d, "2 hours", "1 hour"), "SELECT strftime(h, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n, " + _C + " FROM (SELECT *, unnest([date_trunc('hour', ts), date_trunc('hour', ts) - INTERVAL 1 HOUR]) AS h FROM events) x GROUP BY 1, 2")
+ENTRIES["stream_session"] = (lambda s, d: windows.by_session(s, d, "30 minutes"), "SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, user_id, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events) a) b GROUP BY user_id, s")
+ENTRIES["stream_late"] = (lambda s, d: windows.late_rows(s, d), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM events GROUP BY 1 HAVING date_trunc('day', min(ts)) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")
+ENTRIES["stream_dedup_join"] = (lambda s, d: windows.deduplicated(s, d), "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1")
+ENTRIES["stream_interval_join"] = (lambda s, d: windows.paired(s, d), "SELECT a.event_id AS view_id, b.event_id AS buy_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+ENTRIES["stream_owners"] = (lambda s, d: windows.owners(s, d), "SELECT CAST(l AS INTEGER) AS list_id, CAST(coalesce(max(CASE WHEN pos = rn THEN pos END), 0) AS BIGINT) AS prefix_end FROM (SELECT l, pos, row_number() OVER (PARTITION BY l ORDER BY pos) AS rn FROM (SELECT event_id % 4 AS l, event_id // 4 + 1 AS pos FROM events) a) b GROUP BY l")
+ENTRIES["stream_topk"] = (lambda s, d: windows.topk_batches(s, d, TYPES, 10), f"SELECT CAST(row_number() OVER (ORDER BY overall DESC, item) AS INTEGER) AS rank, item, overall FROM (SELECT user_id AS item, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS overall FROM events WHERE event_type IN ({', '.join(repr(t) for t in TYPES)}) GROUP BY user_id ORDER BY overall DESC, item LIMIT 10) x")
+

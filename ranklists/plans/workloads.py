@@ -110,7 +110,7 @@ def _equal(column: str, word: str) -> Column:
     return F.filter(column, lambda x: x == F.lit(word))
 
 
-_TOK = "list_filter(string_split_regex(lower({c}), '[^a-z]+'), w -> w <> '')"
+_TOK = "[x for x in string_split_regex(lower({c}), '[^a-z]+') if x <> '']"
 W3_SQL = (
     "WITH q AS (SELECT word, row_number() OVER (ORDER BY word) AS r FROM (SELECT DISTINCT unnest(" + _TOK.format(c="text") + ") AS word FROM (SELECT text FROM benchmark ORDER BY item_id LIMIT 1) b) u WHERE length(word) > 2), "
     "t AS (SELECT doc_id, unnest(" + _TOK.format(c="text") + ") AS word FROM documents), n AS (SELECT doc_id, greatest(len(" + _TOK.format(c="text") + "), 1) AS size FROM documents), "
