@@ -45,7 +45,7 @@ def encode_texts(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("d
 def decode_media(df: DataFrame, media: str = "media", carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """Carried columns, payload, height, width and tensor (height x width x 3 bytes)."""
     rows = df.select(*carry, media)
-    schema = rows.drop(media).schema.add("payload", "binary").add("height", "int").add("width", "int").add("tensor", "binary")
+    schema = rows.drop(media).schema.add("payload", "binary").add("height", "integer").add("width", "integer").add("tensor", "binary")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
