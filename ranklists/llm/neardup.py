@@ -5,13 +5,14 @@ shift by k, gives the k-th coordinate of the signature, so two permutations serv
 Bands of coordinates propose candidates; full shingle sets confirm every link.
 
 Texts with the same shingle set are one class and never expand into pairs. Classes that share
-a band are first compared with one hub each. Links found so far join classes into components,
-and only candidates in different components are compared further, in rounds; last come all
-candidate pairs that still lie in different components and that neither set sizes nor the
-triangle inequality of Jaccard distances (distances to the hub are known) rule out. So groups
-of thousands of near copies need about one comparison a member, and no candidate link is lost.
+a band are first compared with one hub each, and hubs' bands with one member of each component
+found so far. What is left are candidates in different components. Those with a common hub are
+compared block by block inside tasks (BLOCK members against BLOCK members, only across
+components), which return one link a member and component; a group of near copies thus moves
+members x blocks rows, never its pairs. Candidates whose hubs differ are joined by band unless
+set sizes rule them out. No candidate link between components is left out.
 
-A pair with similarity 0.8 shares no band with chance (1 - 0.8^4)^32, below 5e-8.
+A pair with similarity 0.8 shares no band with chance (1 - 0.8^6)^48, below 5e-7.
 
 Defined results: null, empty and wordless texts have no shingles, link with nothing and stay;
 rows sharing a doc_id are one document; a null doc_id takes its class's component, and a
@@ -28,8 +29,9 @@ from pyspark.sql import functions as F
 
 from ranklists.llm import common
 
-BANDS, ROWS = 32, 4
+BANDS, ROWS = 48, 6
 WORD_CACHE = 400_000
+BLOCK = 256
 #: Similarity as a fraction, compared in whole numbers.
 NEEDED, OF = 80, 100
 
@@ -160,6 +162,78 @@ def _measured(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return common.settle(out)
 
 
+def _crossing(batch: list[tuple]) -> list[tuple[int, int]]:
+    """batch: (node, label, main, items). Links across labels of which one end is not main:
+    for each node one a label of the other side."""
+    node = np.array([b[0] for b in batch])
+    label = np.array([b[1] for b in batch])
+    main = np.array([b[2] for b in batch])
+    items = [np.asarray(b[3], np.int64) for b in batch]
+    size = np.array([len(i) for i in items])
+    _, name, count = np.unique(np.concatenate(items), return_inverse=True, return_counts=True)
+    owner = np.repeat(np.arange(len(batch)), size)
+    both = count[name] > 1  # an item of one node alone is shared with nobody
+    name, owner = np.unique(name[both], return_inverse=True)[1], owner[both]
+    shared = np.zeros((len(batch), len(batch)), np.float32)
+    width = 8192
+    by = np.argsort(name, kind="stable")
+    name, owner = name[by], owner[by]
+    for lo in range(0, int(name[-1]) + 1 if len(name) else 0, width):
+        a, b = np.searchsorted(name, [lo, lo + width])
+        grid = np.zeros((len(batch), width), np.float32)
+        grid[owner[a:b], name[a:b] - lo] = 1
+        shared += grid @ grid.T
+    union = size[:, None] + size[None, :] - shared
+    hit = (OF * shared >= NEEDED * union) & (label[:, None] != label[None, :]) & ~(main[:, None] & main[None, :])
+    i, j = np.nonzero(hit)
+    pairs = {(int(node[x]), int(label[y])): int(node[y]) for x, y in zip(i, j, strict=True)}
+    return [(x, y) for (x, _), y in pairs.items()]
+
+
+def _within(at: DataFrame, sets: DataFrame) -> DataFrame:
+    """Links between different components among candidates with a common hub. A cluster's
+    members outside the hub's component meet each other and those inside it, in blocks."""
+    nodes = at.select("node", "origin", "label").distinct()
+    heads = nodes.where("node = origin").select(F.col("origin").alias("o"), F.col("label").alias("hub_label"))
+    nodes = nodes.join(heads, F.col("origin") == F.col("o"), "left").drop("o")
+    nodes = nodes.withColumn("main", F.col("label") == F.coalesce("hub_label", "origin")).drop("hub_label")
+    sizes = nodes.groupBy("origin").agg(F.count_if("main").alias("m"), F.count_if(~F.col("main")).alias("r")).where("r > 0 and m + r > 1")
+    blocks = sizes.select(F.col("origin").alias("o"), F.ceil(F.col("m") / BLOCK).cast("int").alias("bm"), F.ceil(F.col("r") / BLOCK).cast("int").alias("br"))
+    nodes = nodes.join(blocks, F.col("origin") == F.col("o")).drop("o")
+    own = F.pmod(F.xxhash64("node"), F.when(F.col("main"), F.col("bm")).otherwise(F.col("br"))).cast("int")
+    nodes = nodes.withColumn("own", own)
+
+    def cell(i: Column, j: Column, kind: str) -> Column:
+        return F.struct(F.lit(kind).alias("kind"), i.cast("int").alias("i"), j.cast("int").alias("j"))
+
+    rest = F.sequence(F.lit(0), F.col("br") - 1)
+    mains = F.when(F.col("bm") > 0, F.sequence(F.lit(0), F.col("bm") - 1)).otherwise(F.array().cast("array<int>"))
+    cells = F.when(F.col("main"), F.transform(rest, lambda j: cell(F.col("own"), j, "m"))).otherwise(
+        F.concat(F.transform(mains, lambda i: cell(i, F.col("own"), "m")), F.transform(rest, lambda j: cell(F.least(j, F.col("own")), F.greatest(j, F.col("own")), "r"))))
+    spread = nodes.select("node", "origin", "label", "main", F.explode(cells).alias("cell"))
+    rows = spread.join(sets, "node").select(F.struct("origin", "cell").alias("task"), "node", "label", "main", "items")
+    rows = rows.repartition("task").sortWithinPartitions("task")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def out(held: list) -> pa.RecordBatch:
+            got = _crossing(held)
+            return pa.RecordBatch.from_arrays([pa.array([min(g) for g in got], pa.int64()), pa.array([max(g) for g in got], pa.int64())], ["a", "b"])
+
+        held, task = [], None
+        for batch in batches:
+            tasks, rest = batch.column(0).to_pylist(), [batch.column(c).to_pylist() for c in (1, 2, 3)]
+            for r, now in enumerate(tasks):
+                if now != task and held:
+                    yield out(held)
+                    held = []
+                task = now
+                held.append((rest[0][r], rest[1][r], rest[2][r], batch.column(4)[r].values.to_numpy()))
+        if held:
+            yield out(held)
+
+    return common.settle(rows.mapInArrow(run, "a long, b long").distinct())
+
+
 def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int) -> tuple[DataFrame, DataFrame]:
     """Classes (k1, k2, node, copies) and components (node, label) of linked classes."""
     sized = sketch.where("n_shingles > 0 and doc_id is not null")
@@ -177,15 +251,13 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
     sets = common.settle(full_sets(rows, "_id", "_text", width).dropDuplicates(["node"]))
 
     fits = (F.col("na_") * OF >= F.col("nb_") * NEEDED) & (F.col("nb_") * OF >= F.col("na_") * NEEDED)
-    size_of = wanted.join(heads.select("node", "n_shingles"), "node")
     # Each class against the lowest hub of its bands: one comparison a class.
     star = member.groupBy("node").agg(F.min("hub").alias("a")).where("a <> node").select("a", F.col("node").alias("b"))
     star = _measured(star, sets)
     edges = star.where(_linked(F.col("shared"), F.col("na"), F.col("nb"))).select("a", "b")
-    away = star.select(F.col("b").alias("node"), F.col("a").alias("origin"), (1 - F.col("shared") / (F.col("na") + F.col("nb") - F.col("shared"))).alias("far"))
-    away = common.settle(size_of.join(away, "node", "left").select("node", F.coalesce("origin", "node").alias("origin"), F.coalesce("far", F.lit(0.0)).alias("far")))
+    away = star.select(F.col("b").alias("node"), F.col("a").alias("origin"))
+    away = common.settle(wanted.join(away, "node", "left").select("node", F.coalesce("origin", "node").alias("origin")))
     seen = star.select("a", "b")
-    slack = 1 - NEEDED / OF + 1e-9
     for last in (False, True):
         label = components(edges) if not edges.isEmpty() else None
         at = member.join(away, "node")
@@ -193,15 +265,16 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
         at = at.withColumn("label", F.coalesce("label", "node"))
         mixed = at.groupBy("band").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("band", "lo")
         mixed = common.settle(mixed)
-        at = common.settle(at.join(mixed, "band").select("band", "node", "n", "hub", "lo", "label", "origin", "far"))
+        at = common.settle(at.join(mixed, "band").select("band", "node", "n", "hub", "lo", "label", "origin"))
         if at.isEmpty():
             break
         if not last:  # one member of each component against its band's hub
             ask = at.groupBy("band", "hub", "label").agg(F.min("node").alias("b")).where("b <> hub").select(F.least("hub", "b").alias("a"), F.greatest("hub", "b").alias("b"))
-        else:  # every pair of different components that the bounds leave
-            one = at.select("band", F.col("node").alias("a"), F.col("n").alias("na_"), F.col("label").alias("la"), F.col("origin").alias("oa"), F.col("far").alias("fa"))
-            two = at.select("band", F.col("node").alias("b"), F.col("n").alias("nb_"), F.col("label").alias("lb"), F.col("origin").alias("ob"), F.col("far").alias("fb"))
-            ask = one.join(two, "band").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & fits & ((F.col("oa") != F.col("ob")) | (F.abs(F.col("fa") - F.col("fb")) <= slack))).select("a", "b")
+        else:  # common hub: in blocks; different hubs: by band
+            edges = edges.union(_within(at, sets))
+            one = at.select("band", F.col("node").alias("a"), F.col("n").alias("na_"), F.col("label").alias("la"), F.col("origin").alias("oa"))
+            two = at.select("band", F.col("node").alias("b"), F.col("n").alias("nb_"), F.col("label").alias("lb"), F.col("origin").alias("ob"))
+            ask = one.join(two, "band").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & fits & (F.col("oa") != F.col("ob"))).select("a", "b")
         ask = ask.distinct().join(seen, ["a", "b"], "left_anti")
         got = _measured(common.settle(ask), sets)
         seen = seen.union(got.select("a", "b"))
