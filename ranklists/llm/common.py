@@ -34,12 +34,20 @@ def shared_folder(spark: SparkSession) -> str:
     return folder
 
 
-def settle(df: DataFrame) -> DataFrame:
+def settle(df: DataFrame, batch: int | None = None) -> DataFrame:
     """Writes the frame as Parquet to the shared folder and reads it back: lineage is cut,
-    lost executors cost nothing, and later readers prune columns."""
+    lost executors cost nothing, and later readers prune columns. ``batch`` bounds the rows
+    of an Arrow batch during the write, where rows may be long."""
     spark = df.sparkSession
     path = f"{shared_folder(spark).rstrip('/')}/settled-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    try:
+        if batch:
+            spark.conf.set(name, str(batch))
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(name, before)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -30,8 +30,10 @@ from pyspark.sql import functions as F
 from ranklists.llm import common
 
 BANDS, ROWS = 48, 6
-WORD_CACHE = 400_000
+WORD_CACHE = 100_000
 BLOCK = 256
+#: Rows of an Arrow batch: whole texts and shingle sets are long.
+BATCH = 1000
 #: Similarity as a fraction, compared in whole numbers.
 NEEDED, OF = 80, 100
 
@@ -231,7 +233,7 @@ def _within(at: DataFrame, sets: DataFrame) -> DataFrame:
         if held:
             yield out(held)
 
-    return common.settle(rows.mapInArrow(run, "a long, b long").distinct())
+    return common.settle(rows.mapInArrow(run, "a long, b long").distinct(), BATCH)
 
 
 def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int) -> tuple[DataFrame, DataFrame]:
@@ -248,7 +250,7 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
     if wanted.limit(common.BROADCAST_ROWS + 1).count() <= common.BROADCAST_ROWS:
         side = F.broadcast(side)
     rows = rows.join(side, F.col("_id") == F.col("_n"), "left_semi")
-    sets = common.settle(full_sets(rows, "_id", "_text", width).dropDuplicates(["node"]))
+    sets = common.settle(full_sets(rows, "_id", "_text", width).dropDuplicates(["node"]), BATCH)
 
     fits = (F.col("na_") * OF >= F.col("nb_") * NEEDED) & (F.col("nb_") * OF >= F.col("na_") * NEEDED)
     # Each class against the lowest hub of its bands: one comparison a class.
@@ -284,7 +286,7 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = 5) -> DataFrame:
     """doc_id, n_shingles, component_id and kept for every row; ``width`` words a shingle."""
-    sketch = common.settle(sketches(docs, doc_id, text, width))
+    sketch = common.settle(sketches(docs, doc_id, text, width), BATCH)
     heads, linked = links(docs, sketch, doc_id, text, width)
     copies = sketch.where("n_shingles > 0").groupBy("k1", "k2").agg(F.count("*").alias("copies"))
     found = heads.join(copies, ["k1", "k2"]).join(linked, "node", "left").where("copies > 1 or label is not null")
