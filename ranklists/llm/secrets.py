@@ -61,8 +61,10 @@ def findings(rows: DataFrame, ledger: DataFrame, text: str = "text") -> DataFram
 
 
 def op9_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Findings of every document. The ledger is a written table, so that its join with the
+    documents may be split where thousands of copies share a blob."""
     docs = common.documents(spark, sf_dir)
-    ledger = extend_ledger(docs).drop("found")
+    ledger = common.settle(extend_ledger(docs).drop("found"))
     named = docs.select("doc_id", blob_of(F.col("text")).alias("blob"))
     own = ledger.withColumnRenamed("blob", "_blob")
     joined = named.join(own, F.col("blob") == F.col("_blob"), "left")
@@ -71,7 +73,7 @@ def op9_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def redacted(docs: DataFrame) -> DataFrame:
     """The rows with every found secret replaced by its kind; n_chars follows the text."""
-    ledger = extend_ledger(docs).where(F.size("found") > 0).select("blob", "found")
+    ledger = common.settle(extend_ledger(docs).where(F.size("found") > 0).select("blob", "found"))
     rows = findings(docs, ledger)
     text = F.when(F.col("found").isNotNull(), spans.redact(F.col("text"), F.col("found"))).otherwise(F.col("text"))
     length = F.when(F.col("found").isNotNull(), F.length("_new").cast("long")).otherwise(F.col("n_chars"))
