@@ -44,26 +44,39 @@ def full_scan(cat: ListCatalog, q: TopKQuery, cost: CostModel = CostModel(), pla
 
 class _Block:
     """Vectors whose first position is at most hi, with their overall scores and the
-    thresholds of rows up to hi."""
+    thresholds of rows up to hi.
+
+    After row r the unseen positions of a list are those of items first met later, so its
+    prefix end is the least of them less one; items outside the block are all unseen, and the
+    first position that no item of the block holds bounds the end from above."""
 
     def __init__(self, cat: ListCatalog, q: TopKQuery, hi: int, prefix: bool) -> None:
         self.cat, self.q, self.hi, self.prefix = cat, q, hi, prefix
         self.rows = cat.vectors.where(F.col("first") <= hi).select("item", "scores", "positions", "first", "last", q.score.column(F.col("scores")).alias("overall")).persist()
-        cells = self.rows.select("first", F.posexplode(F.arrays_zip("scores", "positions")).alias("i", "c"))
-        cells = cells.select(F.col("i").alias("list_id"), F.col("c.positions").alias("pos"), F.col("c.scores").alias("score"), "first")
-        if prefix:  # when each gap-free position has been passed: the running maximum of first rows
-            top = managers.running_max(cells, "list_id", "pos", "first", "ripe")
-            # A missing position would be an item first met after hi, so positions count up without gaps or end there.
-            lag = managers.running_max(_gap_free(top), "list_id", "pos", "lag", "_lag").where("_lag = 0")
-            self.cells = lag.select("list_id", "pos", "score", "ripe").persist()
-        else:
-            self.cells = cells.where(F.col("pos") <= hi).select("list_id", "pos", "score", F.col("pos").alias("ripe")).persist()
+        self.held: dict[int, int] = {}
+        if prefix:
+            spots = self.rows.select(F.posexplode("positions").alias("list_id", "pos"))
+            self.held = {r.list_id: r.prefix_end for r in managers.ends_by_bitmap(spots).collect()}  # m rows
+
+    def _ends(self, at: list[int]) -> list[list[int]]:
+        """Prefix ends of every list after each row."""
+        if not self.prefix:
+            return [[r] * self.cat.m for r in at]
+        cells = self.rows.select("first", F.posexplode("positions").alias("list_id", "pos"))
+        least = cells.groupBy("list_id").agg(*[F.min(F.when(F.col("first") > r, F.col("pos"))).alias(f"p{j}") for j, r in enumerate(at)])
+        rows = {r.list_id: r for r in least.collect()}  # m rows
+        return [[min(self.held[i], (rows[i][f"p{j}"] or self.cat.n + 1) - 1) for i in range(self.cat.m)] for j in range(len(at))]
 
     def thresholds(self, at: list[int]) -> list[tuple[float, list[int]]]:
-        """(threshold, ends) at each row: the score at the last position that is ripe by then."""
-        picks = [F.max(F.when(F.col("ripe") <= r, F.struct("pos", "score"))).alias(f"t{j}") for j, r in enumerate(at)]
-        rows = sorted(self.cells.groupBy("list_id").agg(*picks).collect(), key=lambda r: r.list_id)  # m rows
-        return [(self.q.score.local([r[f"t{j}"].score for r in rows]), [r[f"t{j}"].pos for r in rows]) for j in range(len(at))]
+        """(threshold, ends) at each row."""
+        ends = self._ends(at)
+        cells = self.rows.select(F.posexplode(F.arrays_zip("scores", "positions")).alias("list_id", "c"))
+        wanted = [sorted({e[i] for e in ends}) for i in range(self.cat.m)]
+        spot = F.lit(False)
+        for i, own in enumerate(wanted):
+            spot = spot | ((F.col("list_id") == i) & F.col("c.positions").isin(own))
+        score = {(r[0], r[1]): r[2] for r in cells.where(spot).select("list_id", "c.positions", "c.scores").collect()}  # one a list and probe
+        return [(self.q.score.local([score[i, e[i]] for i in range(self.cat.m)]), e) for e in ends]
 
     def passing(self, at: list[int]) -> tuple[list[bool], list[tuple[float, list[int]]]]:
         limits = self.thresholds(at)
@@ -73,21 +86,6 @@ class _Block:
 
     def close(self) -> None:
         self.rows.unpersist()
-        self.cells.unpersist()
-
-
-def _gap_free(cells: DataFrame) -> DataFrame:
-    """Adds lag: 0 where a position equals its rank in the list, ranks counted in two levels."""
-    from pyspark.sql import Window
-
-    block = 65_536
-    at = cells.withColumn("_g", F.floor((F.col("pos") - 1) / block))
-    sizes = at.groupBy("list_id", "_g").agg(F.count("*").alias("c"))
-    before = F.coalesce(F.sum("c").over(Window.partitionBy("list_id").orderBy("_g").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    starts = sizes.select(F.col("list_id").alias("_l"), F.col("_g").alias("_gg"), before.alias("start"))
-    rank = F.row_number().over(Window.partitionBy("list_id", "_g").orderBy("pos"))
-    joined = at.withColumn("_r", rank).join(starts, (F.col("list_id") == F.col("_l")) & (F.col("_g") == F.col("_gg")))
-    return joined.withColumn("lag", F.col("pos") - F.col("_r") - F.col("start")).drop("_g", "_l", "_gg", "start", "_r")
 
 
 def _located(block: _Block, lo: int, hi: int) -> tuple[int, float, list[int], int] | None:
