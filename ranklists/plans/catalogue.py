@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from ranklists.functions.scoring import Score
 from ranklists.model import CostModel, TopKQuery, TopKResult
 from ranklists.operators import audit, methods
-from ranklists.plans import relops, workloads
+from ranklists.plans import experiments, relops, workloads
 from ranklists.plans.workloads import WORKLOADS, Workload, catalog, lists_sql, w1q
 
 K = 20
@@ -198,5 +198,50 @@ for _r in ("turns", "snapshot", "bulk"):
     for _w in ("w1", "w2"):
         _add(f"probe_report_{_r}_{_w}", _probe_report(_r, _w))
 
+# ---- experiments on the given tables: stops and accesses of each point of a sweep -----------------
+_SWEEPS = {
+    "e1_e2_e3": [(m, w1q(m), K) for m in (2, 4, 8, 18)], "e4_e5_e6": [(m, workloads.first_lists(WORKLOADS["w5"], m), K) for m in (2, 4, 8)],
+    "e7_e8_e9": [(m, workloads.first_lists(WORKLOADS["w2"], m), K) for m in (2, 4, 8)],
+    "e10": [(k, WORKLOADS["w1"], k) for k in (1, 20, 100)], "e11_e12": [(k, WORKLOADS["w2"], k) for k in (1, 20, 100)],
+    "e13": [(n, workloads.first_items(WORKLOADS["w1"], n), K) for n in (500, 1000, 2000)], "e14_e15": [(n, workloads.first_items(WORKLOADS["w2"], n), K) for n in (500, 1000, 2000)],
+}
+
+
+def _sweep(points: list[tuple[int, Workload, int]]) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        out = None
+        for x, w, k in points:
+            cat = catalog(spark, d, w)
+            for method in ("fa", "ta", "prefix_scan"):
+                one = METHODS[method](cat, TopKQuery(k)).report.select(F.lit(x).alias("x"), "method", "stop_row", "accesses", "items_seen")
+                out = one if out is None else out.unionByName(one)
+        return out
+
+    return run
+
+
+for _name, _points in _SWEEPS.items():
+    _add(f"experiment_{_name}_twin", _sweep(_points), _union([
+        f"SELECT {x} AS x, method, stop_row, a_s + a_r AS accesses, items_seen FROM ({counters_sql(w, k, m)})" for x, w, k in _points for m in ("fa", "ta", "prefix_scan")]))
+
+_add("experiment_claims", lambda spark, d: experiments.claims(spark), "SELECT claim, true AS holds FROM (VALUES " + ", ".join(f"('{c}')" for c in experiments.CLAIMS) + ") t(claim)")
+_add("experiment_e1_generated", lambda spark, d: experiments.run(spark, "E1", seeds=(1,), xs=(3, 8), n=3000).drop("response_ms"))
+_add("experiment_e7_generated", lambda spark, d: experiments.run(spark, "E7", seeds=(1,), xs=(3, 8), n=3000).drop("response_ms"))
+_add("experiment_e16", lambda spark, d: spark.createDataFrame(experiments.manager_overhead(20_000, 2_000), "manager string, n int, accesses int, microseconds double, bytes bigint"))
+_add("optimality_ratio", lambda spark, d: experiments.optimality_ratios(spark))
+
+
+def _measures(spark: SparkSession, d: str) -> DataFrame:
+    """All logical measures of all methods on one workload."""
+    cat, q = catalog(spark, d, "w2"), TopKQuery(K)
+    rows = [run(cat, q).report for run in METHODS.values()]
+    out = rows[0]
+    for r in rows[1:]:
+        out = out.unionByName(r)
+    return out.drop("response_ms")
+
+
+_add("measures_w2", _measures)
+
 for _name, (_query, _sql) in relops.ENTRIES.items():
     _add(_name, _query, _sql)

@@ -69,3 +69,64 @@ def run(spark: SparkSession, name: str, source: str = "generated", seeds: Iterab
     rows = G.batches(iter(out))
     ta = rows.where("method = 'ta'").select("experiment", "seed", "x", F.col("exec_cost").alias("_ta"))
     return rows.join(ta, ["experiment", "seed", "x"]).withColumn("gain", F.col("_ta") / F.col("exec_cost")).drop("_ta")
+
+
+def manager_overhead(n: int = 100_000, u: int = 5_000, seed: int = 1) -> list[tuple[str, int, int, float, int]]:
+    """(manager, n, u, microseconds an access, bytes): the prefix-end managers over the same
+    positions, those of a prefix scan: a growing head and random places beyond."""
+    import random
+    import sys
+    import time
+
+    from ranklists.operators.seen import SeenBits, SeenSet, SeenTree
+
+    rng = random.Random(seed)
+    order = [p for r in range(1, u // 4 + 1) for p in (r, *rng.sample(range(1, n + 1), 3))]
+    out = []
+    for name, make, part in (("set", SeenSet, 200), ("bits", lambda: SeenBits(n), len(order)), ("tree", SeenTree, len(order))):
+        manager, began = make(), time.perf_counter()
+        for p in order[:part]:
+            manager.add(p)
+        spent = time.perf_counter() - began
+        size = sys.getsizeof(manager.seen) if name == "set" else n // 8 if name == "bits" else sys.getsizeof(manager.starts) + sys.getsizeof(manager.ends)
+        out.append((name, n, part, spent / part * 1e6, size))
+    return out
+
+
+def optimality_ratios(spark: SparkSession, n: int = 2000, m: int = 4, k: int = 10) -> DataFrame:
+    """method, ratio: the largest execution cost over the least of all methods, over a family
+    of databases."""
+    rows = []
+    for kind, alpha in (("uniform", None), ("gaussian", None), ("correlated", 0.001), ("correlated", 0.05)):
+        cat = database(spark, kind, n, m, 1, alpha)
+        for report in _runs(cat, k, CostModel()):
+            rows.append(report.select(F.lit(f"{kind} {alpha}").alias("db"), F.concat_ws(" ", "method", "variant").alias("method"), "exec_cost"))
+    at = G.batches(iter(rows))
+    best = at.groupBy("db").agg(F.min("exec_cost").alias("best"))
+    return at.join(best, "db").groupBy("method").agg(F.max(F.col("exec_cost") / F.col("best")).alias("ratio"))
+
+
+def claims(spark: SparkSession, n: int = 3000) -> DataFrame:
+    """What the experiments show, tested on small generated databases of fixed seeds."""
+    def ta(kind: str, nn: int = n, m: int = 6, k: int = K, alpha: float | None = None, method=methods.threshold_scan, **how: object):  # noqa: ANN001, ANN202
+        return method(database(spark, kind, nn, m, 1, alpha), TopKQuery(k), **how).report.first()
+
+    base = ta("uniform")
+    tight, loose = ta("correlated", alpha=0.002), ta("correlated", alpha=0.1)
+    probed = ta("uniform", method=methods.prefix_probe)
+    c_r = CostModel().cost(n, 0, 1, 0)
+    by_access, by_cost = base.accesses / probed.accesses, base.exec_cost / probed.exec_cost
+    rows = [
+        ("correlated lists are cheaper than independent ones", tight.exec_cost < base.exec_cost and loose.exec_cost < base.exec_cost),
+        ("stronger correlation is cheaper", tight.exec_cost <= loose.exec_cost),
+        ("gaussian is a little cheaper than uniform", ta("gaussian").exec_cost < base.exec_cost),
+        ("cost grows with k", ta("uniform", k=1).exec_cost <= base.exec_cost <= ta("uniform", k=100).exec_cost),
+        ("cost grows with n", ta("uniform", nn=n // 4).exec_cost < base.exec_cost),
+        ("cost grows with m", ta("uniform", m=3).exec_cost < base.exec_cost),
+        ("access gain over cost gain is m / (m - 1 + 1 / c_r)", abs(by_access / by_cost - 6 / (5 + 1 / c_r)) < 1e-9),
+    ]
+    return spark.createDataFrame([(c, bool(ok)) for c, ok in rows], "claim string, holds boolean")
+
+
+CLAIMS = ("correlated lists are cheaper than independent ones", "stronger correlation is cheaper", "gaussian is a little cheaper than uniform", "cost grows with k",
+          "cost grows with n", "cost grows with m", "access gain over cost gain is m / (m - 1 + 1 / c_r)")

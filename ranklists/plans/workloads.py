@@ -203,3 +203,14 @@ def lists_sql(w: Workload) -> str:
     """Ranked long form of a workload, for the closed forms in SQL."""
     each = " UNION ALL ".join(f"SELECT {i + 1} AS list_id, item, s{i + 1} AS score FROM w" for i in range(w.m))
     return f"w AS ({w.sql}), l AS ({each}), lists AS (SELECT list_id, item, score, row_number() OVER (PARTITION BY list_id ORDER BY score DESC, item) AS pos FROM l)"
+
+
+def first_lists(w: Workload, m: int) -> Workload:
+    """The workload's first m lists."""
+    cols = [f"s{i + 1}" for i in range(m)]
+    return Workload(f"{w.name}_m{m}", m, lambda spark, d: w.frame(spark, d).select("item", *cols), f"SELECT item, {', '.join(cols)} FROM ({w.sql})")
+
+
+def first_items(w: Workload, n: int) -> Workload:
+    """The workload over items numbered up to n."""
+    return Workload(f"{w.name}_n{n}", w.m, lambda spark, d: w.frame(spark, d).where(F.col("item") <= n), f"SELECT * FROM ({w.sql}) WHERE item <= {n}")
