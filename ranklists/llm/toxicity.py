@@ -132,12 +132,11 @@ def score(docs: DataFrame, model: Chain, chain: tuple = CHAIN, carry: tuple[str,
     names = [f"p_{name}" for name, _, _ in chain]
     rows = docs.select(*carry, F.col("text").alias("_text"))
     schema = rows.drop("_text").schema
-    sent = rows.sparkSession.sparkContext.broadcast(model)  # at most VOCABULARY weights a category
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             k = batch.num_columns - 1
-            p = sent.value(batch.column(k).to_pylist())
+            p = model(batch.column(k).to_pylist())
             yield pa.RecordBatch.from_arrays([*batch.columns[:k], *(pa.array(p[:, c]) for c in range(p.shape[1]))], [*batch.schema.names[:k], *names])
 
     for n in names:
