@@ -33,28 +33,30 @@ STRENGTH = (5.0, 5000.0)
 FEATURES = 10
 
 
-def features(text: Column) -> Column:
-    """Surface statistics of a text as an array of doubles."""
-    t = F.coalesce(text, F.lit(""))
-    n = F.greatest(F.length(t), F.lit(1)).cast("double")
-    letters = F.length(F.regexp_replace(t, r"[^\p{L}]+", "")).cast("double")
-    upper = F.length(F.regexp_replace(t, r"[^\p{Lu}]+", "")).cast("double")
-    marks = F.length(t) - F.length(F.translate(t, "#*$%&|<>~^=_", ""))
-    bangs = F.length(t) - F.length(F.translate(t, "!?", ""))
-    digits = F.length(t) - F.length(F.translate(t, "0123456789", ""))
-    ws = common.words(t)
-    n_words = F.greatest(F.size(ws), F.lit(1)).cast("double")
-    distinct = F.size(F.array_distinct(ws)).cast("double")
-    lines = F.filter(F.split(t, "\n", -1), lambda x: x != "")
-    n_lines = F.greatest(F.size(lines), F.lit(1)).cast("double")
-    twice = n_lines - F.size(F.array_distinct(lines))
+def with_features(df: DataFrame, text: str) -> DataFrame:
+    """Adds _x, the surface statistics of a text as an array of doubles. Small letters go first;
+    the other counts are taken from what is left, a fraction of the text."""
+    t = F.coalesce(F.col(text), F.lit(""))
+    df = df.withColumns({"_t": t, "_rest": F.regexp_replace(t, r"[\p{Ll}\p{Lo}]+", ""), "_w": common.words(t), "_lines": F.filter(F.split(t, "\n", -1), lambda x: x != "")})
+    rest = F.col("_rest")
+    n = F.greatest(F.length("_t"), F.lit(1)).cast("double")
+
+    def dropped(what: str) -> Column:
+        return F.length(rest) - F.length(F.regexp_replace(rest, what, ""))
+
+    small = F.length("_t") - F.length(rest)
+    n_words = F.greatest(F.size("_w"), F.lit(1)).cast("double")
+    distinct = F.size(F.array_distinct("_w")).cast("double")
+    n_lines = F.greatest(F.size("_lines"), F.lit(1)).cast("double")
+    twice = n_lines - F.size(F.array_distinct("_lines"))
     values = [
-        F.log1p(100 * marks / n), F.log1p(100 * bangs / n), F.log1p(100 * digits / n), F.log1p(100 * upper / n), letters / n,
+        F.log1p(100 * dropped(r"[#*$%&|<>~^=_]+") / n), F.log1p(100 * dropped("[!?]+") / n), F.log1p(100 * dropped("[0-9]+") / n), F.log1p(100 * dropped(r"\p{Lu}+") / n),
+        (small + dropped(r"[\p{Lu}\p{Lt}\p{Lm}]+")) / n,
         # Distinct words against what ordinary text of that length has: about n^0.85.
         F.log(F.greatest(distinct, F.lit(1.0))) - 0.85 * F.log(n_words), F.log1p(100 * twice / n_lines), F.log(n_words),
         F.log(n / n_words), (n_words < 10).cast("double"),
     ]
-    return F.array(*[v.cast("double") for v in values])
+    return df.withColumn("_x", F.array(*[v.cast("double") for v in values])).drop("_t", "_rest", "_w", "_lines")
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> np.ndarray:
@@ -62,7 +64,8 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> np.ndarra
     few = labels.where("quality is not null and doc_id is not null").select(F.col("doc_id").alias("_l"), "quality")
     few = few.orderBy(F.xxhash64("_l"), "_l", "quality").limit(sample)  # at most ``sample`` rows are broadcast
     rows = docs.select("doc_id", "text").join(F.broadcast(few), F.col("doc_id") == F.col("_l"))
-    got = rows.select("doc_id", "quality", features(F.col("text")).alias("x")).limit(2 * sample).toArrow().sort_by([("doc_id", "ascending")])
+    rows = rows.select("doc_id", "text", "quality").limit(2 * sample)
+    got = with_features(rows, "text").select("doc_id", "quality", F.col("_x").alias("x")).toArrow().sort_by([("doc_id", "ascending")])
     if not got.num_rows:
         return np.zeros(FEATURES + 1)
     x = np.array(got.column("x").to_pylist())
@@ -73,9 +76,13 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> np.ndarra
     return np.append(raw, w[-1] - (raw * mean).sum())
 
 
-def probability(text: Column, weights: np.ndarray) -> Column:
-    z = F.aggregate(F.zip_with(features(text), F.lit([float(v) for v in weights[:-1]]), lambda a, b: a * b), F.lit(float(weights[-1])), lambda acc, v: acc + v)
-    return F.lit(1.0) / (1.0 + F.exp(-F.least(F.greatest(z, F.lit(-30.0)), F.lit(30.0))))
+def probability(df: DataFrame, text: str, weights: np.ndarray) -> DataFrame:
+    """Adds p, the classifier's probability of good quality."""
+    z = F.lit(float(weights[-1]))
+    for i, w in enumerate(weights[:-1]):
+        z = z + F.col("_x")[i] * float(w)
+    p = F.lit(1.0) / (1.0 + F.exp(-F.least(F.greatest(z, F.lit(-30.0)), F.lit(30.0))))
+    return with_features(df, text).withColumn("p", p).drop("_x")
 
 
 def _strength(groups: DataFrame, prior: Column) -> float:
@@ -123,7 +130,8 @@ def classify(docs: DataFrame, labels: DataFrame, host: Column | None = None, pat
     weights = train(docs, labels, sample)
     host = F.col("source") if host is None else host
     path = F.col("lang") if path is None else path
-    keyed = docs.select(*carry, host.alias("host"), path.alias("path"), probability(F.col("text"), weights).alias("p"))
+    rows = docs.select(*carry, host.alias("_host"), path.alias("_path"), F.col("text").alias("_text"))
+    keyed = probability(rows, "_text", weights).select(*carry, F.col("_host").alias("host"), F.col("_path").alias("path"), "p")
     if "text" not in carry:  # narrow rows are written once; wide ones are scored again instead
         keyed = common.settle(keyed)
     groups, rate = posteriors(keyed.select("host", "path", "p"))
