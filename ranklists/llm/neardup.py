@@ -195,13 +195,13 @@ def _crossing(batch: list[tuple]) -> list[tuple[int, int]]:
 def _within(at: DataFrame, sets: DataFrame) -> DataFrame:
     """Links between different components among candidates with a common hub. A cluster's
     members outside the hub's component meet each other and those inside it, in blocks."""
-    nodes = at.select("node", "origin", "label").distinct()
-    heads = nodes.where("node = origin").select(F.col("origin").alias("o"), F.col("label").alias("hub_label"))
-    nodes = nodes.join(heads, F.col("origin") == F.col("o"), "left").drop("o")
+    nodes = common.settle(at.select("node", "origin", "label").distinct())
+    heads = nodes.where("node = origin").select("origin", F.col("label").alias("hub_label"))
+    nodes = common.attach(nodes, heads, ["origin"])  # a hub's cluster may be large: never dealt by hub
     nodes = nodes.withColumn("main", F.col("label") == F.coalesce("hub_label", "origin")).drop("hub_label")
     sizes = nodes.groupBy("origin").agg(F.count_if("main").alias("m"), F.count_if(~F.col("main")).alias("r")).where("r > 0 and m + r > 1")
-    blocks = sizes.select(F.col("origin").alias("o"), F.ceil(F.col("m") / BLOCK).cast("int").alias("bm"), F.ceil(F.col("r") / BLOCK).cast("int").alias("br"))
-    nodes = nodes.join(blocks, F.col("origin") == F.col("o")).drop("o")
+    blocks = sizes.select("origin", F.ceil(F.col("m") / BLOCK).cast("int").alias("bm"), F.ceil(F.col("r") / BLOCK).cast("int").alias("br"))
+    nodes = common.attach(nodes, common.settle(blocks), ["origin"]).where("br > 0")
     own = F.pmod(F.xxhash64("node"), F.when(F.col("main"), F.col("bm")).otherwise(F.col("br"))).cast("int")
     nodes = nodes.withColumn("own", own)
 
