@@ -1,6 +1,8 @@
 """The pipeline's stages on the smallest table and on an empty one."""
 from collections import Counter
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 from ranklists.llm import common, neardup
 
@@ -26,3 +28,18 @@ def test_empty_table(spark, sf):
     for _, stage in corpus_pipeline.STAGES:
         docs = stage(spark, docs, sf)
         assert docs.count() == 0
+
+
+def test_further_columns_nulls_and_repeats(spark, sf):
+    """Columns that operators use themselves, null rows and repeated rows pass through."""
+    names = ["p", "kept", "blob", "found", "pool", "host", "slot", "posterior", "component_id"]
+    docs = common.documents(spark, sf).limit(60)
+    docs = docs.union(docs.limit(3)).unionByName(spark.createDataFrame([(None, None, None, None, None)], docs.schema))
+    docs = docs.withColumns({n: F.lit("x") for n in names})
+    for name, stage in corpus_pipeline.STAGES:
+        out = common.settle(stage(spark, docs, sf))
+        if name != "sequence_packing":
+            assert out.columns == docs.columns and out.where("p <> 'x' or kept <> 'x'").isEmpty()
+            docs = out
+        else:
+            assert out.count() >= docs.count()
