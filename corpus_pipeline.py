@@ -5,6 +5,8 @@ Each stage gets the rows its predecessor kept (written as Parquet and read again
 all of them and, but for the last, returns the columns of ``documents``."""
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -41,12 +43,25 @@ def sequence_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     return packing.packed(docs)
 
 
+def _apart(stage: Callable[[SparkSession, DataFrame, str], DataFrame]) -> Callable[[SparkSession, DataFrame, str], DataFrame]:
+    """The stage with further columns of the table under neutral names meanwhile, so that none
+    clashes with a column of an operator."""
+
+    def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        extra = {c: f"_further_{i}" for i, c in enumerate(c for c in docs.columns if c not in common.DOCUMENT_COLUMNS)}
+        back = {v: k for k, v in extra.items()}
+        out = stage(spark, docs.withColumnsRenamed(extra), sf_dir)
+        return out.withColumnsRenamed(back)
+
+    return run_stage
+
+
 STAGES = [
-    ("quality_classifier", quality_classifier),
-    ("near_duplicates", near_duplicates),
-    ("secret_scan", secret_scan),
-    ("source_mixing", source_mixing),
-    ("sequence_packing", sequence_packing),
+    ("quality_classifier", _apart(quality_classifier)),
+    ("near_duplicates", _apart(near_duplicates)),
+    ("secret_scan", _apart(secret_scan)),
+    ("source_mixing", _apart(source_mixing)),
+    ("sequence_packing", _apart(sequence_packing)),
 ]
 
 #: The stages train a model, draw signatures and call a tokenizer: SQL can't express them.
