@@ -1,7 +1,7 @@
 """Queries of this folder and their SQL, by name."""
 from __future__ import annotations
 
-from ranklists.llm import media, mixing, neardup, packing, pii, quality, repeats, rules, secrets, toxicity
+from ranklists.llm import media, mixing, neardup, oracles, packing, pii, quality, repeats, rules, secrets, toxicity
 
 QUERIES = {
     "op1_empirical_bayes_quality": quality.op1_empirical_bayes_quality,
@@ -15,4 +15,7 @@ QUERIES = {
     "op9_secret_ledger": secrets.op9_secret_ledger,
     "op10_linear_grouping_packing": packing.op10_linear_grouping_packing,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op7_personal_data": oracles.pii_sql(),
+    "op9_secret_ledger": oracles.secrets_sql(),
+}
