@@ -57,20 +57,25 @@ def words(text: Column) -> Column:
 
 
 def with_rank(df: DataFrame, key: list[str], order: list[Column], spread: Column,
-              name: str = "rank_in_key", rows_per_cell: int = 50_000) -> DataFrame:
+              name: str = "rank_in_key", rows_per_cell: int | None = None) -> DataFrame:
     """0-based position of each row among the rows with its key, without one task per key.
 
-    Rows of a key fall into cells by ``spread`` (a long that depends on the row alone), each
-    cell is numbered on its own and starts where the cells before it end. Order inside a key
-    is by cell, then ``order``; it must be total for a repeatable result. A key with a third
-    of all rows is cut into as many cells as its rows need."""
+    Rows are ordered by ``spread`` (a hash of the row, read as unsigned), then by ``order``. Equal
+    ranges of hashes are cells; each is numbered on its own and starts where those before it
+    end, so ranks don't depend on the number of cells. A key with a third
+    of all rows is cut into as many cells as its rows need: at most 50,000 rows each, fewer
+    where that leaves shuffle partitions without work."""
     n = df.count()
+    if rows_per_cell is None:
+        tasks = 4 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        rows_per_cell = min(50_000, max(500, n // tasks))
     cells = max(1, -(-n // rows_per_cell))
-    at = df.withColumn("_cell", F.pmod(spread, F.lit(cells)).cast("long"))
+    at = df.withColumn("_u", F.shiftrightunsigned(spread, 11))
+    at = at.withColumn("_cell", F.floor(F.col("_u").cast("double") / float(2**53) * cells).cast("long"))
     sizes = at.groupBy(*key, "_cell").agg(F.count("*").alias("_n"))
     before = F.sum("_n").over(Window.partitionBy(*key).orderBy("_cell").rowsBetween(Window.unboundedPreceding, -1))
     starts = sizes.select(*key, "_cell", F.coalesce(before, F.lit(0)).alias("_start"))
-    own = F.row_number().over(Window.partitionBy(*key, "_cell").orderBy(*order))
+    own = F.row_number().over(Window.partitionBy(*key, "_cell").orderBy("_u", *order))
     numbered = at.withColumn("_own", own)
     starts = starts.select(*[F.col(k).alias(f"_k{i}") for i, k in enumerate(key)], F.col("_cell").alias("_c"), "_start")
     on = F.col("_cell") == F.col("_c")
@@ -78,7 +83,7 @@ def with_rank(df: DataFrame, key: list[str], order: list[Column], spread: Column
         on = on & F.col(k).eqNullSafe(F.col(f"_k{i}"))
     joined = numbered.join(starts, on)
     return joined.withColumn(name, (F.col("_start") + F.col("_own") - 1).cast("long")).drop(
-        "_cell", "_own", "_start", "_c", *[f"_k{i}" for i in range(len(key))])
+        "_u", "_cell", "_own", "_start", "_c", *[f"_k{i}" for i in range(len(key))])
 
 
 def attach(df: DataFrame, small: DataFrame, key: list[str], salts: int = 32) -> DataFrame:
