@@ -156,6 +156,12 @@ def test_repeated_passages(docs, empty, hot):
     assert repeats.remove(empty).count() == 0
 
 
+def test_long_texts_fall_into_blocks(docs, monkeypatch):
+    monkeypatch.setattr(repeats, "BLOCK", 1500)
+    key = lambda r: tuple(str(x) for x in r)
+    assert sorted(map(key, repeats.remove(docs).collect())) == sorted(map(key, brute_repeats(texts_of(docs))))
+
+
 @pytest.mark.parametrize("seed", range(8))
 def test_merged_transforms_find_repeated_starts(seed):
     rng = random.Random(seed)
@@ -320,6 +326,22 @@ def test_secrets_and_ledger(spark, empty):
     assert secrets.extend_ledger(empty).count() == 0
 
 
+@pytest.mark.parametrize("which", ["pii", "secrets"])
+def test_span_queries_equal_their_sql(spark, tmp_path, which):
+    import duckdb
+    import pandas as pd
+
+    from ranklists.llm import oracles
+
+    texts, sql, query = (TEXTS, oracles.pii_sql(), pii.op7_personal_data) if which == "pii" else (SECRETS, oracles.secrets_sql(), secrets.op9_secret_ledger)
+    pd.DataFrame({"doc_id": range(len(texts)), "text": texts}).to_parquet(tmp_path / "documents.parquet")
+    got = query(spark, str(tmp_path)).toPandas().set_index("doc_id").sort_index()
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet'")
+    want = con.execute(sql).fetchdf().set_index("doc_id").sort_index()
+    assert sorted(want.columns) == sorted(got.columns) and (got.astype(str) == want[got.columns].astype(str)).all().all()
+
+
 # ---- 8 ------------------------------------------------------------------------------------------
 def test_media_round_trip(docs, empty):
     got = {(r.doc_id, r.n_bytes, r.payload_sha256, r.tail_crc32): r for r in media.digest(docs).collect()}
@@ -422,6 +444,8 @@ def test_ranks_are_whole_in_every_key(spark):
     by = defaultdict(list)
     for r in got:
         by[r.k].append(r.rank_in_key)
+    again = common.with_rank(df, ["k"], [F.col("id")], F.xxhash64("id"), rows_per_cell=7).collect()
+    assert {(r.k, r.id, r.rank_in_key) for r in got} == {(r.k, r.id, r.rank_in_key) for r in again}
     assert all(sorted(v) == list(range(len(v))) for v in by.values())
 
 
