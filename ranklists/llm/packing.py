@@ -21,9 +21,11 @@ null or repeated doc_id are packed each on its own; an empty table gives an empt
 from __future__ import annotations
 
 import base64
+import json
 import zlib
 from collections import defaultdict
 from collections.abc import Iterator
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -48,20 +50,27 @@ def vocabulary_path(name: str = RANKS) -> str:
 
 
 def encoder(path: str):  # noqa: ANN201
+    """text -> ids. Added tokens are those of the JSON file of the same name beside the ranks
+    file; each is one id wherever a text holds it, and texts are split there first."""
     from ranklists import _tokenizer_assets
     import tiktoken
 
     with open(path, "rb") as f:
         ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-    return tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    added = json.loads(Path(path).with_suffix(".json").read_text(encoding="utf-8"))["added_tokens"]
+    if any(t["single_word"] or t["lstrip"] or t["rstrip"] for t in added):
+        raise ValueError("added tokens that take up their surroundings")
+    known = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={t["content"]: t["id"] for t in added})
+    return lambda text: known.encode(text, allowed_special="all")
 
 
 def pieces(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = LENGTH, vocabulary: str | None = None) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, uid (distinct for every piece of every row).
-    ``vocabulary`` is a file that every executor can read (None: the installed one)."""
+    ``vocabulary`` is a ranks file that every executor can read, with its JSON file beside it
+    (None: the installed one)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = encoder(vocabulary or vocabulary_path()).encode_ordinary
+        encode = encoder(vocabulary or vocabulary_path())
         for batch in batches:
             ids, row, piece, start, size, crc = batch.column(0), [], [], [], [], []
             for r, t in enumerate(batch.column(1)):

@@ -408,6 +408,21 @@ def test_packing(docs, empty):
     assert packing.packed(empty).count() == 0
 
 
+def test_added_tokens_are_single_ids(spark):
+    """Against the tokenizer as its file has it, on texts that hold its added token."""
+    from ranklists import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    end = "<|endoftext|>"
+    texts = [end, f"one{end}two", f" a  {end}  b\n{end}{end}", f"<|endoftext{end}|>", "<|endoftext|", f"é \n{end} x" * 300]
+    assert tok.encode(texts[0], add_special_tokens=False).ids == [50256]
+    encode = packing.encoder(packing.vocabulary_path())
+    assert [encode(t) for t in texts] == [tok.encode(t, add_special_tokens=False).ids for t in texts]
+    got = packing.pieces(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).where("doc_id < 5").collect()
+    assert {(r.doc_id, r.length, r.ids_crc32) for r in got} == {(i, len(x), zlib.crc32(np.array(x, "<u4").tobytes())) for i, t in enumerate(texts[:5]) for x in [[*tok.encode(t, add_special_tokens=False).ids, 2]]}
+
+
 @pytest.mark.parametrize("seed", range(10))
 def test_plans_place_everything(seed):
     rng = random.Random(seed)
