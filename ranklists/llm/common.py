@@ -34,12 +34,16 @@ def shared_folder(spark: SparkSession) -> str:
     return folder
 
 
+def settled_path(spark: SparkSession) -> str:
+    return f"{shared_folder(spark).rstrip('/')}/settled-{uuid.uuid4().hex}"
+
+
 def settle(df: DataFrame, batch: int | None = None) -> DataFrame:
     """Writes the frame as Parquet to the shared folder and reads it back: lineage is cut,
     lost executors cost nothing, and later readers prune columns. ``batch`` bounds the rows
     of an Arrow batch during the write, where rows may be long."""
     spark = df.sparkSession
-    path = f"{shared_folder(spark).rstrip('/')}/settled-{uuid.uuid4().hex}"
+    path = settled_path(spark)
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"
     before = spark.conf.get(name)
     try:

@@ -1,22 +1,27 @@
 """Operator 6: mixing sources to target weights by proportionate-fair scheduling. DataFrame
-functions only; the driver plans one period of fixed length.
+functions only; the driver plans slots, not rows.
 
-Weights are whole shares of a period of PERIOD blocks. Block i (from 0) of a source with q
-shares is released at slot floor(i * PERIOD / q) and due by slot
-ceil((i + 1) * PERIOD / q). Each slot goes to the released block that is due first, so at
-every slot each source has had its share to within one block. At the period's end every
-source has had exactly q blocks, so the schedule repeats: block i of a source takes slot
-(i div q) * PERIOD + place[i mod q], which is a join with at most PERIOD rows.
+Weights are exact: doubles are whole multiples of a power of two, so every source has a whole
+number of shares of one total, and all comparisons are of integers. Block i (from 0) of a
+source with weight w (of 1) is released at slot floor(i / w) and due by slot
+ceil((i + 1) / w). Each slot goes to the released block that is due first, so at every slot
+each source has had its weight to within one block, over the whole stretch in which all
+sources last. That stretch is planned slot by slot and written in parts; it has at most as
+many slots as there are blocks. Every source has its own releases and deadlines, however many
+there are; the driver holds a few numbers a source.
 
 A document's place within its source is a rank by hash, counted in cells (no task per
-source). Nothing is dropped: where a source ends, its later slots stay empty; ``in_mix`` says
-whether every source still had blocks at that slot, that is where the weights hold.
+source). Nothing is dropped: from the first slot at which a source has no block left, blocks
+follow in the order of their deadlines, with slots left empty; ``in_mix`` says whether every
+source still had blocks at that slot, that is where the weights hold.
 
-Defined results: null source is a source of its own; null or repeated doc_id rows are each
+Defined results: null source counts as the empty one; null or repeated doc_id rows are each
 placed once (ties by text hash); empty tables give empty results; a single source gets every
 slot."""
 from __future__ import annotations
 
+import itertools
+from collections.abc import Iterator
 from fractions import Fraction
 from heapq import heappop, heappush
 
@@ -29,8 +34,10 @@ PERIOD = 1000
 BLOCK = 16
 #: Without given weights a source weighs its number of documents to this power.
 POWER = 0.5
-#: More sources than this share the lowest weight as one pool.
-MAX_SOURCES = 500
+#: Slots that the driver plans before it writes them to the shared folder.
+PLAN_ROWS = 500_000
+#: Bits of a slot's steps in the deadlines of the blocks that come after the plan.
+STEP_BITS = 16
 
 
 def shares(weights: dict[str, float], period: int = PERIOD) -> dict[str, int]:
@@ -48,62 +55,81 @@ def shares(weights: dict[str, float], period: int = PERIOD) -> dict[str, int]:
     return out
 
 
-def schedule(parts: dict[str, int]) -> list[tuple[str, int, int]]:
-    """(source, k, slot): one period, earliest deadline first among the released blocks. Ties
-    go to the block whose source has the larger share, then by name."""
+def whole_weights(weights: dict[str, float]) -> dict[str, int]:
+    """The same proportions in whole numbers, without rounding."""
+    if any(not 0 < w < float("inf") for w in weights.values()):
+        raise ValueError("weights must be positive")
+    exact = {s: Fraction(w) for s, w in weights.items()}
+    unit = max((e.denominator for e in exact.values()), default=1)  # powers of two
+    return {s: int(e * unit) for s, e in exact.items()}
+
+
+def schedule(parts: dict[str, int], blocks: dict[str, int] | None = None) -> Iterator[tuple[str, int, int]]:
+    """(source, k, slot), earliest deadline first among the released blocks: one period, or with
+    ``blocks`` all slots up to the first that falls to a source with no block left. Ties go to
+    the block whose source has the larger share, then by name."""
     period = sum(parts.values())
-    waiting, ready, out = [], [], []
-    for s, q in parts.items():
-        heappush(waiting, (0, s, 0))
-    for slot in range(period):
+    waiting, ready = [(0, s, 0) for s in sorted(parts)], []
+    for slot in itertools.count() if blocks and parts else range(period):
         while waiting and waiting[0][0] <= slot:
             _, s, k = heappop(waiting)
             heappush(ready, (-(-(k + 1) * period // parts[s]), -parts[s], s, k))
         _, _, s, k = heappop(ready)
-        out.append((s, k, slot))
-        if k + 1 < parts[s]:
+        if blocks and k >= blocks[s]:
+            return
+        yield s, k, slot
+        if blocks or k + 1 < parts[s]:
             heappush(waiting, (max((k + 1) * period // parts[s], slot + 1), s, k + 1))
-    return out
 
 
-def weights_of(docs: DataFrame, source: str, power: float = POWER) -> dict[str, float]:
-    """Sources' weights from their numbers of documents: one number a source, of which at
-    most MAX_SOURCES leave the executors; the rest stay together under the name None."""
-    counts = docs.groupBy(F.coalesce(F.col(source), F.lit("")).alias("s")).agg(F.count("*").alias("n"))
-    rows = counts.orderBy(F.desc("n"), "s").limit(MAX_SOURCES).collect()
-    return {r.s: float(r.n) ** power for r in rows}
+def _planned(spark: SparkSession, parts: dict[int, int], blocks: dict[int, int]) -> tuple[DataFrame, int]:
+    """The plan as a table (_pool_no, _block_no, _slot) and its number of slots."""
+    names, slots = ("_pool_no", "_block_no", "_slot"), 0
+    schema = ", ".join(f"{n} long" for n in names)
+    plan = iter(schedule(parts, blocks)) if parts else iter(())
+    path = None
+    while True:
+        part = list(itertools.islice(plan, PLAN_ROWS))
+        slots += len(part)
+        df = spark.createDataFrame(part, schema)
+        if path is None and len(part) <= common.BROADCAST_ROWS:
+            return F.broadcast(df), slots
+        if part:
+            path = path or common.settled_path(spark)
+            df.write.mode("append").parquet(path)
+        if len(part) < PLAN_ROWS:
+            return spark.read.schema(schema).parquet(path), slots
+
+
+def weights_of(sizes: dict[str, int], power: float = POWER) -> dict[str, float]:
+    """Sources' weights from their numbers of documents."""
+    return {s: float(n) ** power for s, n in sizes.items()}
 
 
 def mix(docs: DataFrame, weights: dict[str, float] | None = None, source: str = "source", doc_id: str = "doc_id",
-        text: str = "text", block: int = BLOCK, period: int = PERIOD, carry: tuple[str, ...] = ("doc_id", "source")) -> DataFrame:
+        text: str = "text", block: int = BLOCK, carry: tuple[str, ...] = ("doc_id", "source")) -> DataFrame:
     """Carried columns and pool, block_no, slot, place (the order of the mix, distinct for
-    every row) and in_mix. Sources without a given weight form one pool of least weight."""
+    every row) and in_mix. A source without a given weight has the least given one."""
     spark = docs.sparkSession
-    given = weights or weights_of(docs, source)
-    rest = "\u0000rest"
-    known = list(given)
-    s = F.coalesce(F.col(source), F.lit(""))
-    pooled = F.when(s.isin(known), s).otherwise(F.lit(rest)) if known else F.lit(rest)
-    rows = docs.withColumns({"pool": pooled, "_h": F.xxhash64(F.col(doc_id), F.col(text))})
+    rows = docs.withColumns({"pool": F.coalesce(F.col(source), F.lit("")), "_h": F.xxhash64(F.col(doc_id), F.col(text))})
     rows = rows.select(*dict.fromkeys([*carry, "pool", "_h"]), F.col(doc_id).alias("_id"))
     if text not in carry:  # narrow rows are written once; wide ones are read again instead
         rows = common.settle(rows)
     sizes = {r.pool: r.n for r in rows.groupBy("pool").agg(F.count("*").alias("n")).collect()}
-    present = {p: given.get(p, min(given.values(), default=1.0)) for p in sizes}
-    parts = shares(present, max(period, len(present))) if present else {}
+    given = weights or weights_of(sizes)
+    least = min(given.values(), default=1.0)
+    names = sorted(sizes)
+    parts = whole_weights({i: given.get(s, least) for i, s in enumerate(names)})
     total = sum(parts.values())
+    plan, slots = _planned(spark, parts, {i: -(-sizes[s] // block) for i, s in enumerate(names)})
+    pools = spark.createDataFrame([(s, i, -(-(total << STEP_BITS) // parts[i])) for i, s in enumerate(names)], "pool string, _no long, _step long")
     ranked = common.with_rank(rows, ["pool"], [F.col("_h"), F.col("_id")], F.col("_h"), "_rank")
-    # The slot at which the first source has no block left: the weights hold before it.
-    plan = [(p, k, slot, parts[p]) for p, k, slot in schedule(parts)]
-    place = {(p, k): slot for p, k, slot, _ in plan}
-    ends = [(b := -(-sizes[p] // block)) // parts[p] * total + place[(p, b % parts[p])] for p in sizes]
-    side = F.broadcast(spark.createDataFrame(plan or [("", 0, 0, 1)], "_pool string, _k long, _slot long, _share long"))
-    share = F.broadcast(spark.createDataFrame([(p, q) for p, q in parts.items()] or [("", 1)], "_p string, share long"))
-    out = ranked.join(share, F.col("pool") == F.col("_p")).withColumn("block_no", F.floor(F.col("_rank") / block).cast("long"))
-    out = out.join(side, (F.col("pool") == F.col("_pool")) & (F.col("block_no") % F.col("share") == F.col("_k")))
-    slot = F.floor(F.col("block_no") / F.col("share")).cast("long") * F.lit(total or 1) + F.col("_slot")
-    out = out.withColumn("slot", slot)
-    return out.select(*carry, "pool", "block_no", "slot", (F.col("slot") * block + F.col("_rank") % block).alias("place"), (F.col("slot") < F.lit(min(ends, default=0))).alias("in_mix"))
+    out = common.attach(ranked, pools, ["pool"]).withColumn("block_no", F.floor(F.col("_rank") / block).cast("long"))
+    out = out.join(plan, (F.col("_no") == F.col("_pool_no")) & (F.col("block_no") == F.col("_block_no")), "left")
+    # A step is a slot at least, so a source's deadlines are apart; equal ones of several sources are told apart by number.
+    due = F.shiftright((F.col("block_no") + 1) * F.col("_step"), STEP_BITS)
+    out = out.withColumn("slot", F.coalesce(F.col("_slot"), F.lit(slots) + due * F.lit(len(names)) + F.col("_no")))
+    return out.select(*carry, "pool", "block_no", "slot", (F.col("slot") * block + F.col("_rank") % block).alias("place"), F.col("_slot").isNotNull().alias("in_mix"))
 
 
 def op6_fair_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

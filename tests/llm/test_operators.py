@@ -270,6 +270,49 @@ def test_mix_places_every_row(docs, empty):
     assert mixing.mix(docs, {"a": 0.7, "b": 0.3}).count() == docs.count()
 
 
+def _mixed_blocks(spark, sizes, weights=None, block=1):
+    own = [(i, f"t{i}", s) for i, s in enumerate(x for x, n in sizes.items() for _ in range(n))]
+    rows = mixing.mix(spark.createDataFrame(own, "doc_id long, text string, source string"), weights, block=block).collect()
+    assert len(rows) == len(own) == len({r.place for r in rows})
+    return sorted({(r.slot, r.pool) for r in rows if r.in_mix}), rows
+
+
+def test_mix_holds_exact_weights_over_many_periods():
+    """Against the unrounded weights, far past the slot at which whole thousandths are a block off."""
+    weights = {"a": math.sqrt(3), "b": math.sqrt(2), "c": 1.0, "tiny": 1e-4}
+    total, done = sum(weights.values()), Counter()
+    blocks = {s: math.ceil(30_000 * w / total) for s, w in weights.items()}
+    for t, (s, k, slot) in enumerate(mixing.schedule(mixing.whole_weights(weights), blocks), 1):
+        assert slot == t - 1 and k == done[s]
+        done[s] += 1
+        assert all(abs(done[x] - w * t / total) < 1 + 1e-9 for x, w in weights.items())
+    assert t > 29_000
+
+
+def test_mix_of_exact_weights_by_table(spark, monkeypatch):
+    monkeypatch.setattr(mixing, "PLAN_ROWS", 1500)
+    monkeypatch.setattr(common, "BROADCAST_ROWS", 100)
+    weights = {"a": math.sqrt(3), "b": math.sqrt(2), "c": 1.0}
+    blocks, _ = _mixed_blocks(spark, {"a": 2506, "b": 2047, "c": 1448}, weights)
+    total, done = sum(weights.values()), Counter()
+    for t, (slot, s) in enumerate(blocks, 1):
+        done[s] += 1
+        assert slot == t - 1 and all(abs(done[x] - w * t / total) < 1 + 1e-9 for x, w in weights.items())
+    assert t > 5900
+
+
+def test_every_source_has_its_own_share(spark):
+    """More sources than a period of 1,000 or a plan of 500 could tell apart."""
+    sizes = {f"h{i}": 4 if i % 2 else 9 for i in range(1200)}
+    blocks, rows = _mixed_blocks(spark, sizes)
+    total, done = 600 * 5, Counter()
+    assert {r.pool for r in rows} == set(sizes) and len(blocks) > 3000
+    for t, (slot, s) in enumerate(blocks, 1):
+        done[s] += 1
+        if t % 100 == 0:
+            assert slot == t - 1 and all(abs(done[x] - math.sqrt(n) * t / total) < 1 + 1e-9 for x, n in sizes.items())
+
+
 # ---- 7, 9 ----------------------------------------------------------------------------------------
 TEXTS = [
     "mail a.b+c@d-e.co.uk, x@y, a@b.c_d@e.f and @z.q", "1.2.3.4.5.6.7.8 999.1.1.1 0010.0.0.1 256.1.1.1 1.1.1.00255", "card 4111 1111 1111 1111 and 4111-1111-1111-1112 1234567890123456789012",
