@@ -12,6 +12,9 @@ from pyspark.sql import functions as F
 
 from ranklists.llm import common, mixing, neardup, packing, quality, secrets
 
+#: Target weights by source; None: by the sources' numbers of documents (mixing.POWER).
+WEIGHTS: dict[str, float] | None = None
+
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose posterior of good quality is high enough; the others go."""
@@ -35,12 +38,14 @@ def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def source_mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, in the order of the mix."""
-    return mixing.mixed(docs)
+    return mixing.mixed(docs, WEIGHTS)
 
 
 def sequence_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The pieces of all documents with their places in sequences."""
-    return packing.packed(docs)
+    """The pieces of all documents with their places in sequences, which follow the mix. A
+    stored table has no order, so the mix of the same rows is drawn again: places follow from
+    the rows alone."""
+    return packing.packed(docs, order=mixing.order_of(docs, WEIGHTS), row=mixing.row_hash())
 
 
 def _apart(stage: Callable[[SparkSession, DataFrame, str], DataFrame]) -> Callable[[SparkSession, DataFrame, str], DataFrame]:

@@ -90,6 +90,25 @@ def with_rank(df: DataFrame, key: list[str], order: list[Column], spread: Column
         "_u", "_cell", "_own", "_start", "_c", *[f"_k{i}" for i in range(len(key))])
 
 
+def with_order(df: DataFrame, order: list[Column], name: str) -> DataFrame:
+    """0-based position of each row in the order of all, without one task for all: ranges are
+    numbered each on its own, after the rows of those before. ``df`` is read twice."""
+    dealt = settle(df.repartitionByRange(*order).withColumn("_part", F.spark_partition_id()))
+    starts, at = [], 0
+    for r in sorted(dealt.groupBy("_part").count().collect()):  # one row a partition
+        starts.append((r[0], at))
+        at += r[1]
+    side = F.broadcast(df.sparkSession.createDataFrame(starts, "_of int, _start long"))
+    own = F.row_number().over(Window.partitionBy("_part").orderBy(*order))
+    numbered = dealt.withColumn("_own", own).join(side, F.col("_part") == F.col("_of"))
+    return numbered.withColumn(name, F.col("_start") + F.col("_own") - 1).drop("_part", "_of", "_start", "_own")
+
+
+def along(position: Column) -> Column:
+    """A spread for with_rank by which ranks follow a position from 0 to below 1."""
+    return F.shiftleft(F.floor(position * float(2**53)).cast("long"), 11)
+
+
 def attach(df: DataFrame, small: DataFrame, key: list[str], salts: int = 32) -> DataFrame:
     """Left join of per-key values to rows, null-safe on the key. ``small`` has one row per
     key. Up to BROADCAST_ROWS rows (counted) it is broadcast; beyond, both sides are salted

@@ -8,7 +8,7 @@ ceil((i + 1) / w). Each slot goes to the released block that is due first, so at
 each source has had its weight to within one block, over the whole stretch in which all
 sources last. That stretch is planned slot by slot and written in parts; it has at most as
 many slots as there are blocks. Every source has its own releases and deadlines, however many
-there are; the driver holds a few numbers a source.
+there are; the driver holds a name and a few numbers a source.
 
 A document's place within its source is a rank by hash, counted in cells (no task per
 source). Nothing is dropped: from the first slot at which a source has no block left, blocks
@@ -25,7 +25,7 @@ from collections.abc import Iterator
 from fractions import Fraction
 from heapq import heappop, heappush
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ranklists.llm import common
@@ -140,3 +140,14 @@ def mixed(docs: DataFrame, weights: dict[str, float] | None = None) -> DataFrame
     """All rows in the order of the mix: range-partitioned and sorted by place."""
     wide = mix(docs, weights, carry=tuple(docs.columns))
     return wide.repartitionByRange("place").sortWithinPartitions("place").select(*docs.columns)
+
+
+def order_of(docs: DataFrame, weights: dict[str, float] | None = None) -> DataFrame:
+    """_row (row_hash of a row) and _place, where the mix has it first: one row a hash."""
+    at = mix(docs.withColumn("_row", row_hash()), weights, carry=("_row",))
+    return at.groupBy("_row").agg(F.min("place").alias("_place"))
+
+
+def row_hash() -> Column:
+    """Names a row of documents; rows that share it have the same id and text."""
+    return F.xxhash64("doc_id", "text")

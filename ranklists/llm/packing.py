@@ -13,7 +13,9 @@ size whatever the corpus. The driver plans on it alone:
    them; the plan says how many of each length go into how many sequences of each room.
 
 Documents find their place by their rank within a group or length, which is counted in cells
-(common.with_rank), so no group gathers in one task. Plans have at most a few thousand rows
+(common.with_rank), so no group gathers in one task. Ranks are by hash, or follow an order of
+the rows: then documents of a size take its places from the first sequences on, and sequences
+are numbered by the mean position of what they hold. Plans have at most a few thousand rows
 at any size of input and are broadcast.
 
 Defined results: a null text is the empty text and packs as its end token alone; rows with a
@@ -29,7 +31,7 @@ from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ranklists.llm import common
@@ -64,31 +66,34 @@ def encoder(path: str):  # noqa: ANN201
     return lambda text: known.encode(text, allowed_special="all")
 
 
-def pieces(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = LENGTH, vocabulary: str | None = None) -> DataFrame:
-    """doc_id, piece, start, length, ids_crc32, uid (distinct for every piece of every row).
+def pieces(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = LENGTH, vocabulary: str | None = None, row: Column | None = None) -> DataFrame:
+    """_row where ``row`` (a whole number) is given, doc_id, piece, start, length, ids_crc32, uid (distinct for every piece of every row).
     ``vocabulary`` is a ranks file that every executor can read, with its JSON file beside it
     (None: the installed one)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = encoder(vocabulary or vocabulary_path())
         for batch in batches:
-            ids, row, piece, start, size, crc = batch.column(0), [], [], [], [], []
-            for r, t in enumerate(batch.column(1)):
+            at_row, piece, start, size, crc = [], [], [], [], []
+            for r, t in enumerate(batch.column("text")):
                 own = np.array([*encode(t.as_py() or ""), END_ID], "<u4")
                 n, at = len(own), 0
                 first = n % length or length if n > length else n
                 k = 0
                 while at < n:
                     end = at + (first if k == 0 else length)
-                    row.append(r), piece.append(k), start.append(at), size.append(end - at)
+                    at_row.append(r), piece.append(k), start.append(at), size.append(end - at)
                     crc.append(zlib.crc32(own[at:end].tobytes()))
                     at, k = end, k + 1
+            taken = pa.array(at_row, pa.int64())
             yield pa.RecordBatch.from_arrays([
-                ids.take(pa.array(row, pa.int64())), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(size, pa.int64()), pa.array(crc, pa.int64())],
-                ["doc_id", "piece", "start", "length", "ids_crc32"])
+                *[batch.column(n).take(taken) for n in names], pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(size, pa.int64()), pa.array(crc, pa.int64())],
+                [*names, "piece", "start", "length", "ids_crc32"])
 
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return rows.mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long").withColumn("uid", F.monotonically_increasing_id())
+    keys = ([] if row is None else [row.alias("_row")]) + [F.col(doc_id).cast("long").alias("doc_id")]
+    names = ["doc_id"] if row is None else ["_row", "doc_id"]
+    rows = docs.select(*keys, F.col(text).alias("text"))
+    return rows.mapInArrow(run, ", ".join(f"{n} long" for n in names) + ", piece int, start long, length long, ids_crc32 long").withColumn("uid", F.monotonically_increasing_id())
 
 
 def group_up(counts: dict[int, int], groups: int) -> dict[int, int]:
@@ -204,13 +209,27 @@ def _assigned(ranked: DataFrame, plan: list[tuple], names: list[str]) -> DataFra
     return ranked.join(F.broadcast(side), (F.col("size") == F.col("p_size")) & (F.col("rank") >= F.col("p_from")) & (F.col("rank") < F.col("p_to")))
 
 
-def _ranked(df: DataFrame, size: str) -> DataFrame:
-    return common.with_rank(df.withColumn("size", F.col(size)), ["size"], [F.col("uid")], F.xxhash64("uid"), "rank")
+def _ranked(df: DataFrame, size: str, n: int | None) -> DataFrame:
+    """Rank by hash, or by uid itself where uids are the positions 0 to n - 1 of an order."""
+    spread = F.xxhash64("uid") if n is None else common.along(F.col("uid") / F.lit(float(n)))
+    return common.with_rank(df.withColumn("size", F.col(size)), ["size"], [F.col("uid")], spread, "rank")
 
 
-def pack(parts: DataFrame, length: int = LENGTH, small: int = SMALL, groups: int = GROUPS) -> DataFrame:
-    """Adds sequence_id and offset to pieces (uid, length, ...)."""
-    parts = common.settle(parts)
+def _dealt_along(rows: DataFrame) -> DataFrame:
+    """Rows (uid, length, size, rank, sequence_id, slot, at) with the places of each size dealt
+    anew: the row of a rank takes the place of that rank by ``at``, from 0 to below 1."""
+    rows = common.settle(rows)
+    free = common.with_rank(rows.select(F.col("size").alias("_size"), "sequence_id", "slot", "at"), ["_size"], [F.col("sequence_id"), F.col("slot")], common.along(F.col("at")), "_rank")
+    return rows.drop("sequence_id", "slot", "at").join(free, (F.col("size") == F.col("_size")) & (F.col("rank") == F.col("_rank")))
+
+
+def pack(parts: DataFrame, length: int = LENGTH, small: int = SMALL, groups: int = GROUPS, order: list[str] | None = None) -> DataFrame:
+    """Adds sequence_id and offset to pieces (uid, length, ...). With ``order`` (columns), the
+    pieces' places follow it."""
+    parts, n = common.settle(parts), None
+    if order:
+        n = max(parts.count(), 1)
+        parts = common.settle(common.with_order(parts, [F.col(c) for c in [*order, "uid"]], "_order").drop("uid").withColumnRenamed("_order", "uid"))
     counts = _histogram(parts, "length")
     large = {s: n for s, n in counts.items() if s > small}
     rounded = group_up(large, groups) if large else {}
@@ -221,33 +240,50 @@ def pack(parts: DataFrame, length: int = LENGTH, small: int = SMALL, groups: int
     spark = parts.sparkSession
     up = spark.createDataFrame([(s, r) for s, r in rounded.items()] or [(0, 0)], "_len long, size_up long")
     big = parts.where(F.col("length") > small).join(F.broadcast(up), F.col("length") == F.col("_len")).drop("_len")
-    big = _assigned(_ranked(big, "size_up"), rows or [(0, 0, 0, 0, 0)], ["p_size", "p_from", "p_to", "p_seq", "slot"])
+    big = _assigned(_ranked(big, "size_up", n), rows or [(0, 0, 0, 0, 0)], ["p_size", "p_from", "p_to", "p_seq", "slot"])
+    if n:
+        own = (F.col("rank") - F.col("p_from")).alias("_i")
+        big = big.select("uid", "length", "size", "rank", (F.col("p_seq") + own).alias("sequence_id"), "slot", ((own + 0.5) / (F.col("p_to") - F.col("p_from"))).alias("at"))
+        big = _dealt_along(big).withColumns({"p_seq": F.col("sequence_id"), "p_from": F.col("rank")})
     big = common.settle(big.select("uid", "length", (F.col("p_seq") + F.col("rank") - F.col("p_from")).alias("sequence_id"), "slot"))
     # Room left once the actual lengths stand in the places.
-    room = big.groupBy("sequence_id").agg((F.lit(length) - F.sum("length")).alias("room"))
-    room = common.settle(room.withColumn("uid", F.col("sequence_id")))
+    room = big.groupBy("sequence_id").agg((F.lit(length) - F.sum("length")).alias("room"), F.min("uid").alias("_first"))
+    room = common.settle(room.withColumn("uid", F.col("_first" if n else "sequence_id")))
     rooms = _histogram(room, "room")
     little = {s: n for s, n in counts.items() if s <= small}
     fits, opened = best_fit(rooms, little, length)
-    few = _assigned(_ranked(parts.where(F.col("length") <= small), "length"), fits or [(0, 0, 0, 0, 0)], ["p_size", "p_from", "p_to", "p_room", "p_at"])
-    few = few.select("uid", "length", F.col("p_room").alias("room"), (F.col("p_at") + F.col("rank") - F.col("p_from")).alias("number"))
+    few = _assigned(_ranked(parts.where(F.col("length") <= small), "length", n), fits or [(0, 0, 0, 0, 0)], ["p_size", "p_from", "p_to", "p_room", "p_at"])
+    few = few.select("uid", "length", "size", F.col("rank").alias("_rank_in"), F.col("p_room").alias("room"), (F.col("p_at") + F.col("rank") - F.col("p_from")).alias("number"))
     used = spark.createDataFrame([(r,) for r in {f[3] for f in fits}] or [(-1,)], "_room long")
-    numbered = _ranked(room.join(F.broadcast(used), F.col("room") == F.col("_room"), "left_semi"), "room")
-    numbered = numbered.select(F.col("room").alias("_room"), F.col("rank").alias("_number"), F.col("sequence_id"))
+    numbered = _ranked(room.join(F.broadcast(used), F.col("room") == F.col("_room"), "left_semi"), "room", n)
+    numbered = numbered.select(F.col("room").alias("_room"), F.col("rank").alias("_number"), F.col("sequence_id"), F.col("_first"))
     few = few.join(numbered, (F.col("room") == F.col("_room")) & (F.col("number") == F.col("_number")), "left")
     # A number beyond the sequences of full room is one of the opened ones.
-    few = few.select("uid", "length", F.coalesce("sequence_id", F.lit(sequences) + F.col("number") - F.lit(rooms.get(length, 0))).alias("sequence_id"))
+    new = F.col("number") - F.lit(rooms.get(length, 0))
+    at = F.coalesce(F.col("_first") / F.lit(float(n or 1)), (new + 0.5) / F.lit(float(max(opened, 1))))
+    few = few.select("uid", "length", "size", F.col("_rank_in").alias("rank"), F.coalesce("sequence_id", F.lit(sequences) + new).alias("sequence_id"), at.alias("at"))
     few = few.withColumn("slot", F.lit(length) - F.col("length"))
+    if n:
+        few = _dealt_along(few)
     placed = big.select("uid", "length", "sequence_id", "slot").union(few.select("uid", "length", "sequence_id", "slot"))
     # At most ``length`` rows meet in a sequence.
     held = placed.groupBy("sequence_id").agg(F.sort_array(F.collect_list(F.struct("slot", "uid", "length"))).alias("own"))
     starts = F.transform("own", lambda x, i: F.struct(x["uid"].alias("uid"), F.aggregate(F.slice("own", 1, i), F.lit(0).cast("long"), lambda acc, y: acc + y["length"]).alias("offset")))
+    if n:
+        mean = F.aggregate("own", F.lit(0.0), lambda acc, y: acc + y["uid"], lambda acc: acc / F.size("own"))
+        held = common.settle(held.withColumn("_mean", mean))
+        held = common.with_order(held, [F.col("_mean"), F.col("sequence_id")], "_order").drop("sequence_id").withColumnRenamed("_order", "sequence_id")
     where = held.select("sequence_id", F.explode(starts).alias("at")).select("sequence_id", F.col("at.uid").alias("_uid"), F.col("at.offset").alias("offset"))
     return parts.join(where, F.col("uid") == F.col("_uid")).drop("_uid")
 
 
-def packed(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
-    out = pack(pieces(docs, vocabulary=vocabulary))
+def packed(docs: DataFrame, vocabulary: str | None = None, order: DataFrame | None = None, row: Column | None = None) -> DataFrame:
+    """With ``order`` (_row, _place: a place for each value of ``row``), sequences follow it."""
+    if order is None:
+        out = pack(pieces(docs, vocabulary=vocabulary))
+    else:
+        own = common.settle(pieces(docs, vocabulary=vocabulary, row=row))
+        out = pack(own.join(order, "_row"), order=["_place", "_row", "piece"])
     return out.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
 

@@ -43,3 +43,25 @@ def test_further_columns_nulls_and_repeats(spark, sf):
             docs = out
         else:
             assert out.count() >= docs.count()
+
+
+def test_weights_reach_the_sequences(spark, sf, monkeypatch):
+    """The source with nearly all weight comes first, whichever it is, and nothing is lost."""
+    docs = common.documents(spark, sf).where("source is not null and doc_id is not null").dropDuplicates(["doc_id"])
+    docs = common.settle(docs.withColumn("source", F.when(F.col("doc_id") % 2 == 0, "a").otherwise("b")))
+    of = {r.doc_id: r.source for r in docs.select("doc_id", "source").collect()}
+    stages, seen = dict(corpus_pipeline.STAGES), []
+    for first, weights in (("a", {"a": 1000.0, "b": 1.0}), ("b", {"a": 1.0, "b": 1000.0})):
+        monkeypatch.setattr(corpus_pipeline, "WEIGHTS", weights)
+        rows = stages["sequence_packing"](spark, common.settle(stages["source_mixing"](spark, docs, sf)).repartition(3), sf).collect()
+        half = sorted(r.sequence_id for r in rows)[len(rows) // 2]
+        near, far = ([of[r.doc_id] == first for r in rows if (r.sequence_id < half) == early] for early in (True, False))
+        assert sum(near) / len(near) > 0.7 and sum(far) / len(far) < 0.4
+        assert {r.sequence_id for r in rows} == set(range(1 + max(r.sequence_id for r in rows)))
+        filled = {}
+        for r in sorted(rows, key=lambda r: (r.sequence_id, r.offset)):
+            assert r.offset == filled.get(r.sequence_id, 0)
+            filled[r.sequence_id] = r.offset + r.length
+        assert max(filled.values()) <= 1024
+        seen.append(sorted((r.doc_id, r.piece, r.start, r.length, r.ids_crc32) for r in rows))
+    assert seen[0] == seen[1]
