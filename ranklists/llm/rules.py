@@ -6,7 +6,8 @@ The estimate is the usual concentration: start from medians and median deviation
 three quarters of the group that lie nearest, take their mean and covariance, repeat. Each
 step is one grouped sum over five numbers a row; quantiles come from mergeable sketches, so
 a group with a third of all rows is pre-aggregated in every task like any other. Groups
-under MIN_GROUP rows use their language's estimate, then that of all rows.
+under MIN_GROUP rows use their language's estimate, over all its rows, then that of all rows
+of the table; a row enters the sums of each level that some group needs.
 
 Defined results: null text has no words and fails; null language or source is a group of its
 own; repeated rows each count; an empty table gives an empty result; further columns are
@@ -64,14 +65,22 @@ def base_columns(df: DataFrame, text: str = "text") -> DataFrame:
 
 
 def _group(df: DataFrame, lang: str, source: str) -> DataFrame:
-    """Adds _g, the finest of (language, source), language, all that has MIN_GROUP rows."""
+    """Adds _g, the finest of (language, source), language, all that has MIN_GROUP rows, and
+    _levels, the groups whose estimate the row takes part in: its own and each coarser one
+    that is the finest of some row."""
     df = df.withColumns({"_lang": F.coalesce(F.concat(F.lit("="), F.col(lang)), F.lit("-")), "_src": F.coalesce(F.concat(F.lit("="), F.col(source)), F.lit("-"))})
-    fine = df.where("not base_failed").groupBy("_lang", "_src").agg(F.count("*").alias("_n"))
-    coarse = fine.groupBy("_lang").agg(F.sum("_n").alias("_nl"))
+    fine = common.settle(df.groupBy("_lang", "_src").agg(F.count_if(~F.col("base_failed")).alias("_n")))
+    small = F.col("_n") < MIN_GROUP
+    coarse = common.settle(fine.groupBy("_lang").agg(F.sum("_n").alias("_nl"), F.bool_or(small).alias("_some")))
+    top = coarse.where(F.col("_some") & (F.col("_nl") < MIN_GROUP)).limit(1).count() > 0
     sizes = common.attach(fine, coarse, ["_lang"])
-    name = F.when(F.col("_n") >= MIN_GROUP, F.concat_ws("|", "_lang", "_src")).when(F.col("_nl") >= MIN_GROUP, F.col("_lang")).otherwise(F.lit("*"))
-    df = common.attach(df, common.settle(sizes.select("_lang", "_src", name.alias("_g"))), ["_lang", "_src"])
-    return df.withColumn("_g", F.coalesce("_g", F.lit("*"))).drop("_lang", "_src")
+    own = F.concat_ws("|", F.lit("2"), F.length("_lang"), "_lang", "_src")
+    of_lang = F.concat_ws("|", F.lit("1"), "_lang")
+    large = F.col("_nl") >= MIN_GROUP
+    levels = F.array(F.when(~small, own), F.when(F.col("_some") & large, of_lang), F.lit("0") if top else F.lit(None).cast("string"))
+    name = F.when(~small, own).when(large, of_lang).otherwise(F.lit("0"))
+    groups = sizes.select("_lang", "_src", name.alias("_g"), F.array_compact(levels).alias("_levels"))
+    return common.attach(df, common.settle(groups), ["_lang", "_src"]).drop("_lang", "_src")
 
 
 def _shape(moments: DataFrame) -> DataFrame:
@@ -136,7 +145,7 @@ def apply_rules(docs: DataFrame, lang: str = "lang", source: str = "source", car
     stats = stats.drop("text").withColumns({"base_failed": failed, **dict(zip(STATS, xs, strict=True))})
     rows = common.settle(stats)
     rows = _group(rows, "_lang_in", "_source_in")
-    shape = common.settle(estimate(rows.where("not base_failed").select("_g", *STATS)))
+    shape = common.settle(estimate(rows.where("not base_failed").select(F.explode("_levels").alias("_g"), *STATS)))
     out = common.attach(rows, shape, ["_g"]).withColumn("distance", _distance() / F.col("_f"))
     kept = ~F.col("base_failed") & F.coalesce(F.col("distance") <= CHI_CUT, F.lit(True))
     return out.select(*carry, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), "distance")

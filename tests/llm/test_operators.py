@@ -245,6 +245,15 @@ def test_outliers_leave_their_group(spark):
     assert all(k for i, k in got.items() if i < 1000) and not any(k for i, k in got.items() if i >= 1000)
 
 
+def test_rare_sources_are_measured_against_their_language(spark):
+    rng = random.Random(4)
+    text = lambda end="": " ".join("".join(rng.choice("abcdefgh") for _ in range(rng.randint(3, 8))) + end for _ in range(60))
+    rows = [(i, text(), "en", "s") for i in range(300)] + [(1000, text("###"), "en", "rare"), (1001, text(), "en", "rare too")]
+    rows += [(2000, text("###"), "xx", "s"), (2001, text(), "xx", "s"), (2002, "short", "yy", "s")]
+    got = {r.doc_id: r for r in rules.apply_rules(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).collect()}
+    assert len(got) == len(rows) and {i for i, r in got.items() if not r.kept} == {1000, 2000, 2002}
+
+
 # ---- 6 ------------------------------------------------------------------------------------------
 @pytest.mark.parametrize("seed", range(15))
 def test_schedule_is_fair_at_every_slot(seed):
