@@ -22,8 +22,9 @@ from ranklists.llm import common
 
 STATS = ["_x0", "_x1", "_x2", "_x3"]
 #: Least standard deviations of the transformed statistics: log mean word length, log symbol
-#: rate, log rate of repeated lines, log rate of capitals.
-FLOOR = [0.12, 0.4, 0.9, 0.45]
+#: rate, log rate of repeated lines, log rate of capitals. Each statistic alone can exceed the
+#: cut: rates reach log(101), which is 9 floors or more.
+FLOOR = [0.12, 0.4, 0.5, 0.45]
 MIN_GROUP = 200
 SHARE = 0.75
 STEPS = 2

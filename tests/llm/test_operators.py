@@ -254,6 +254,18 @@ def test_rare_sources_are_measured_against_their_language(spark):
     assert len(got) == len(rows) and {i for i, r in got.items() if not r.kept} == {1000, 2000, 2002}
 
 
+def test_repeated_short_lines_alone_are_an_outlier(spark):
+    """Nearly all lines repeat, in an order in which few five-word windows do."""
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(3, 8)))
+    rows = [(i, " ".join(word() for _ in range(60)), "en", "s") for i in range(300)]
+    short = [word() for _ in range(20)]
+    rows.append((1000, "\n".join(rng.choice(short) for _ in range(1500)), "en", "s"))
+    got = {r.doc_id: r for r in rules.apply_rules(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).collect()}
+    assert not got[1000].base_failed and got[1000].n_dup_lines == 1480
+    assert {i for i, r in got.items() if not r.kept} == {1000}
+
+
 # ---- 6 ------------------------------------------------------------------------------------------
 @pytest.mark.parametrize("seed", range(15))
 def test_schedule_is_fair_at_every_slot(seed):
