@@ -7,19 +7,19 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import Row
+from pyspark.sql.types import LongType, Row
 
 from ranklists.operators.seen import SeenTree
 from ranklists.operators.stepwise import Memory, probe, scan
 
 
-@F.pandas_udf("bigint")
+@F.pandas_udf(LongType())
 def summed(scores: pd.Series) -> pd.Series:
     """Arrow-batched scoring of score arrays."""
     return scores.map(lambda s: int(sum(s)))
 
 
-@F.pandas_udf("bigint")
+@F.pandas_udf(LongType())
 def prefix_end(pos: pd.Series) -> int:
     """Prefix end of a group's positions."""
     tree, end = SeenTree(), 0

@@ -1,6 +1,8 @@
 """Queries against their SQL twins on the smallest tables (a cross-section; the driver runs all)."""
 import glob
 import os
+import subprocess
+import sys
 
 import duckdb
 import pytest
@@ -40,3 +42,11 @@ def test_experiment_rows(spark):
     rows = experiments.run(spark, "E7", seeds=(1,), xs=(3,), n=2000).collect()
     cost = {(r.method, r.variant): r.exec_cost for r in rows}
     assert len(rows) == 5 and cost["prefix_scan", "local"] <= cost["ta", "always"]
+
+
+def test_queries_can_be_read_without_a_session():
+    """A fresh interpreter, as the drivers use: nothing at import may ask for a session."""
+    repo = os.path.dirname(os.path.abspath(entry.__file__))
+    code = "import __spark_entry__ as e; q = e.queries(); s = e.oracle_sql(); assert q and set(s) <= set(q); from pyspark import SparkContext; assert SparkContext._active_spark_context is None"
+    got = subprocess.run([sys.executable, "-c", code], cwd=repo, capture_output=True, text=True, timeout=120)
+    assert got.returncode == 0, got.stderr
