@@ -35,6 +35,7 @@ WINDOW = 40
 START = {"email": 0.9, "ip": 0.6, "card": 0.5, "phone": 0.5, "iban": 0.5, "ssn": 0.3}
 CONFIRMED = {"card": 0.4, "iban": 0.4}
 NEAR = 0.2
+SCORED = "array<struct<kind:string,m:string,s:int,e:int,score:double>>"
 #: Added spans need this score; base spans stay whatever their score.
 THRESHOLD = 0.5
 
@@ -84,17 +85,20 @@ TESTS = {
 }
 
 
-def _scored(kind: str) -> Callable[[Column], Column]:
-    """A span with its score: the kind's start, more if a checksum confirmed it, more again
-    where a context word stands in the window before it."""
+def _scored(kind: str) -> Column:
+    """The kind's spans with their scores: the kind's start, more if a checksum confirmed it,
+    more again where a context word stands in the window before it."""
     base = START[kind] + CONFIRMED.get(kind, 0.0)
+    own = F.col(f"_spans_{kind}")
 
-    def score(x: Column) -> Column:
-        s = F.greatest(x["s"] - WINDOW, F.lit(0))
-        near = F.lower(F.substring(F.col("_text"), s + 1, x["s"] - s)).rlike(CONTEXT[kind])
-        return F.struct(x["kind"].alias("kind"), x["m"].alias("m"), x["s"].alias("s"), x["e"].alias("e"), F.when(near, F.lit(min(1.0, base + NEAR))).otherwise(F.lit(base)).alias("score"))
+    def scored(parts: Column) -> Column:
+        def score(x: Column) -> Column:
+            near = F.lower(spans.cut(parts, F.greatest(x["s"] - WINDOW, F.lit(0)), x["s"])).rlike(CONTEXT[kind])
+            return F.struct(x["kind"].alias("kind"), x["m"].alias("m"), x["s"].alias("s"), x["e"].alias("e"), F.when(near, F.lit(min(1.0, base + NEAR))).otherwise(F.lit(base)).alias("score"))
 
-    return score
+        return F.transform(own, score)
+
+    return F.when(F.size(own) > 0, spans.let(spans.chunked(F.col("_text")), scored)).otherwise(F.array().cast(SCORED))
 
 
 def scan(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -102,7 +106,7 @@ def scan(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("doc_id",)
     array of spans with kind, matched text, start, end and score."""
     rows = df.select(*carry, F.coalesce(F.col(text), F.lit("")).alias("_text"))
     rows = spans.keep(spans.add_spans(rows, "_text", PATTERNS), TESTS)
-    rows = rows.withColumns({f"_spans_{k}": F.transform(F.col(f"_spans_{k}"), _scored(k)) for k in PATTERNS})
+    rows = rows.withColumns({f"_spans_{k}": _scored(k) for k in PATTERNS})
     return rows.withColumns({f"_spans_{k}": F.filter(F.col(f"_spans_{k}"), lambda x: x["score"] >= THRESHOLD) for k in ADDED})
 
 
