@@ -25,9 +25,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share: spark.checkpoint.dir as the session has
-    it. Only where none is set (tests on one machine) a temporary folder is made and set."""
+    it. Only where none is set and everything runs on one machine (local master, tests) a
+    temporary folder is made and set; a cluster without a shared folder is refused."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         folder = tempfile.mkdtemp(prefix="shared-")
         spark.sparkContext.setCheckpointDir(folder)
         folder = spark.sparkContext.getCheckpointDir()
@@ -52,7 +55,24 @@ def settle(df: DataFrame, batch: int | None = None) -> DataFrame:
         df.write.parquet(path)
     finally:
         spark.conf.set(name, before)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.settled = path
+    return out
+
+
+def discard(*frames: DataFrame) -> None:
+    """Deletes the folders of settled frames that nothing reads any more."""
+    for df in frames:
+        spark = df.sparkSession
+        path = spark._jvm.org.apache.hadoop.fs.Path(df.settled)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def carried(df: DataFrame, carry: tuple[str, ...], taken: tuple[str, ...]) -> tuple[DataFrame, dict[str, str]]:
+    """The frame with its carried columns under neutral names, and the names they get back in
+    a result that adds the columns ``taken``: a carried column of such a name ends in _in."""
+    back = {f"_carry{i}": c if c not in taken else f"{c}_in" for i, c in enumerate(carry)}
+    return df.withColumns({n: F.col(f"`{c}`") for n, c in zip(back, carry, strict=True)}), back
 
 
 def words(text: Column) -> Column:

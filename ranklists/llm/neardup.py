@@ -14,9 +14,15 @@ set sizes rule them out. No candidate link between components is left out.
 
 A pair with similarity 0.8 shares no band with chance (1 - 0.8^6)^48, below 5e-7.
 
+Nodes are classes, numbered when they are written; documents come back at the end: a
+component's name is the least doc_id in it.
+
 Defined results: null, empty and wordless texts have no shingles, link with nothing and stay;
-rows sharing a doc_id are one document; a null doc_id takes its class's component, and a
-text seen only under null ids has a null component; an empty table gives an empty result."""
+rows sharing a doc_id are one document: each row's text is compared on its own, and what any
+of them links to is in the document's component; a null doc_id takes its class's component,
+and a text seen only under null ids has a null component; very long texts are read whole, in
+batches of few rows; further columns are ignored, whatever their names; an empty table gives
+an empty result."""
 from __future__ import annotations
 
 from collections.abc import Iterator
@@ -31,7 +37,7 @@ from ranklists.llm import common
 
 BANDS, ROWS = 48, 6
 WORD_CACHE = 100_000
-BLOCK = 256
+BLOCK = 128
 #: Rows of an Arrow batch: whole texts and shingle sets are long.
 BATCH = 1000
 #: Similarity as a fraction, compared in whole numbers.
@@ -123,18 +129,24 @@ def sketches(df: DataFrame, doc_id: str, text: str, width: int) -> DataFrame:
     return df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("binary").alias("t")).mapInArrow(run, "doc_id long, n_shingles long, k1 long, k2 long, bands array<long>")
 
 
-def full_sets(df: DataFrame, doc_id: str, text: str, width: int) -> DataFrame:
-    """node (the doc_id) and its whole shingle set as sorted 64-bit hashes."""
+def full_sets(rows: DataFrame, width: int) -> DataFrame:
+    """node and its whole shingle set as sorted 64-bit hashes, from rows (node, k1, k2, text).
+    A document with several texts comes with each of its nodes; a text's key tells which is its own."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cut = Shingler(width)
         for batch in batches:
-            sets = [cut(raw.as_py()) for raw in batch.column(1)]
+            names, sets = [], []
+            for node, k1, k2, raw in zip(*(batch.column(c).to_pylist() for c in range(3)), batch.column(3), strict=True):
+                s = cut(raw.as_py())
+                both = xxhash.xxh3_128_intdigest(s.tobytes())
+                if (both >> 64, both & (2**64 - 1)) == (k1 % 2**64, k2 % 2**64):
+                    names.append(node), sets.append(s)
             ends = np.concatenate([[0], np.cumsum([len(s) for s in sets], dtype=np.int64)]).astype(np.int32)
             flat = np.concatenate(sets) if sets else np.empty(0, np.uint64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(_signed(flat)))], ["node", "items"])
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.ListArray.from_arrays(pa.array(ends), pa.array(_signed(flat)))], ["node", "items"])
 
-    return df.select(F.col(doc_id).cast("long").alias("node"), F.col(text).cast("binary").alias("t")).mapInArrow(run, "node long, items array<long>")
+    return rows.select("node", "k1", "k2", F.col("text").cast("binary").alias("t")).mapInArrow(run, "node long, items array<long>")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -146,9 +158,11 @@ def components(edges: DataFrame) -> DataFrame:
         near = both.join(labels.select(F.col("node").alias("b"), "label"), "b").groupBy(F.col("a").alias("node")).agg(F.min("label").alias("low"))
         moved = common.settle(labels.join(near, "node").select("node", F.col("label").alias("was"), F.least("label", "low").alias("at")))
         roots = moved.select(F.col("node").alias("root"), F.col("at").alias("jump"))
-        labels = common.settle(moved.join(roots, moved["at"] == roots["root"], "left").select("node", F.least("at", "jump").alias("label"), "was"))
+        last, labels = labels, common.settle(moved.join(roots, moved["at"] == roots["root"], "left").select("node", F.least("at", "jump").alias("label"), "was"))
+        common.discard(last, moved)
         if labels.where("label <> was").isEmpty():
-            return labels.select("node", "label")
+            common.discard(both)
+            return labels
 
 
 def _linked(common_n: Column, n_a: Column, n_b: Column) -> Column:
@@ -195,13 +209,14 @@ def _crossing(batch: list[tuple]) -> list[tuple[int, int]]:
 def _within(at: DataFrame, sets: DataFrame) -> DataFrame:
     """Links between different components among candidates with a common hub. A cluster's
     members outside the hub's component meet each other and those inside it, in blocks."""
-    nodes = common.settle(at.select("node", "origin", "label").distinct())
+    nodes = given = common.settle(at.select("node", "origin", "label").distinct())
     heads = nodes.where("node = origin").select("origin", F.col("label").alias("hub_label"))
     nodes = common.attach(nodes, heads, ["origin"])  # a hub's cluster may be large: never dealt by hub
     nodes = nodes.withColumn("main", F.col("label") == F.coalesce("hub_label", "origin")).drop("hub_label")
     sizes = nodes.groupBy("origin").agg(F.count_if("main").alias("m"), F.count_if(~F.col("main")).alias("r")).where("r > 0 and m + r > 1")
     blocks = sizes.select("origin", F.ceil(F.col("m") / BLOCK).cast("int").alias("bm"), F.ceil(F.col("r") / BLOCK).cast("int").alias("br"))
-    nodes = common.attach(nodes, common.settle(blocks), ["origin"]).where("br > 0")
+    blocks = common.settle(blocks)
+    nodes = common.attach(nodes, blocks, ["origin"]).where("br > 0")
     own = F.pmod(F.xxhash64("node"), F.when(F.col("main"), F.col("bm")).otherwise(F.col("br"))).cast("int")
     nodes = nodes.withColumn("own", own)
 
@@ -212,9 +227,14 @@ def _within(at: DataFrame, sets: DataFrame) -> DataFrame:
     mains = F.when(F.col("bm") > 0, F.sequence(F.lit(0), F.col("bm") - 1)).otherwise(F.array().cast("array<int>"))
     cells = F.when(F.col("main"), F.transform(rest, lambda j: cell(F.col("own"), j, "m"))).otherwise(
         F.concat(F.transform(mains, lambda i: cell(i, F.col("own"), "m")), F.transform(rest, lambda j: cell(F.least(j, F.col("own")), F.greatest(j, F.col("own")), "r"))))
-    spread = nodes.select("node", "origin", "label", "main", F.explode(cells).alias("cell"))
-    rows = spread.join(sets, "node").select(F.struct("origin", "cell").alias("task"), "node", "label", "main", "items")
-    rows = rows.repartition("task").sortWithinPartitions("task")
+    spread = nodes.select("node", "origin", "label", "main", "br", F.explode(cells).alias("cell"))
+    # A cluster's cells are numbered and dealt one after the other from a partition of its own on.
+    tasks = int(spread.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    i, j = F.col("cell.i").cast("long"), F.col("cell.j").cast("long")
+    place = F.when(F.col("cell.kind") == "r", F.expr("cell.j * (cell.j + 1L) div 2") + i).otherwise(F.expr("br * (br + 1L) div 2") + i * F.col("br") + j)
+    spread = spread.withColumn("at", F.pmod(F.xxhash64("origin") + place, F.lit(tasks)).cast("int"))
+    rows = spread.join(sets, "node").select(F.struct("origin", "cell").alias("task"), "node", "label", "main", "items", "at")
+    rows = rows.repartitionById(tasks, "at").drop("at").sortWithinPartitions("task")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def out(held: list) -> pa.RecordBatch:
@@ -233,33 +253,41 @@ def _within(at: DataFrame, sets: DataFrame) -> DataFrame:
         if held:
             yield out(held)
 
-    return common.settle(rows.mapInArrow(run, "a long, b long").distinct(), BATCH)
+    out = common.settle(rows.mapInArrow(run, "a long, b long").distinct(), BATCH)
+    common.discard(given, blocks)
+    return out
 
 
 def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int) -> tuple[DataFrame, DataFrame]:
-    """Classes (k1, k2, node, copies) and components (node, label) of linked classes."""
+    """Classes (k1, k2, node, doc_id: the least) and components (node, label) of linked classes."""
     sized = sketch.where("n_shingles > 0 and doc_id is not null")
     first = F.row_number().over(Window.partitionBy("k1", "k2").orderBy("doc_id"))
-    heads = common.settle(sized.withColumn("_r", first).where("_r = 1").select("k1", "k2", F.col("doc_id").alias("node"), "n_shingles", "bands"))
+    heads = sized.withColumn("_r", first).where("_r = 1").select("k1", "k2", "doc_id", "n_shingles", "bands")
+    heads = common.settle(heads.withColumn("node", F.monotonically_increasing_id()))
+    # Texts of one document belong together.
+    several = sized.groupBy("doc_id").agg(F.min(F.struct("k1", "k2")).alias("lo"), F.max(F.struct("k1", "k2")).alias("hi")).where("lo <> hi").select("doc_id", "lo")
+    several = common.settle(sized.select("doc_id", "k1", "k2").distinct().join(several, "doc_id").select("lo", F.struct("k1", "k2").alias("k")).where("lo <> k"))
+    name = heads.select(F.struct("k1", "k2").alias("k"), "node")
+    same = several.join(name.withColumnRenamed("node", "a").withColumnRenamed("k", "lo"), "lo").join(name.withColumnRenamed("node", "b"), "k").select("a", "b").distinct()
     flat = heads.select("node", F.col("n_shingles").alias("n"), F.explode("bands").alias("band"))
     crowded = common.settle(flat.groupBy("band").agg(F.count("*").alias("members"), F.min("node").alias("hub")).where("members > 1"))
     member = common.settle(flat.join(crowded, "band").select("band", "node", "n", "hub"))
     wanted = common.settle(member.select("node").distinct())
-    rows = docs.select(F.col(doc_id).alias("_id"), F.col(text).alias("_text"))
-    side = wanted.withColumnRenamed("node", "_n")
-    if wanted.limit(common.BROADCAST_ROWS + 1).count() <= common.BROADCAST_ROWS:
-        side = F.broadcast(side)
-    rows = rows.join(side, F.col("_id") == F.col("_n"), "left_semi")
-    sets = common.settle(full_sets(rows, "_id", "_text", width).dropDuplicates(["node"]), BATCH)
+    few = wanted.limit(common.BROADCAST_ROWS + 1).count() <= common.BROADCAST_ROWS
+    side = heads.select("node", "k1", "k2", F.col("doc_id").alias("_n")).join(F.broadcast(wanted) if few else wanted, "node", "left_semi")
+    rows = docs.select(F.col(doc_id).cast("long").alias("_id"), F.col(text).alias("text"))
+    rows = rows.join(F.broadcast(side) if few else side, F.col("_id") == F.col("_n"))
+    sets = common.settle(full_sets(rows, width).dropDuplicates(["node"]), BATCH)
 
     fits = (F.col("na_") * OF >= F.col("nb_") * NEEDED) & (F.col("nb_") * OF >= F.col("na_") * NEEDED)
     # Each class against the lowest hub of its bands: one comparison a class.
     star = member.groupBy("node").agg(F.min("hub").alias("a")).where("a <> node").select("a", F.col("node").alias("b"))
     star = _measured(star, sets)
-    edges = star.where(_linked(F.col("shared"), F.col("na"), F.col("nb"))).select("a", "b")
+    edges = star.where(_linked(F.col("shared"), F.col("na"), F.col("nb"))).select("a", "b").union(same)
     away = star.select(F.col("b").alias("node"), F.col("a").alias("origin"))
     away = common.settle(wanted.join(away, "node", "left").select("node", F.coalesce("origin", "node").alias("origin")))
     seen = star.select("a", "b")
+    spent = [star, away]
     for last in (False, True):
         label = components(edges) if not edges.isEmpty() else None
         at = member.join(away, "node")
@@ -268,29 +296,40 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
         mixed = at.groupBy("band").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("band", "lo")
         mixed = common.settle(mixed)
         at = common.settle(at.join(mixed, "band").select("band", "node", "n", "hub", "lo", "label", "origin"))
+        common.discard(mixed, *([label] if label is not None else []))
+        spent.append(at)
         if at.isEmpty():
             break
         if not last:  # one member of each component against its band's hub
             ask = at.groupBy("band", "hub", "label").agg(F.min("node").alias("b")).where("b <> hub").select(F.least("hub", "b").alias("a"), F.greatest("hub", "b").alias("b"))
         else:  # common hub: in blocks; different hubs: by band
-            edges = edges.union(_within(at, sets))
+            spent.append(_within(at, sets))
+            edges = edges.union(spent[-1])
             one = at.select("band", F.col("node").alias("a"), F.col("n").alias("na_"), F.col("label").alias("la"), F.col("origin").alias("oa"))
             two = at.select("band", F.col("node").alias("b"), F.col("n").alias("nb_"), F.col("label").alias("lb"), F.col("origin").alias("ob"))
             ask = one.join(two, "band").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & fits & (F.col("oa") != F.col("ob"))).select("a", "b")
-        ask = ask.distinct().join(seen, ["a", "b"], "left_anti")
-        got = _measured(common.settle(ask), sets)
+        ask = common.settle(ask.distinct().join(seen, ["a", "b"], "left_anti"))
+        got = _measured(ask, sets)
+        spent += [ask, got]
         seen = seen.union(got.select("a", "b"))
         edges = edges.union(got.where(_linked(F.col("shared"), F.col("na"), F.col("nb"))).select("a", "b"))
-    return heads.select("k1", "k2", "node"), components(edges)
+    done = components(edges)
+    common.discard(several, crowded, member, wanted, sets, *spent)
+    return heads, done
 
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = 5) -> DataFrame:
     """doc_id, n_shingles, component_id and kept for every row; ``width`` words a shingle."""
     sketch = common.settle(sketches(docs, doc_id, text, width), BATCH)
     heads, linked = links(docs, sketch, doc_id, text, width)
+    # A class alone in its component needs an entry only if it has copies: theirs is the least doc_id.
     copies = sketch.where("n_shingles > 0").groupBy("k1", "k2").agg(F.count("*").alias("copies"))
     found = heads.join(copies, ["k1", "k2"]).join(linked, "node", "left").where("copies > 1 or label is not null")
-    found = common.settle(found.select("k1", "k2", F.coalesce("label", "node").alias("component")))
+    classes = common.settle(found.select("k1", "k2", "doc_id", "label"))
+    least = common.settle(classes.where("label is not null").groupBy("label").agg(F.min("doc_id").alias("least")))
+    found = common.attach(classes, least, ["label"])
+    found = common.settle(found.select("k1", "k2", F.coalesce("least", "doc_id").alias("component")))
+    common.discard(heads, linked, classes, least)
     out = common.attach(sketch.drop("bands"), found, ["k1", "k2"])
     component = F.when(F.col("n_shingles") > 0, F.coalesce("component", "doc_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(False)).alias("kept"), "k1", "k2")

@@ -74,25 +74,25 @@ def test_quality_on_labelled_documents(spark, sf):
 
 # ---- 2 ------------------------------------------------------------------------------------------
 def brute_components(rows, width):
-    sets = defaultdict(set)
+    """doc_id -> (sizes of its texts' sets, least doc_id of its component)."""
+    sets = []
     for i, t in rows:
         w = (t or "").encode().lower().split()
         n = min(width, len(w))
-        sets[i] |= {tuple(w[k:k + n]) for k in range(len(w) - n + 1)} if w else set()
-    parent = {i: i for i in sets}
+        sets.append((i, {tuple(w[k:k + n]) for k in range(len(w) - n + 1)} if w else set()))
+    parent = {i: i for i, _ in sets}
 
     def root(x):
         while parent[x] != x:
             x = parent[x]
         return x
 
-    ids = sorted(sets)
-    for a in ids:
-        for b in ids:
-            if a < b and sets[a] and (n := len(sets[a] & sets[b])) and 100 * n >= 80 * (len(sets[a]) + len(sets[b]) - n):
-                x, y = root(a), root(b)
+    for a, (i, s) in enumerate(sets):
+        for j, z in sets[:a]:
+            if s and (n := len(s & z)) and 100 * n >= 80 * (len(s) + len(z) - n):
+                x, y = root(i), root(j)
                 parent[max(x, y)] = min(x, y)
-    return {i: (len(sets[i]), root(i)) for i in ids}
+    return {i: ({len(z) for j, z in sets if j == i}, root(i)) for i, _ in sets}
 
 
 @pytest.mark.parametrize("width", [2, 5])
@@ -102,12 +102,27 @@ def test_near_duplicates(docs, empty, width):
     assert len(got) == docs.count()
     for r in got:
         if r.doc_id is not None:
-            assert (r.n_shingles, r.component_id, r.kept) == (*want[r.doc_id], want[r.doc_id][1] == r.doc_id)
+            sizes, component = want[r.doc_id]
+            assert r.n_shingles in sizes and (r.component_id, r.kept) == (component, component == r.doc_id)
     lost = [r for r in got if r.doc_id is None]
     assert sorted(str(r.component_id) for r in lost) == ["0", "None"] and not any(r.kept for r in lost)
     assert neardup.near_duplicates(empty).count() == 0
 
 
+def test_texts_under_one_doc_id_belong_together(spark):
+    """One document with two texts, each with a near copy elsewhere, in every order of the rows."""
+    rng = random.Random(8)
+    a, b = ([f"{c}{i}" for i in range(60)] for c in "ab")
+    near = lambda w: " ".join([*w[:58], "new", "words"])
+    rows = [(5, " ".join(a)), (5, " ".join(b)), (7, near(a)), (9, near(b)), (3, "alone in the world"), (9, near(b)), (8, " ".join(b))]
+    want = {5: 5, 7: 5, 8: 5, 9: 5, 3: 3}
+    for _ in range(4):
+        rng.shuffle(rows)
+        got = neardup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), width=2).collect()
+        assert len(got) == len(rows) and {r.doc_id: r.component_id for r in got} == want
+        assert {r.doc_id for r in got if r.kept} == {3, 5}
+
+
 def test_near_duplicates_in_blocks(spark, monkeypatch):
     """A group of near copies at the edge of similarity, cut into many blocks."""
     monkeypatch.setattr(neardup, "BLOCK", 8)
