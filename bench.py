@@ -50,7 +50,14 @@ def main() -> None:
         measured(w, cat)
     for kind, alpha in (("uniform", None), ("correlated", 0.001), ("correlated", 0.01)):
         measured(kind if alpha is None else f"alpha{alpha}", experiments.database(spark, kind, experiments.N, experiments.M, 1, alpha))
-    print(json.dumps({"metric": "seconds of headline top-k queries (sum of medians)", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "facts": facts, "sf": SF}))
+    headline = round(sum(took.values()), 3)
+    # Further published points: more lists, more items, other distributions and correlations.
+    for name, kind, n, m, alpha in (("uniform_m18", "uniform", experiments.N, 18, None), ("uniform_n200000", "uniform", 2 * experiments.N, experiments.M, None), ("gaussian", "gaussian", experiments.N, experiments.M, None),
+                                    ("gaussian_m18", "gaussian", experiments.N, 18, None), ("alpha0.0001", "correlated", experiments.N, experiments.M, 0.0001), ("alpha0.1", "correlated", experiments.N, experiments.M, 0.1)):
+        cat = experiments.database(spark, kind, n, m, 1, alpha)
+        measured(name, cat)
+        cat.vectors.unpersist()
+    print(json.dumps({"metric": "seconds of headline top-k queries (sum of medians; W1, W2, uniform, alpha 0.001 and 0.01)", "value": headline, "unit": "sec", "queries": took, "facts": facts, "sf": SF}))
     spark.stop()
 
 

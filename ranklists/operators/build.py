@@ -14,10 +14,13 @@ WINDOW_ITEMS = 2_000_000
 
 
 def shared_folder(df: DataFrame) -> str:
-    """spark.checkpoint.dir of the session; a temporary folder only where none is set."""
+    """spark.checkpoint.dir of the session; a temporary folder only where none is set and all runs
+    on one machine (a cluster without a shared folder is refused)."""
     spark = df.sparkSession
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="ranklists-"))
         folder = spark.sparkContext.getCheckpointDir()
     return folder.rstrip("/")

@@ -13,14 +13,17 @@ SCHEMA = (
 
 def report_row(method: str, variant: str, n: int, m: int, q: TopKQuery, cost: CostModel, *, stop: int, a_s: int, a_r: int, a_d: int,
                seen: int, distinct: int, ends: list | None = None, threshold: float | None = None, kth: float | None = None, useless: int | None = None,
-               ends_moved: int = 0, ms: float | None = None, jobs: int | None = None, scanned: int | None = None, overshoot: int | None = None) -> tuple:
-    """distinct: positions read at least once. Payload: a score for each access; prefix-scan
-    adds a position to each, prefix-probe a score for each move of a prefix end."""
-    accesses = a_s + a_r + a_d
-    payload = {"prefix_scan": 2 * accesses, "prefix_probe": accesses + ends_moved}.get(method, accesses)
-    state = {"prefix_scan": m * seen, "prefix_probe": q.k + m}.get(method, seen if method in ("fa", "full_scan") else q.k)
+               ends_moved: int = 0, deployment: str = "owners", ms: float | None = None, jobs: int | None = None, scanned: int | None = None, overshoot: int | None = None) -> tuple:
+    """distinct: positions read at least once. With lists at owners each access is a request and
+    an answer; an answer carries a score, with prefix-scan also its position, and with
+    prefix-probe a score more whenever a prefix end moves. Where one node holds all lists
+    (deployment="local") nothing is sent, and what owners would keep is kept there."""
+    accesses, apart = a_s + a_r + a_d, deployment != "local"
+    messages = 2 * accesses if apart else 0
+    payload = {"prefix_scan": 2 * accesses, "prefix_probe": accesses + ends_moved}.get(method, accesses) if apart else 0
+    state = {"prefix_scan": m * seen, "prefix_probe": q.k + m + (0 if apart else m * seen)}.get(method, seen if method in ("fa", "full_scan") else q.k)
     return (method, variant, n, m, q.k, stop, ends, None if threshold is None else float(threshold), None if kth is None else float(kth), a_s, a_r, a_d, accesses,
-            cost.cost(n, a_s, a_r, a_d), seen, accesses - distinct, useless, 2 * accesses, payload, state, ms, jobs, scanned, overshoot)
+            cost.cost(n, a_s, a_r, a_d), seen, accesses - distinct, useless, messages, payload, state, ms, jobs, scanned, overshoot)
 
 
 def report_frame(spark: SparkSession, *rows: tuple) -> DataFrame:

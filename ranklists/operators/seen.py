@@ -7,7 +7,6 @@ from __future__ import annotations
 import math
 from bisect import bisect_right
 
-import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -28,28 +27,95 @@ class SeenSet:
 
 
 class SeenBits:
-    """A bit for each position and a pointer that only moves forward, over whole runs."""
+    """A mark for each position (a byte, so that runs are skipped at memory speed) and a pointer
+    that only moves forward, over whole runs."""
 
     def __init__(self, n: int) -> None:
-        self.bits, self.end = np.zeros(n + 2, bool), 0
+        self.bits, self.end = bytearray(n + 2), 0
 
     def add(self, pos: int) -> int:
-        self.bits[pos] = True
+        self.bits[pos] = 1
         if pos == self.end + 1:
-            step = 64
-            while True:
-                run = self.bits[self.end + 1:self.end + 1 + step]
-                gap = int(run.argmin()) if len(run) and not run.all() else len(run)
-                self.end += gap
-                if gap < step:
-                    break
-                step *= 2
+            self.end = self.bits.index(0, pos) - 1  # the last mark is never set
         return self.end
 
 
+class _Leaf:
+    __slots__ = ("keys", "next")
+
+    def __init__(self, keys: list[int], after: _Leaf | None = None) -> None:
+        self.keys, self.next = keys, after
+
+
+class _Inner:
+    __slots__ = ("keys", "kids")
+
+    def __init__(self, keys: list[int], kids: list) -> None:
+        self.keys, self.kids = keys, kids
+
+
 class SeenTree:
-    """Runs of seen positions in an ordered map (start and end of each); neighbours melt
-    together, so the first run's end is the answer."""
+    """A balanced tree of seen positions with all keys in linked leaves of at most ``order``, and
+    a pointer to the cell of the prefix end, which walks along the leaves. Position 0 stands
+    first, so the pointer is defined before position 1 is seen. Adding takes O(log u), the
+    pointer O(u) steps in all."""
+
+    def __init__(self, order: int = 64) -> None:
+        self.order = order
+        self.leaf, self.place = _Leaf([0]), 0  # the cell of the prefix end
+        self.root: _Leaf | _Inner = self.leaf
+        self.nodes, self.size = 1, 0
+
+    def add(self, pos: int) -> int:
+        path, node = [], self.root
+        while isinstance(node, _Inner):
+            slot = bisect_right(node.keys, pos)
+            path.append((node, slot))
+            node = node.kids[slot]
+        at = bisect_right(node.keys, pos)
+        if node.keys[at - 1] != pos:
+            node.keys.insert(at, pos)
+            self.size += 1
+            if node is self.leaf and at <= self.place:
+                self.place += 1
+            if len(node.keys) > self.order:
+                self._split(node, path)
+        return self._walk()
+
+    def _split(self, node: _Leaf | _Inner, path: list[tuple[_Inner, int]]) -> None:
+        half = len(node.keys) // 2
+        if isinstance(node, _Leaf):
+            right = _Leaf(node.keys[half:], node.next)
+            node.next, up = right, right.keys[0]
+            del node.keys[half:]
+            if node is self.leaf and self.place >= half:
+                self.leaf, self.place = right, self.place - half
+        else:
+            right, up = _Inner(node.keys[half + 1:], node.kids[half + 1:]), node.keys[half]
+            del node.keys[half:], node.kids[half + 1:]
+        self.nodes += 1
+        if not path:
+            self.root = _Inner([up], [node, right])
+            self.nodes += 1
+            return
+        parent, slot = path.pop()
+        parent.keys.insert(slot, up)
+        parent.kids.insert(slot + 1, right)
+        if len(parent.kids) > self.order:
+            self._split(parent, path)
+
+    def _walk(self) -> int:
+        while True:
+            leaf, place = (self.leaf, self.place + 1) if self.place + 1 < len(self.leaf.keys) else (self.leaf.next, 0)
+            now = self.leaf.keys[self.place]
+            if leaf is None or leaf.keys[place] != now + 1:
+                return now
+            self.leaf, self.place = leaf, place
+
+
+class SeenRuns:
+    """Runs of seen positions (start and end of each), in order; neighbours melt together, so the
+    first run's end is the answer. Small to store: the form an owner keeps in a stream's state."""
 
     def __init__(self) -> None:
         self.starts: list[int] = []

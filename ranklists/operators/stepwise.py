@@ -9,35 +9,43 @@ from heapq import heappush, heappushpop
 from ranklists.operators.seen import SeenBits
 
 
-class OutOfWindow(Exception):
-    """A position is asked for that has not been fetched."""
-
-
-@dataclass
 class Memory:
     """at[i][p]: item at position p of list i (from 0); vectors[item] = (scores, positions)."""
 
-    n: int
-    m: int
-    vectors: dict
-    at: list[dict] = field(default_factory=list)
+    def __init__(self, n: int, m: int, vectors: dict) -> None:
+        self.n, self.m, self.vectors = n, m, {}
+        self.at: list[dict] = [{} for _ in range(m)]
+        self.take(vectors)
 
-    def __post_init__(self) -> None:
-        if not self.at:
-            self.at = [{} for _ in range(self.m)]
-            for item, (_, positions) in self.vectors.items():
-                for i, p in enumerate(positions):
-                    self.at[i][p] = item
+    def take(self, vectors: dict) -> None:
+        self.vectors.update(vectors)
+        for item, (_, positions) in vectors.items():
+            for own, p in zip(self.at, positions, strict=True):
+                own[p] = item
 
     def item(self, i: int, p: int):  # noqa: ANN201
-        if (d := self.at[i].get(p)) is None:
-            raise OutOfWindow
-        return d
+        return self.at[i][p]
 
     def score(self, i: int, p: int) -> float:
         return self.vectors[self.at[i][p]][0][i]
 
 
+class Paged(Memory):
+    """A database of which only the items first met up to a growing position are at hand:
+    page(low, high) brings those first met in (low, high]."""
+
+    def __init__(self, n: int, m: int, page: Callable[[int, int], dict], first: int) -> None:
+        super().__init__(n, m, {})
+        self.page, self.reach, self.step = page, 0, first
+
+    def item(self, i: int, p: int):  # noqa: ANN201
+        while p > self.reach:
+            to = min(max(self.reach * 4, self.step), self.n)
+            self.take(self.page(self.reach, to))
+            self.reach = to
+        return self.at[i][p]
+
+
 @dataclass
 class Run:
     method: str
@@ -45,7 +53,7 @@ class Run:
     a_s: int = 0
     a_r: int = 0
     a_d: int = 0
-    seen: set = field(default_factory=set)
+    seen: dict = field(default_factory=dict)  # item -> round that met it
     touched: set = field(default_factory=set)
     reads: int = 0
     ends: list = field(default_factory=list)
@@ -53,12 +61,27 @@ class Run:
     moved: int = 0
     answer: list = field(default_factory=list)  # (overall, item), best first
     trace: list = field(default_factory=list)  # (round, ends, delta, lambda, answer, accesses)
+    after: list = field(default_factory=lambda: [0])  # accesses after each round
 
     def useless(self) -> int:
-        """Accesses after the first round whose answer is already the final one."""
-        final = [t[4] for t in self.trace]
-        done = next((t[5] for t, y in zip(self.trace, final, strict=True) if y == final[-1]), 0)
-        return self.trace[-1][5] - done if self.trace else 0
+        """Accesses after the first round whose answer is already the final one: the round that
+        met the last item of the answer."""
+        return self.after[-1] - self.after[max((self.seen[d] for _, d in self.answer), default=0)]
+
+
+class _Turned:
+    """An item of any type in reverse order."""
+
+    __slots__ = ("item",)
+
+    def __init__(self, item: object) -> None:
+        self.item = item
+
+    def __lt__(self, other: _Turned) -> bool:
+        return other.item < self.item
+
+    def __eq__(self, other: object) -> bool:
+        return self.item == other.item
 
 
 class _Best:
@@ -67,12 +90,12 @@ class _Best:
     def __init__(self, k: int) -> None:
         self.k, self.heap = k, []
 
-    def add(self, overall: float, item: int) -> None:
-        entry = (overall, -item if isinstance(item, int) else item)
+    def add(self, overall: float, item: object) -> None:
+        entry = (overall, -item if isinstance(item, int) else _Turned(item))
         (heappush if len(self.heap) < self.k else heappushpop)(self.heap, entry)
 
     def listed(self) -> list:
-        return [(o, -i) for o, i in sorted(self.heap, reverse=True)]
+        return [(o, -i if isinstance(i, int) else i.item) for o, i in sorted(self.heap, reverse=True)]
 
     def passes(self, threshold: float, ties: str) -> bool:
         if len(self.heap) < self.k:
@@ -85,10 +108,10 @@ def _note(run: Run, best: _Best, delta: float | None, lam: float | None) -> None
 
 
 def _look(run: Run, db: Memory, best: _Best, f: Callable, item: int) -> None:
-    scores, positions = db.vectors[item]
-    run.touched.update(enumerate(positions))
     if item not in run.seen:
-        run.seen.add(item)
+        scores, positions = db.vectors[item]
+        run.touched.update(enumerate(positions))
+        run.seen[item] = run.rounds
         best.add(f(scores), item)
 
 
@@ -106,7 +129,7 @@ def scan(db: Memory, k: int, f: Callable, method: str = "ta", ties: str = "any")
             if method == "fa":
                 met[item] = met.get(item, 0) + 1
                 run.touched.add((i, r))
-                run.seen.add(item)
+                run.seen.setdefault(item, r)
                 continue
             run.a_r += db.m - 1
             _look(run, db, best, f, item)
@@ -123,6 +146,7 @@ def scan(db: Memory, k: int, f: Callable, method: str = "ta", ties: str = "any")
                     break
             continue
         _note(run, best, delta, lam)
+        run.after.append(run.a_s + run.a_r)
         if best.passes(run.threshold, ties):
             break
     if method == "fa":
@@ -130,6 +154,7 @@ def scan(db: Memory, k: int, f: Callable, method: str = "ta", ties: str = "any")
             best.add(f(db.vectors[d][0]), d)
             run.touched.update(enumerate(db.vectors[d][1]))
         run.a_r = db.m * len(run.seen) - run.a_s
+        run.after = [run.a_s + run.a_r] * (run.rounds + 1)  # the answer comes with the last lookup
         _note(run, best, run.threshold, None)
     run.answer = best.listed()
     return run
@@ -156,10 +181,8 @@ def probe(db: Memory, k: int, f: Callable, ties: str = "any", rounds: str = "tur
                 end = managers[j].add(q)
                 run.moved += end != run.ends[j]
                 run.ends[j] = end
-        try:
-            run.threshold = f([db.score(i, run.ends[i]) for i in range(db.m)])
-        except KeyError as e:
-            raise OutOfWindow from e
+        run.threshold = f([db.score(i, run.ends[i]) for i in range(db.m)])
+        run.after.append(run.a_d + run.a_r)
         if trace:
             _note(run, best, None, run.threshold)
         if best.passes(run.threshold, ties):

@@ -1,15 +1,15 @@
 """All queries of the engine with their SQL twins, by name."""
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
 from ranklists.functions.scoring import Score
-from ranklists.model import CostModel, TopKQuery, TopKResult
+from ranklists.model import CostModel, ListCatalog, TopKQuery, TopKResult
 from ranklists.operators import audit, methods
-from ranklists.plans import experiments, relops, workloads
+from ranklists.plans import chooser, experiments, relops, workloads
 from ranklists.plans.workloads import WORKLOADS, Workload, catalog, lists_sql, w1q
 
 K = 20
@@ -56,10 +56,19 @@ for _w in ("w1", "w2", "w3", "w4", "w4d", "w5", "w6", "w10"):
         if _m in ("full_scan_lists", "ta_memo", "prefix_scan_frozen") and _w != "w1":
             continue
         _add(f"{_m}_{_w}", _answer(_m, WORKLOADS[_w]), answer_sql(WORKLOADS[_w]))
-for _w in ("w3b", "w6n", "w7", "w9"):
-    for _m in ("full_scan", "ta", "prefix_scan"):
+for _w in ("w3b", "w6n", "w6r", "w6s", "w7", "w9"):
+    for _m in ("full_scan", "ta", "prefix_scan", "prefix_probe_turns"):
         _add(f"{_m}_{_w}", _answer(_m, WORKLOADS[_w], 5 if _w == "w6n" else K), answer_sql(WORKLOADS[_w], 5 if _w == "w6n" else K))
 
+
+def _found(method: str, name: str) -> Query:
+    return lambda spark, d: METHODS[method](catalog(spark, d, name), TopKQuery(K, ties="strict")).answer
+
+
+for _w, (_, _sql) in workloads.FOUND.items():  # lists that the data name: words of a passage, hosts
+    for _m in ("full_scan", "ta", "prefix_scan", "prefix_probe_turns"):
+        _add(f"{_m}_{_w}", _found(_m, _w), f"SELECT CAST(row_number() OVER (ORDER BY overall DESC, item) AS INTEGER) AS rank, item, overall FROM ({_sql}) x ORDER BY overall DESC, item LIMIT {K}")
+
 # ---- scoring functions ---------------------------------------------------------------------------
 _W2 = [f"s{i}" for i in range(1, 9)]
 _WEIGHTS = [4, 3, 2, 1, 1, 2, 3, 4]
@@ -71,6 +80,14 @@ for _name, _score, _f in (
     _add(f"score_{_name}_w2", _answer("prefix_scan", WORKLOADS["w2"], K, _score), answer_sql(WORKLOADS["w2"], K, _f if _name != "weighted" else f"CAST({_f} AS BIGINT)"))
 
 
+_WEIGHTED5 = "CAST(" + " + ".join(f"{a} * s{i + 1}" for i, a in enumerate(workloads.WEIGHTS)) + " AS BIGINT)"
+for _m in ("full_scan", "ta", "prefix_scan", "prefix_probe_turns"):
+    _add(f"{_m}_w5_weighted", _answer(_m, WORKLOADS["w5"], K, Score.weighted(workloads.WEIGHTS)), answer_sql(WORKLOADS["w5"], K, _WEIGHTED5))
+_TWICE_BEST = Score.custom(lambda c: F.aggregate(c, F.lit(0).cast("bigint"), lambda acc, x: acc + x) + F.array_max(c), lambda s: sum(s) + max(s))
+for _m in ("full_scan", "prefix_scan", "prefix_probe_turns"):
+    _add(f"score_custom_{_m}_w2", _answer(_m, WORKLOADS["w2"], K, _TWICE_BEST), answer_sql(WORKLOADS["w2"], K, f"{_sum(8)} + greatest({', '.join(_W2)})"))
+
+
 def _monotone(spark: SparkSession, d: str) -> DataFrame:
     rows = [(s.name, s.violations(spark, 4)) for s in (Score.sum(), Score.min(), Score.max(), Score.avg(), Score.weighted([1, 0, 2, 3]), Score.product())]
     return spark.createDataFrame(rows, "name string, violations bigint")
@@ -158,16 +175,135 @@ for _w in ("w1", "w2", "w4", "w5"):
             _add(f"{_m}_audit_{_w}", _audit(_m, _w), counters_sql(WORKLOADS[_w], K, _m))
 
 
+# ---- prefix-probe in SQL -----------------------------------------------------------------------------
+def probe_cte(w: Workload, k: int, rounds: str, width: int = 1, growth: int = 1) -> str:
+    """CTEs v (item, overall) and st: for each step the items seen so far, with the direct
+    accesses until then. A step is a round, or with "turns" the turn of one list."""
+    turns, m = rounds == "turns", w.m
+    step = "(SELECT max(step) FROM st)"
+    turn, ripe = (f"AND l.list_id = {step} % {m} + 1", f"{step} % {m} = {m - 1}") if turns else ("", "true")
+    return (
+        f"WITH RECURSIVE {lists_sql(w).replace('lists AS (', 'lists AS MATERIALIZED (')}, v AS MATERIALIZED (SELECT item, CAST(sum(score) AS BIGINT) AS overall FROM lists GROUP BY item), "
+        "st AS (SELECT 0 AS step, CAST(NULL AS BIGINT) AS item, CAST(0 AS BIGINT) AS a_d, false AS done UNION ALL ("
+        "WITH unseen AS MATERIALIZED (SELECT l.list_id, l.pos, l.item FROM lists l WHERE NOT EXISTS (SELECT 1 FROM st WHERE st.item = l.item)), "
+        f"picked AS MATERIALIZED (SELECT list_id, item FROM unseen l WHERE true {turn} QUALIFY row_number() OVER (PARTITION BY list_id ORDER BY pos) <= {width} * CAST(pow({growth}, {step}) AS BIGINT)), "
+        "now AS MATERIALIZED (SELECT item FROM st UNION SELECT item FROM picked), "
+        "low AS (SELECT list_id, min(pos) - 1 AS prefix_end FROM unseen WHERE item NOT IN (SELECT item FROM picked) GROUP BY list_id), "
+        "lam AS (SELECT CAST(sum(l.score) AS BIGINT) AS thr FROM lists l LEFT JOIN low e ON l.list_id = e.list_id WHERE l.pos = coalesce(e.prefix_end, (SELECT max(pos) FROM lists))), "
+        f"ok AS (SELECT {ripe} AND ((SELECT count(*) FROM v JOIN now USING (item) WHERE overall >= (SELECT thr FROM lam)) >= {k} OR NOT EXISTS (SELECT 1 FROM low)) AS done) "
+        f"SELECT {step} + 1, item, (SELECT max(a_d) FROM st) + (SELECT count(*) FROM picked), (SELECT done FROM ok) FROM now WHERE NOT (SELECT bool_or(done) FROM st)))")
+
+
+def probe_sql(w: Workload, k: int, rounds: str, width: int = 1, growth: int = 1) -> str:
+    """stop_row, a_d, a_r, items_seen, repeats and useless of a run."""
+    per = w.m if rounds == "turns" else 1
+    return (
+        f"{probe_cte(w, k, rounds, width, growth)}, met AS (SELECT item, min(step) AS step FROM st WHERE item IS NOT NULL GROUP BY item), "
+        f"best AS (SELECT step FROM met JOIN v USING (item) ORDER BY overall DESC, item LIMIT {k}), final AS (SELECT ceil(max(step) / {per}) * {per} AS step FROM best), "
+        "f AS (SELECT max(step) AS steps, max(a_d) AS a_d, (SELECT count(*) FROM met) AS seen, (SELECT max(a_d) FROM st WHERE st.step = (SELECT step FROM final)) AS before FROM st) "
+        f"SELECT CAST(steps // {per} AS BIGINT) AS stop_row, a_d, CAST({w.m - 1} * a_d AS BIGINT) AS a_r, CAST(seen AS BIGINT) AS items_seen, CAST({w.m} * (a_d - seen) AS BIGINT) AS repeats, CAST({w.m} * (a_d - before) AS BIGINT) AS useless FROM f")
+
+
+def useless_sql(w: Workload, k: int, method: str) -> str:
+    """Accesses of a scan after the row that met the last item of its answer."""
+    stop = stop_sql(w, k, "lam" if method == "prefix_scan" else "delta")
+    each = {"ta_memo": f"{w.m} * (stop_row - done) + {w.m - 1} * (SELECT count(*) FROM vectors WHERE first > done AND first <= stop_row)"}.get(method, f"{w.m * w.m} * (stop_row - done)")
+    return (f"{closed_sql(w)}, st AS ({stop}), b AS (SELECT first FROM vectors, st WHERE first <= stop_row ORDER BY overall DESC, item LIMIT {k}), x AS (SELECT stop_row, (SELECT max(first) FROM b) AS done FROM st) "
+            f"SELECT '{method}' AS method, CAST({each} AS BIGINT) AS useless FROM x")
+
+
+def facts_sql(w: Workload, k: int, method: str) -> str:
+    """method, stop_row, a_s, a_r, a_d, items_seen, repeats of any method."""
+    cols = "CAST(stop_row AS BIGINT) AS stop_row, CAST(a_s AS BIGINT) AS a_s, CAST(a_r AS BIGINT) AS a_r, CAST(a_d AS BIGINT) AS a_d, CAST(items_seen AS BIGINT) AS items_seen, CAST(repeats AS BIGINT) AS repeats"
+    if method == "full_scan":
+        inner = f"SELECT count(*) AS stop_row, {w.m} * count(*) AS a_s, 0 AS a_r, 0 AS a_d, count(*) AS items_seen, 0 AS repeats FROM ({w.sql})"
+    elif method.startswith("prefix_probe"):
+        rounds = method.rsplit("_", 1)[1]
+        inner = f"SELECT *, 0 AS a_s FROM ({probe_sql(w, k, rounds, *((256, 2) if rounds == 'bulk' else (1, 1)))})"
+    else:
+        inner = f"SELECT *, 0 AS a_d FROM ({counters_sql(w, k, method)})"
+    return f"SELECT '{method}' AS method, {cols} FROM ({inner})"
+
+
+#: Measures of a run beside its counters: execution cost with three bases of the logarithm.
+BASES = (("cost_2", 2.0, "log2"), ("cost_e", 2.718281828459045, "ln"), ("cost_10", 10.0, "log10"))
+
+
+def _facts(spark: SparkSession, cat: ListCatalog, k: int, names: Iterable[str], **more: object) -> list[tuple]:
+    """A row a method: x, method, counters, accesses, rounded costs, and gains over TA (of
+    execution cost with base 2, and of accesses) in hundredths of a per cent."""
+    reports = {n: METHODS[n](cat, TopKQuery(k)).report.first() for n in names}
+
+    def cost(r: Row, base: float) -> float:
+        return CostModel(base=base).cost(cat.n, r.a_s, r.a_r, r.a_d)
+
+    ta = reports["ta"]
+    return [(*more.values(), n, r.stop_row, r.a_s, r.a_r, r.a_d, r.items_seen, r.repeats, r.accesses, *[round(cost(r, b)) for _, b, _ in BASES],
+             round(1e4 * cost(ta, 2.0) / cost(r, 2.0)), round(1e4 * ta.accesses / r.accesses)) for n, r in reports.items()]
+
+
+_FACTS = "method string, stop_row bigint, a_s bigint, a_r bigint, a_d bigint, items_seen bigint, repeats bigint, accesses bigint, " + ", ".join(f"{c} bigint" for c, _, _ in BASES) + ", cost_gain bigint, access_gain bigint"
+
+
+def _facts_sql(w: Workload, k: int, names: Iterable[str], x: int | None = None) -> str:
+    costs = {c: f"(a_s + (a_r + a_d) * {log}(CAST(n AS DOUBLE)))" for c, _, log in BASES}
+    own = ", ".join(f"CAST(round({e}) AS BIGINT) AS {c}" for c, e in costs.items())
+    lead = "" if x is None else f"{x} AS x, "
+    rows = _union([facts_sql(w, k, n) for n in names])
+    return (f"WITH r AS MATERIALIZED ({rows}), z AS (SELECT *, a_s + a_r + a_d AS accesses, (SELECT count(*) FROM ({w.sql})) AS n FROM r), t AS (SELECT {costs['cost_2']} AS tc, accesses AS ta FROM z WHERE method = 'ta') "
+            f"SELECT {lead}method, stop_row, a_s, a_r, a_d, items_seen, repeats, CAST(accesses AS BIGINT) AS accesses, {own}, CAST(round(1e4 * tc / {costs['cost_2']}) AS BIGINT) AS cost_gain, CAST(round(1e4 * ta / accesses) AS BIGINT) AS access_gain FROM z, t")
+
+
+_ALL = tuple(m for m in METHODS if m not in ("full_scan_lists", "prefix_scan_frozen"))
+for _w in ("w1", "w2"):
+    _add(f"measures_{_w}", lambda spark, d, w=_w: spark.createDataFrame(_facts(spark, catalog(spark, d, w), K, _ALL), _FACTS), _facts_sql(WORKLOADS[_w], K, _ALL))
+
+
+def _useless(w: str, names: Iterable[str]) -> Query:
+    return lambda spark, d: spark.createDataFrame([(n, METHODS[n](catalog(spark, d, w), TopKQuery(K)).report.first().useless) for n in names], "method string, useless bigint")
+
+
+def _loads(spark: SparkSession, d: str) -> DataFrame:
+    """Messages, payload and state at the originator, with lists at owners and on one node."""
+    cat, q = catalog(spark, d, "w2"), TopKQuery(K)
+    rows = [("ta", methods.threshold_scan(cat, q).report.first())]
+    rows += [(f"prefix_scan {at}", methods.prefix_scan(cat, q, deployment=at).report.first()) for at in ("owners", "local")]
+    rows += [(f"prefix_probe {at}", methods.prefix_probe(cat, q, rounds="snapshot", deployment=at).report.first()) for at in ("owners", "local")]
+    return spark.createDataFrame([(n, r.messages, r.payload if not n.startswith("prefix_probe o") else None, r.originator_state) for n, r in rows], "method string, messages bigint, payload bigint, originator_state bigint")
+
+
+def _loads_sql(w: Workload, k: int) -> str:
+    m = w.m
+    scans = {x: f"({facts_sql(w, k, x)})" for x in ("ta", "prefix_scan", "prefix_probe_snapshot")}
+    parts = [("ta", "ta", "2 * acc", "acc", f"{k}"), ("prefix_scan", "prefix_scan owners", "2 * acc", "2 * acc", f"{m} * items_seen"), ("prefix_scan", "prefix_scan local", "0", "0", f"{m} * items_seen"),
+             ("prefix_probe_snapshot", "prefix_probe owners", "2 * acc", "NULL", f"{k + m}"), ("prefix_probe_snapshot", "prefix_probe local", "0", "0", f"{k + m} + {m} * items_seen")]
+    return _union([f"SELECT '{n}' AS method, CAST({a} AS BIGINT) AS messages, CAST({b} AS BIGINT) AS payload, CAST({c} AS BIGINT) AS originator_state FROM (SELECT *, a_s + a_r + a_d AS acc FROM {scans[x]})" for x, n, a, b, c in parts])
+
+
+_add("loads_w2", _loads, _loads_sql(WORKLOADS["w2"], K))
+for _w in ("w1", "w2"):
+    _add(f"useless_{_w}", _useless(_w, ("ta", "ta_memo", "prefix_scan")), _union([useless_sql(WORKLOADS[_w], K, n) for n in ("ta", "ta_memo", "prefix_scan")]))
+    for _m in ("prefix_probe_turns", "prefix_probe_snapshot", "prefix_probe_bulk"):
+        _r = _m.rsplit("_", 1)[1]
+        _add(f"probe_report_{_r}_{_w}", lambda spark, d, m=_m, w=_w: METHODS[m](catalog(spark, d, w), TopKQuery(K)).report.select("stop_row", "a_d", "a_r", "items_seen", "repeats", "useless"),
+             probe_sql(WORKLOADS[_w], K, _r, *((256, 2) if _r == "bulk" else (1, 1))))
+
+
 def _dominance(spark: SparkSession, d: str) -> DataFrame:
-    cat, q = catalog(spark, d, "w1"), TopKQuery(K)
-    acc = {m: METHODS[m](cat, q).report.first() for m in ("fa", "ta", "prefix_scan", "prefix_probe_turns", "prefix_probe_snapshot")}
-    ok = [("prefix_scan stops by ta", acc["prefix_scan"].stop_row <= acc["ta"].stop_row), ("ta stops by fa", acc["ta"].stop_row <= acc["fa"].stop_row),
-          ("turns reads at most prefix_scan", acc["prefix_probe_turns"].accesses <= acc["prefix_scan"].accesses), ("snapshot reads at most prefix_scan", acc["prefix_probe_snapshot"].accesses <= acc["prefix_scan"].accesses),
-          ("turns never repeats", acc["prefix_probe_turns"].repeats == 0)]
-    return spark.createDataFrame(ok, "claim string, holds boolean")
+    """Accesses saved from each method to the next better one: never less than 0."""
+    at = {r[0]: r for r in _facts(spark, catalog(spark, d, "w1"), K, ("ta", "prefix_scan", "prefix_probe_snapshot", "prefix_probe_turns"))}
+    acc = {n: r[7] for n, r in at.items()}
+    rows = [("prefix_scan over ta", acc["ta"] - acc["prefix_scan"]), ("snapshot over prefix_scan", acc["prefix_scan"] - acc["prefix_probe_snapshot"]), ("turns over prefix_scan", acc["prefix_scan"] - acc["prefix_probe_turns"]), ("repeats of turns", at["prefix_probe_turns"][6])]
+    return spark.createDataFrame(rows, "claim string, saved bigint")
+
 
+def _dominance_sql(w: Workload) -> str:
+    acc = {n: f"(SELECT a_s + a_r + a_d FROM ({facts_sql(w, K, n)}))" for n in ("ta", "prefix_scan", "prefix_probe_snapshot", "prefix_probe_turns")}
+    rows = [("prefix_scan over ta", "ta", "prefix_scan"), ("snapshot over prefix_scan", "prefix_scan", "prefix_probe_snapshot"), ("turns over prefix_scan", "prefix_scan", "prefix_probe_turns")]
+    return _union([f"SELECT '{c}' AS claim, CAST({acc[a]} - {acc[b]} AS BIGINT) AS saved" for c, a, b in rows] + [f"SELECT 'repeats of turns' AS claim, repeats AS saved FROM ({facts_sql(w, K, 'prefix_probe_turns')})"])
 
-_add("dominance_w1", _dominance, "SELECT claim, true AS holds FROM (VALUES ('prefix_scan stops by ta'), ('ta stops by fa'), ('turns reads at most prefix_scan'), ('snapshot reads at most prefix_scan'), ('turns never repeats')) t(claim)")
+
+_add("dominance_w1", _dominance, _dominance_sql(WORKLOADS["w1"]))
 
 
 def _curve(fn: Callable, w: str) -> Query:
@@ -187,61 +323,47 @@ def _ends(spark: SparkSession, d: str) -> DataFrame:
 _add("prefix_ends_w1", _ends, f"{closed_sql(WORKLOADS['w1'])} SELECT CAST(row AS BIGINT) AS row, CAST(list_id AS INTEGER) AS list_id, CAST(prefix_end AS BIGINT) AS prefix_end FROM ends")
 
 
-def _probe_report(rounds: str, w: str) -> Query:
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        return methods.prefix_probe(catalog(spark, d, w), TopKQuery(K), CostModel(), rounds=rounds, width=256).report.drop("response_ms")
-
-    return run
-
-
-for _r in ("turns", "snapshot", "bulk"):
-    for _w in ("w1", "w2"):
-        _add(f"probe_report_{_r}_{_w}", _probe_report(_r, _w))
-
-# ---- experiments on the given tables: stops and accesses of each point of a sweep -----------------
+# ---- experiments on the given tables: all measures at each point of a sweep ------------------------
+_SWEPT = ("fa", "ta", "prefix_scan", "prefix_probe_snapshot")
 _SWEEPS = {
-    "e1_e2_e3": [(m, w1q(m), K) for m in (2, 4, 8, 18)], "e4_e5_e6": [(m, workloads.first_lists(WORKLOADS["w5"], m), K) for m in (2, 4, 8)],
-    "e7_e8_e9": [(m, workloads.first_lists(WORKLOADS["w2"], m), K) for m in (2, 4, 8)],
-    "e10": [(k, WORKLOADS["w1"], k) for k in (1, 20, 100)], "e11_e12": [(k, WORKLOADS["w2"], k) for k in (1, 20, 100)],
-    "e13": [(n, workloads.first_items(WORKLOADS["w1"], n), K) for n in (500, 1000, 2000)], "e14_e15": [(n, workloads.first_items(WORKLOADS["w2"], n), K) for n in (500, 1000, 2000)],
+    "e1_e2_e3": [(m, w1q(m), K) for m in (2, 4, 8, 12, 18)], "e4_e5_e6": [(m, workloads.first_lists(WORKLOADS["w5"], m), K) for m in (2, 4, 8, 12, 18)],
+    "e7_e8_e9": [(m, workloads.first_lists(WORKLOADS["w2"], m), K) for m in (2, 4, 6, 8)],
+    "e10": [(k, WORKLOADS["w1"], k) for k in (1, 10, 20, 50, 100)], "e11_e12": [(k, WORKLOADS["w2"], k) for k in (1, 10, 20, 50, 100)],
+    "e13": [(x, workloads.first_quarters(WORKLOADS["w1"], x), K) for x in (1, 2, 4)], "e14_e15": [(x, workloads.first_quarters(WORKLOADS["w2"], x), K) for x in (1, 2, 4)],
 }
 
 
 def _sweep(points: list[tuple[int, Workload, int]]) -> Query:
     def run(spark: SparkSession, d: str) -> DataFrame:
-        out = None
-        for x, w, k in points:
-            cat = catalog(spark, d, w)
-            for method in ("fa", "ta", "prefix_scan"):
-                one = METHODS[method](cat, TopKQuery(k)).report.select(F.lit(x).alias("x"), "method", "stop_row", "accesses", "items_seen")
-                out = one if out is None else out.unionByName(one)
-        return out
+        rows = [r for x, w, k in points for r in _facts(spark, catalog(spark, d, w), k, _SWEPT, x=x)]
+        return spark.createDataFrame(rows, f"x int, {_FACTS}")
 
     return run
 
 
 for _name, _points in _SWEEPS.items():
-    _add(f"experiment_{_name}_twin", _sweep(_points), _union([
-        f"SELECT {x} AS x, method, stop_row, a_s + a_r AS accesses, items_seen FROM ({counters_sql(w, k, m)})" for x, w, k in _points for m in ("fa", "ta", "prefix_scan")]))
-
-_add("experiment_claims", lambda spark, d: experiments.claims(spark), "SELECT claim, true AS holds FROM (VALUES " + ", ".join(f"('{c}')" for c in experiments.CLAIMS) + ") t(claim)")
-_add("experiment_e1_generated", lambda spark, d: experiments.run(spark, "E1", seeds=(1,), xs=(3, 8), n=3000).drop("response_ms"))
-_add("experiment_e7_generated", lambda spark, d: experiments.run(spark, "E7", seeds=(1,), xs=(3, 8), n=3000).drop("response_ms"))
-_add("experiment_e16", lambda spark, d: spark.createDataFrame(experiments.manager_overhead(20_000, 2_000), "manager string, n int, accesses int, microseconds double, bytes bigint"))
-_add("optimality_ratio", lambda spark, d: experiments.optimality_ratios(spark))
+    _add(f"experiment_{_name}_twin", _sweep(_points), _union([_facts_sql(w, k, _SWEPT, x) for x, w, k in _points]))
 
 
-def _measures(spark: SparkSession, d: str) -> DataFrame:
-    """All logical measures of all methods on one workload."""
-    cat, q = catalog(spark, d, "w2"), TopKQuery(K)
-    rows = [run(cat, q).report for run in METHODS.values()]
-    out = rows[0]
-    for r in rows[1:]:
-        out = out.unionByName(r)
-    return out.drop("response_ms")
+def _managers(spark: SparkSession, d: str) -> DataFrame:
+    """The prefix end that each manager keeps after the same positions: those of the first list
+    that prefix-scan sees down to its stop."""
+    cat = catalog(spark, d, "w2")
+    stop = methods.prefix_scan(cat, TopKQuery(K)).report.first().stop_row
+    seen = [r.p for r in methods.upto(cat, stop).select("item", F.get("positions", F.lit(0)).alias("p"), "first").orderBy("first", "item").collect()]  # the items of a stop
+    return spark.createDataFrame([(name, len(seen), end) for name, end in experiments.manager_ends(cat.n, seen)], "manager string, seen bigint, prefix_end bigint")
 
 
-_add("measures_w2", _measures)
+_add("experiment_e16", _managers, f"{closed_sql(WORKLOADS['w2'])}, st AS ({stop_sql(WORKLOADS['w2'], K, 'lam')}), e AS (SELECT prefix_end FROM ends, st WHERE list_id = 1 AND row = stop_row), "
+     "u AS (SELECT count(*) AS seen FROM vectors, st WHERE first <= stop_row) SELECT manager, CAST(seen AS BIGINT) AS seen, CAST(prefix_end AS BIGINT) AS prefix_end FROM (VALUES ('set'), ('bits'), ('tree')) t(manager), e, u")
+_add("experiment_e16_times", lambda spark, d: spark.createDataFrame(experiments.manager_overhead(), "manager string, n int, accesses int, microseconds double, bytes bigint"))
+_add("experiment_claims", lambda spark, d: experiments.claims(spark), "SELECT claim, true AS holds FROM (VALUES " + ", ".join(f"('{c}')" for c in experiments.CLAIMS) + ") t(claim)")
+# One published point of each kind of generated database and axis (all points: experiments.run, bench.py).
+for _name, _x in (("E1", 18), ("E4", 8), ("E7", 18), ("E8", 8), ("E9", 8), ("E10", 100), ("E13", 200_000), ("E15", 200_000)):
+    _add(f"experiment_{_name.lower()}_generated", lambda spark, d, name=_name, x=_x: experiments.run(spark, name, seeds=(1,), xs=(x,)).drop("response_ms"))
+_add("optimality_ratio", lambda spark, d: experiments.optimality_ratios(spark))
+_add("auto_w1", lambda spark, d: chooser.topk(catalog(spark, d, "w1"), TopKQuery(K, ties="strict")).answer, answer_sql(WORKLOADS["w1"]))
+_add("auto_cost_w2", lambda spark, d: chooser.topk(catalog(spark, d, "w2"), TopKQuery(K, ties="strict"), objective="cost").answer, answer_sql(WORKLOADS["w2"]))
 
 for _name, (_query, _sql) in relops.ENTRIES.items():
     _add(_name, _query, _sql)

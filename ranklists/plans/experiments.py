@@ -2,6 +2,9 @@
 generated databases or on their twins from the given tables."""
 from __future__ import annotations
 
+import random
+import sys
+import time
 from collections.abc import Iterable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,6 +13,7 @@ from pyspark.sql import functions as F
 from ranklists.model import CostModel, ListCatalog, TopKQuery
 from ranklists.operators import methods
 from ranklists.operators.build import build_catalog
+from ranklists.operators.seen import SeenBits, SeenSet, SeenTree
 from ranklists.plans.workloads import catalog, w1q
 from ranklists.sources import generators as G
 
@@ -71,25 +75,37 @@ def run(spark: SparkSession, name: str, source: str = "generated", seeds: Iterab
     return rows.join(ta, ["experiment", "seed", "x"]).withColumn("gain", F.col("_ta") / F.col("exec_cost")).drop("_ta")
 
 
-def manager_overhead(n: int = 100_000, u: int = 5_000, seed: int = 1) -> list[tuple[str, int, int, float, int]]:
-    """(manager, n, u, microseconds an access, bytes): the prefix-end managers over the same
-    positions, those of a prefix scan: a growing head and random places beyond."""
-    import random
-    import sys
-    import time
+def _managers(n: int) -> dict[str, SeenSet | SeenBits | SeenTree]:
+    return {"set": SeenSet(), "bits": SeenBits(n), "tree": SeenTree()}
 
-    from ranklists.operators.seen import SeenBits, SeenSet, SeenTree
 
-    rng = random.Random(seed)
-    order = [p for r in range(1, u // 4 + 1) for p in (r, *rng.sample(range(1, n + 1), 3))]
+def manager_ends(n: int, order: list[int]) -> list[tuple[str, int]]:
+    """(manager, prefix end after these positions)."""
     out = []
-    for name, make, part in (("set", SeenSet, 200), ("bits", lambda: SeenBits(n), len(order)), ("tree", SeenTree, len(order))):
-        manager, began = make(), time.perf_counter()
-        for p in order[:part]:
-            manager.add(p)
-        spent = time.perf_counter() - began
-        size = sys.getsizeof(manager.seen) if name == "set" else n // 8 if name == "bits" else sys.getsizeof(manager.starts) + sys.getsizeof(manager.ends)
-        out.append((name, n, part, spent / part * 1e6, size))
+    for name, manager in _managers(n).items():
+        end = 0
+        for p in order:
+            end = manager.add(p)
+        out.append((name, end))
+    return out
+
+
+def manager_overhead(n: int = 100_000, sizes: Iterable[int] = (200, 400), fast: int = 20_000, seed: int = 1) -> list[tuple[str, int, int, float, int]]:
+    """(manager, n, accesses, microseconds an access, bytes): the managers over the same
+    positions, a growing head and random places beyond, at each size; without the plain set
+    (whose time grows with the square) also over ``fast`` positions."""
+    rng, out = random.Random(seed), []
+    for u in (*sizes, fast):
+        order = [p for r in range(1, u // 4 + 1) for p in (r, *rng.sample(range(1, n + 1), 3))]
+        for name, manager in _managers(n).items():
+            if name == "set" and u == fast:
+                continue
+            began = time.perf_counter()
+            for p in order:
+                manager.add(p)
+            spent = time.perf_counter() - began
+            size = {"set": lambda x: sys.getsizeof(x.seen), "bits": lambda x: len(x.bits), "tree": lambda x: 8 * x.size + 120 * x.nodes}[name](manager)
+            out.append((name, n, len(order), spent / len(order) * 1e6, size))
     return out
 
 

@@ -9,10 +9,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ranklists.functions import udfs
-from ranklists.model import TopKQuery
 from ranklists.operators import access, build, seen
 from ranklists.operators.stepwise import Memory, probe, scan
-from ranklists.plans import chooser
 from ranklists.plans.workloads import TYPES, WORKLOADS, catalog, lists_sql
 from ranklists.sources import generators as G
 from ranklists.sources import ranked, tables
@@ -195,11 +193,6 @@ def _zipf(spark: SparkSession, d: str) -> DataFrame:
     return spark.range(1, 101).select(F.col("id").alias("pos"), F.round(1e9 * G.zipf_score(F.col("id"))).cast("bigint").alias("score"))
 
 
-@_entry("auto_w1", "SELECT 'full_scan' AS chosen")
-def _auto(spark: SparkSession, d: str) -> DataFrame:
-    return spark.createDataFrame([(chooser.estimate(catalog(spark, d, "w1"), TopKQuery(20)).chosen,)], "chosen string")
-
-
 # ---- sources and sinks -------------------------------------------------------------------------------
 _PARTS = "SELECT p_partkey AS item, p_size AS score FROM part"
 for _k in ("csv", "json", "orc", "parquet"):

@@ -134,8 +134,13 @@ def _w4d(spark: SparkSession, d: str) -> DataFrame:
     return _spread(rows, "user_id", [F.col("day") == i for i in range(30)], F.lit(1))
 
 
+#: Dimensions of the vectors in W5, each a list, and the weights of a weighted query.
+DIMENSIONS = 64
+WEIGHTS = [1 + i % 4 for i in range(DIMENSIONS)]
+
+
 def _w5(spark: SparkSession, d: str) -> DataFrame:
-    return read_table(spark, d, "embeddings").select(F.col("vec_id").alias("item"), *[F.floor(F.col("embedding")[i].cast("double") * 1e6).cast("bigint").alias(f"s{i + 1}") for i in range(8)])
+    return read_table(spark, d, "embeddings").select(F.col("vec_id").alias("item"), *[F.floor(F.col("embedding")[i].cast("double") * 1e6).cast("bigint").alias(f"s{i + 1}") for i in range(DIMENSIONS)])
 
 
 def _w6(spark: SparkSession, d: str) -> DataFrame:
@@ -144,6 +149,23 @@ def _w6(spark: SparkSession, d: str) -> DataFrame:
     return own.select(F.col("c_custkey").alias("item"), _cents("c_acctbal").alias("s1"), F.coalesce("spent", F.lit(0)).cast("bigint").alias("s2"), (F.coalesce("orders", F.lit(0)) * 100000).cast("bigint").alias("s3"))
 
 
+REGION = "ASIA"
+
+
+def _w6r(spark: SparkSession, d: str) -> DataFrame:
+    """As W6, for the customers of a region."""
+    own = read_table(spark, d, "nation").join(read_table(spark, d, "region").where(F.col("r_name") == REGION), F.col("n_regionkey") == F.col("r_regionkey"))
+    home = read_table(spark, d, "customer").join(F.broadcast(own), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey")  # at most the nations
+    return _w6(spark, d).join(home, F.col("item") == F.col("c_custkey"), "left_semi")
+
+
+def _w6s(spark: SparkSession, d: str) -> DataFrame:
+    """Suppliers by balance, revenue and lines."""
+    sold = read_table(spark, d, "lineitem").groupBy("l_suppkey").agg(F.sum(_cents("l_extendedprice")).alias("sold"), F.count("*").alias("lines"))
+    own = read_table(spark, d, "supplier").join(sold, F.col("s_suppkey") == F.col("l_suppkey"), "left")
+    return own.select(F.col("s_suppkey").alias("item"), _cents("s_acctbal").alias("s1"), F.coalesce("sold", F.lit(0)).cast("bigint").alias("s2"), (F.coalesce("lines", F.lit(0)) * 100000).cast("bigint").alias("s3"))
+
+
 def _w6n(spark: SparkSession, d: str) -> DataFrame:
     return _spread(read_table(spark, d, "customer"), "c_nationkey", [F.col("c_mktsegment") == s for s in SEGMENTS], _cents("c_acctbal"))
 
@@ -175,9 +197,11 @@ WORKLOADS = {w.name: w for w in [
     Workload("w3b", 3, _w3b, "SELECT doc_id AS item, CAST(quality AS BIGINT) AS s1, CAST(1 - toxic AS BIGINT) AS s2, CAST(least(n_chars // 1000, 20) AS BIGINT) AS s3 FROM labels JOIN documents USING (doc_id)"),
     Workload("w4", 5, _w4, _spread_sql("user_id", [f"event_type = '{t}'" for t in TYPES], "CAST(round(value * 100) AS BIGINT)", "events")),
     Workload("w4d", 30, _w4d, _spread_sql("user_id", [f"date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) = {i}" for i in range(30)], "1", "events")),
-    Workload("w5", 8, _w5, "SELECT vec_id AS item, " + ", ".join(f"CAST(floor(CAST(embedding[{i + 1}] AS DOUBLE) * 1e6) AS BIGINT) AS s{i + 1}" for i in range(8)) + " FROM embeddings"),
+    Workload("w5", DIMENSIONS, _w5, "SELECT vec_id AS item, " + ", ".join(f"CAST(floor(CAST(embedding[{i + 1}] AS DOUBLE) * 1e6) AS BIGINT) AS s{i + 1}" for i in range(DIMENSIONS)) + " FROM embeddings"),
     Workload("w6", 3, _w6, "SELECT c_custkey AS item, CAST(round(c_acctbal * 100) AS BIGINT) AS s1, CAST(coalesce(spent, 0) AS BIGINT) AS s2, CAST(coalesce(orders, 0) * 100000 AS BIGINT) AS s3 FROM customer LEFT JOIN "
              "(SELECT o_custkey, sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS spent, count(*) AS orders FROM orders GROUP BY o_custkey) o ON c_custkey = o_custkey"),
+    Workload("w6s", 3, _w6s, f"SELECT s_suppkey AS item, CAST(round(s_acctbal * 100) AS BIGINT) AS s1, CAST(coalesce(sold, 0) AS BIGINT) AS s2, CAST(coalesce(lines, 0) * 100000 AS BIGINT) AS s3 FROM supplier LEFT JOIN "
+             f"(SELECT l_suppkey, sum({CENTS}) AS sold, count(*) AS lines FROM lineitem GROUP BY l_suppkey) l ON s_suppkey = l_suppkey"),
     Workload("w6n", 5, _w6n, _spread_sql("c_nationkey", [f"c_mktsegment = '{s}'" for s in SEGMENTS], "CAST(round(c_acctbal * 100) AS BIGINT)", "customer")),
     Workload("w7", 3, _w7, _spread_sql("path", [f"domain = '{x}'" for x in DOMAINS], "chars", f"(SELECT regexp_extract(url, '{_PATH}', 1) AS path, regexp_extract(url, '{_DOMAIN}', 1) AS domain, length(html) AS chars FROM pages)")),
     Workload("w9", 3, _w9, _spread_sql("conv_id", [f"role = '{r}'" for r in ROLES], "coalesce(length(text), 0)", "conversations")),
@@ -185,17 +209,68 @@ WORKLOADS = {w.name: w for w in [
              "CAST((6 - CAST(o_orderpriority[1] AS INTEGER)) * 1000000 AS BIGINT) AS s3 FROM orders"),
 ]}
 
+WORKLOADS["w6r"] = Workload("w6r", 3, _w6r, f"SELECT * FROM ({WORKLOADS['w6'].sql}) WHERE item IN (SELECT c_custkey FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey WHERE r_name = '{REGION}')")
+
+
+# ---- workloads whose lists are found in the data -----------------------------------------------
+def passage_words(spark: SparkSession, d: str) -> list[str]:
+    """The distinct words of the first benchmark passage: one list each."""
+    first = read_table(spark, d, "benchmark").orderBy("item_id").limit(1).select(F.explode(F.array_distinct(F.filter(F.split(F.lower("text"), "[^a-z]+"), lambda w: F.length(w) > 2))).alias("word"))
+    return [r.word for r in first.orderBy("word").collect()]  # the words of one passage
+
+
+def _w3p(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
+    own = passage_words(spark, d)
+    docs = read_table(spark, d, "documents").select("doc_id", F.filter(F.split(F.lower("text"), "[^a-z]+"), lambda w: w != "").alias("w"))
+    size = F.greatest(F.size("w"), F.lit(1))
+    return docs.select(F.col("doc_id").alias("item"), *[F.floor(1e6 * F.size(_equal("w", word)) / size).cast("bigint").alias(f"s{i + 1}") for i, word in enumerate(own)]), len(own)
+
+
+W3P_SQL = (
+    "WITH q AS (SELECT DISTINCT word FROM (SELECT unnest(" + _TOK.format(c="text") + ") AS word FROM (SELECT text FROM benchmark ORDER BY item_id LIMIT 1) b) u WHERE length(word) > 2), "
+    "t AS (SELECT doc_id, unnest(" + _TOK.format(c="text") + ") AS word FROM documents), n AS (SELECT doc_id, greatest(len(" + _TOK.format(c="text") + "), 1) AS size FROM documents), "
+    "c AS (SELECT doc_id, word, count(*) AS tf FROM t JOIN q USING (word) GROUP BY doc_id, word) "
+    "SELECT n.doc_id AS item, CAST(coalesce(sum(floor(1e6 * tf / size)), 0) AS BIGINT) AS overall FROM n LEFT JOIN c USING (doc_id) GROUP BY n.doc_id")
+
+_HOST = "^https?://([^/?#]+)"
+
+
+def _w7h(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
+    """Paths by their pages on each host: a million for a page and one for each of its characters."""
+    rows = read_table(spark, d, "pages").select(F.regexp_extract("url", _PATH, 1).alias("path"), F.regexp_extract("url", _HOST, 1).alias("host"), (F.lit(1_000_000) + F.length("html")).cast("bigint").alias("worth"))
+    hosts = [r.host for r in rows.select("host").distinct().orderBy("host").limit(MAX_LISTS + 1).collect()]  # one list each
+    if len(hosts) > MAX_LISTS:
+        raise ValueError(f"more than {MAX_LISTS} hosts: too many lists for one database")
+    return _spread(rows, "path", [F.col("host") == h for h in hosts], F.col("worth")), len(hosts)
+
+
+MAX_LISTS = 4096
+W7H_SQL = f"SELECT regexp_extract(url, '{_PATH}', 1) AS item, CAST(sum(1000000 + length(html)) AS BIGINT) AS overall FROM pages GROUP BY 1"
+FOUND = {"w3p": (_w3p, W3P_SQL), "w7h": (_w7h, W7H_SQL)}
+
 _catalogs: dict[tuple, ListCatalog] = {}
+#: Databases kept in memory; the one not asked for longest goes first.
+KEPT = 6
 
 
 def catalog(spark: SparkSession, sf_dir: str, w: Workload | str) -> ListCatalog:
-    """The workload's database; kept for the session, as all methods ask for the same one."""
-    w = WORKLOADS[w] if isinstance(w, str) else w
-    key = (spark.sparkContext.applicationId, sf_dir, w.name)
-    if key not in _catalogs:
-        wide = w.frame(spark, sf_dir)
-        lists = build_lists(wide, "item", {f"s{i + 1}": F.col(f"s{i + 1}") for i in range(w.m)})
-        _catalogs[key] = build_catalog(lists, w.m, w.name)
+    """The workload's database; the last KEPT ones stay cached, as all methods ask for the same one."""
+    name = w if isinstance(w, str) else w.name
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key in _catalogs:
+        _catalogs[key] = _catalogs.pop(key)
+        return _catalogs[key]
+    if name in FOUND:
+        wide, m = FOUND[name][0](spark, sf_dir)
+    else:
+        w = WORKLOADS[w] if isinstance(w, str) else w
+        wide, m = w.frame(spark, sf_dir), w.m
+    _catalogs[key] = build_catalog(build_lists(wide, "item", {f"s{i + 1}": F.col(f"s{i + 1}") for i in range(m)}), m, name)
+    while len(_catalogs) > KEPT:
+        old = next(iter(_catalogs))
+        gone = _catalogs.pop(old)
+        if old[0] == spark.sparkContext.applicationId:
+            gone.vectors.unpersist()
     return _catalogs[key]
 
 
@@ -211,6 +286,12 @@ def first_lists(w: Workload, m: int) -> Workload:
     return Workload(f"{w.name}_m{m}", m, lambda spark, d: w.frame(spark, d).select("item", *cols), f"SELECT item, {', '.join(cols)} FROM ({w.sql})")
 
 
-def first_items(w: Workload, n: int) -> Workload:
-    """The workload over items numbered up to n."""
-    return Workload(f"{w.name}_n{n}", w.m, lambda spark, d: w.frame(spark, d).where(F.col("item") <= n), f"SELECT * FROM ({w.sql}) WHERE item <= {n}")
+def first_quarters(w: Workload, quarters: int) -> Workload:
+    """A workload over parts with the given quarters of all parts: the axis of sweeps over n,
+    which ends at the whole table."""
+    def frame(spark: SparkSession, d: str) -> DataFrame:
+        top = read_table(spark, d, "part").agg(F.max("p_partkey").alias("_top"))
+        rows = w.frame(spark, d)
+        return rows if quarters == 4 else rows.crossJoin(F.broadcast(top)).where(F.col("item") * 4 <= F.col("_top") * quarters).drop("_top")  # one row
+
+    return Workload(f"{w.name}_q{quarters}", w.m, frame, f"SELECT * FROM ({w.sql}) WHERE item * 4 <= (SELECT max(p_partkey) FROM part) * {quarters}")

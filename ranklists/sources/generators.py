@@ -83,11 +83,17 @@ def _nearest_free(targets: np.ndarray) -> np.ndarray:
     return out
 
 
+EXACT_ITEMS = 1_000_000
+
+
 def gen_correlated(spark: SparkSession, n: int, m: int, alpha: float, seed: int, theta: float = 0.7, mode: str = "exact") -> DataFrame:
     """Ranked long form (with pos). List 1 is a random order; elsewhere an item goes to a place
-    r = 1..max(1, n alpha) away from its place p1 in list 1, on a random side. mode="exact":
-    a taken place gives way to the closest free one (one task a list, up to 200,000 items);
+    r = 1..max(1, n alpha) away from its place p1 in list 1, on a random side, or on the only
+    side that has such a place. mode="exact": items come in an order unrelated to p1, and a
+    taken place gives way to the closest free one (one task a list, up to EXACT_ITEMS items);
     "rank": items are ordered by their target (distributed; an approximation)."""
+    if mode == "exact" and n > EXACT_ITEMS:
+        raise ValueError(f"exact placement takes at most {EXACT_ITEMS} items, mode='rank' any number")
     reach = max(1, int(n * alpha))
     base = spark.range(1, n + 1).withColumnRenamed("id", "item")
     first = rank_lists(base.select(F.lit(1).alias("list_id"), "item", uniform(F.col("item"), 0, seed).alias("score")), n).select("item", F.col("pos").alias("p1"))
@@ -95,6 +101,7 @@ def gen_correlated(spark: SparkSession, n: int, m: int, alpha: float, seed: int,
     def target(i: int) -> Column:
         r = F.floor(uniform(F.col("item"), 3 * i + 1, seed) * reach).cast("bigint") + 1
         side = F.when(uniform(F.col("item"), 3 * i + 2, seed) < 0.5, F.lit(-1)).otherwise(F.lit(1))
+        side = F.when(F.col("p1") - r < 1, F.lit(1)).when(F.col("p1") + r > n, F.lit(-1)).otherwise(side)
         return F.least(F.greatest(F.col("p1") + side * r, F.lit(1)), F.lit(n)).cast("bigint")
 
     pairs = F.array(*[F.struct(F.lit(i + 1).alias("list_id"), target(i).alias("t")) for i in range(1, m)]) if m > 1 else None

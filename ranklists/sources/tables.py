@@ -18,6 +18,11 @@ def depth_block(first: str = "first", base: int = 1024) -> F.Column:
     return F.when(F.col(first) <= base, F.lit(0)).otherwise(F.ceil(F.log2(F.col(first) / F.lit(float(base))) - 1e-12)).cast("int")
 
 
+def depth_of(first: int, base: int = 1024) -> int:
+    """The block of a row number, as depth_block has it."""
+    return 0 if first <= base else ((first - 1) // base).bit_length()
+
+
 def write_vectors(cat: ListCatalog, path: str) -> None:
     """Item vectors partitioned by depth block and sorted by first position inside, so that a
     filter on ``first`` prunes partitions, then row groups."""

@@ -9,12 +9,13 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupStateTimeout
+from pyspark.sql.types import IntegerType, StructField, StructType
 
 from ranklists.functions.scoring import Score
 from ranklists.model import TopKQuery
-from ranklists.operators.build import build_catalog, build_lists
+from ranklists.operators.build import build_catalog, build_lists, shared_folder
 from ranklists.operators.methods import prefix_scan
-from ranklists.operators.seen import SeenTree
+from ranklists.operators.seen import SeenRuns
 
 SCHEMA = "event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string"
 
@@ -24,11 +25,20 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def drained(df: DataFrame, mode: str) -> DataFrame:
-    """Runs a stream over all that its source holds and returns what it put out."""
-    name = f"s{uuid.uuid4().hex}"
-    query = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """Runs a stream over all that its source holds, with its checkpoint and its output as
+    Parquet in the shared folder, and returns what it put out: in append mode every batch, in
+    complete and update mode the last result of each batch, of which the last batch counts."""
+    folder = f"{shared_folder(df)}/stream-{uuid.uuid4().hex}"
+
+    def put(rows: DataFrame, batch: int) -> None:
+        rows.withColumn("_batch", F.lit(batch)).write.mode("overwrite").parquet(f"{folder}/out/batch={batch}")
+
+    query = df.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return df.sparkSession.table(name)
+    rows = df.sparkSession.read.schema(StructType([*df.schema.fields, StructField("_batch", IntegerType())])).parquet(f"{folder}/out/*")
+    if mode == "complete":
+        rows = rows.where(F.col("_batch") == rows.agg(F.max("_batch")).first()[0])
+    return rows.drop("_batch")
 
 
 def _stamp(c: Column) -> Column:
@@ -71,14 +81,14 @@ def paired(spark: SparkSession, sf_dir: str) -> DataFrame:
 def owners(spark: SparkSession, sf_dir: str, lists: int = 4) -> DataFrame:
     """Each list's owner keeps its seen positions as runs in its state and puts out its prefix end."""
     def step(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:  # noqa: ANN001
-        tree, end = SeenTree(), 0
+        runs, end = SeenRuns(), 0
         if state.exists:
             starts, ends = state.get
-            tree.starts, tree.ends = list(starts), list(ends)
+            runs.starts, runs.ends = list(starts), list(ends)
         for rows in frames:
             for p in rows.pos:
-                end = tree.add(int(p))
-        state.update((tree.starts, tree.ends))
+                end = runs.add(int(p))
+        state.update((runs.starts, runs.ends))
         yield pd.DataFrame({"list_id": [int(key[0])], "prefix_end": [end]})
 
     rows = events(spark, sf_dir).select(F.pmod("event_id", F.lit(lists)).cast("int").alias("list_id"), (F.floor(F.col("event_id") / lists) + 1).alias("pos"))

@@ -52,10 +52,26 @@ def test_managers_agree(seed):
     order = rng.sample(range(1, n + 1), n)
     if seed == 0:
         order = [2, *[p for p in order if p != 2]]
-    a, b, c = seen.SeenSet(), seen.SeenBits(n), seen.SeenTree()
+    a, b, c, d = seen.SeenSet(), seen.SeenBits(n), seen.SeenTree(4), seen.SeenRuns()
     for p in order + order[:3]:
-        assert a.add(p) == b.add(p) == c.add(p)
-    assert b.end == n
+        assert a.add(p) == b.add(p) == c.add(p) == d.add(p)
+    assert b.end == n == c.size
+
+
+def test_tree_keeps_its_leaves_linked_and_level():
+    rng = random.Random(3)
+    for order, keys in ((3, 2_000), (64, 20_000)):
+        tree = seen.SeenTree(order)
+        for p in rng.sample(range(1, keys + 1), keys):
+            end = tree.add(p)
+        assert end == keys and tree.size == keys
+
+        def leaves(node, depth=0):
+            return [(node, depth)] if isinstance(node, seen._Leaf) else [x for kid in node.kids for x in leaves(kid, depth + 1)]
+
+        own = leaves(tree.root)
+        assert len({depth for _, depth in own}) == 1 and [k for leaf, _ in own for k in leaf.keys] == list(range(keys + 1))
+        assert all(a.next is b for (a, _), (b, _) in zip(own, own[1:], strict=False)) and max(len(leaf.keys) for leaf, _ in own) <= order
 
 
 def test_worked_examples_through_the_engine(spark):
@@ -99,11 +115,65 @@ def test_engine_equals_stepwise(spark, make):
     assert audit.prefix_scan_stop(cat, q).first()[0] == scan(db, k, Score.sum().local, "prefix_scan").rounds
     for rounds in ("turns", "snapshot"):
         r = methods.prefix_probe(cat, q, rounds=rounds, window=4).report.first()
-        assert r.accesses == (x := probe(db, k, Score.sum().local, rounds=rounds)).a_d + x.a_r
+        x = probe(db, k, Score.sum().local, rounds=rounds)
+        assert (r.accesses, r.useless, r.prefix_ends) == (x.a_d + x.a_r, x.useless(), x.ends)
+    for method in (methods.threshold_scan, methods.prefix_scan):  # blocks on the driver and distributed blocks are one method
+        for ties in ("any", "strict"):
+            near, far = (method(cat, TopKQuery(k, ties=ties), first_block=9, growth=4, local_cells=c) for c in (None, 0))
+            same = [c for c in near.report.columns if c not in ("response_ms", "jobs")]
+            assert near.report.select(same).collect() == far.report.select(same).collect() and near.answer.collect() == far.answer.collect()
+            x = scan(db, k, Score.sum().local, "ta" if method is methods.threshold_scan else "prefix_scan", ties)
+            assert near.report.first().useless == x.useless()
     bulk = methods.prefix_probe(cat, q, rounds="bulk", width=16)
     assert sorted(x.overall for x in bulk.answer.collect()) == pytest.approx(sorted(o for o, _ in probe(db, k, Score.sum().local).answer))
 
 
+def brute_bulk(db, k, f, width, growth):
+    """Rounds, direct accesses, items seen, ends and the accesses after the answer was there."""
+    seen_items, rounds, a_d, ends, after, met = set(), 0, 0, [0] * db.m, [0], {}
+    while min(ends) < db.n:
+        rounds += 1
+        new = set()
+        for i in range(db.m):
+            left = [p for p in sorted(db.at[i]) if db.at[i][p] not in seen_items][:width]
+            a_d += len(left)
+            new |= {db.at[i][p] for p in left}
+        met |= {d: rounds for d in new}
+        seen_items |= new
+        after.append(a_d * db.m)
+        ends = [next((p - 1 for p in sorted(db.at[i]) if db.at[i][p] not in seen_items), db.n) for i in range(db.m)]
+        best = sorted(((f(db.vectors[d][0]), -d) for d in seen_items), reverse=True)[:k]
+        if len(best) == k and best[-1][0] >= f([db.score(i, ends[i]) for i in range(db.m)]):
+            break
+        width *= growth
+    return rounds, a_d, len(seen_items), ends, after[-1] - after[max(met[-d] for _, d in best)]
+
+
+@pytest.mark.parametrize(("n", "m", "k", "width", "growth", "levels"), [(60, 2, 3, 1, 1, None), (200, 4, 5, 3, 2, None), (150, 3, 4, 10, 1, 5), (90, 5, 90, 7, 3, None)])
+def test_bulk_rounds_one_by_one(spark, n, m, k, width, growth, levels):
+    cat = build.build_catalog(G.gen_ties(spark, n, m, levels, 3) if levels else G.gen_uniform(spark, n, m, 3), m)
+    db = Memory(n, m, {r.item: (list(r.scores), list(r.positions)) for r in cat.vectors.collect()})
+    r = methods.prefix_probe(cat, TopKQuery(k), rounds="bulk", width=width, growth=growth).report.first()
+    assert (r.stop_row, r.a_d, r.items_seen, r.prefix_ends, r.useless) == brute_bulk(db, k, Score.sum().local, width, growth)
+
+
+def test_traces_and_rooms(spark):
+    """Traces have a row a round; a replay beyond its room is refused, not turned into another variant."""
+    one, q = G.example_db(spark, 1), TopKQuery(3)
+    rows = methods.prefix_scan(one, q, trace=True).trace.orderBy("round").collect()
+    assert [(r.round, r["lambda"], r.items) for r in rows][-1] == (3, 43.0, [8, 3, 5]) and [r.delta for r in rows] == [88, 84, 80]
+    assert methods.threshold_scan(one, q, trace=True).trace.count() == 6
+    probed = methods.prefix_probe(one, q, trace=True)
+    assert probed.trace.count() == probed.report.first().stop_row and methods.prefix_probe(one, q).trace is None
+    assert (methods.threshold_scan(one, q).report.first().useless, methods.prefix_scan(one, q).report.first().useless) == (27, 0)
+    cat = build.build_catalog(G.gen_uniform(spark, 2000, 3, 1), 3)
+    for rounds in ("turns", "snapshot"):
+        whole = methods.prefix_probe(cat, q, rounds=rounds, window=1)
+        assert whole.report.first().a_d == methods.prefix_probe(cat, q, rounds=rounds, window=2000).report.first().a_d
+        with pytest.raises(methods.ReplayTooDeep):
+            methods.prefix_probe(cat, q, rounds=rounds, local_cells=30)
+
+
 @pytest.mark.parametrize("shape", [(3, 3), (4, 5), (5, 8)])
 def test_adversaries_reach_the_ratios(spark, shape):
     m, u = shape
@@ -114,6 +184,14 @@ def test_adversaries_reach_the_ratios(spark, shape):
     assert methods.prefix_probe(b, q).report.first().accesses == (u + 1) * m * m
 
 
+def test_items_of_any_type(spark):
+    lists = G.gen_ties(spark, 80, 3, 4, 2).withColumn("item", F.concat(F.lit("d"), F.col("item").cast("string")))
+    cat, q = build.build_catalog(lists, 3), TopKQuery(9, ties="strict")
+    want = methods.full_scan(cat, q).answer.collect()
+    for run in (methods.fa, methods.threshold_scan, methods.prefix_scan, methods.prefix_probe, lambda c, q: methods.prefix_probe(c, q, rounds="bulk", width=3), lambda c, q: methods.prefix_scan(c, q, local_cells=0)):
+        assert run(cat, q).answer.collect() == want
+
+
 def test_prefix_frozen_is_ta_and_memo_counts_fewer(spark):
     cat = build.build_catalog(G.gen_uniform(spark, 300, 4, 9), 4)
     q = TopKQuery(5)
@@ -163,10 +241,22 @@ def test_chooser_and_vectors_layout(spark, tmp_path):
     from ranklists.sources import tables
 
     cat = build.build_catalog(G.gen_uniform(spark, 3000, 3, 1), 3)
-    assert chooser.estimate(cat, TopKQuery(5)).chosen == "full_scan" and "chosen" in chooser.explain(cat, TopKQuery(5))
+    q = TopKQuery(5)
+    assert chooser.choose(cat, q).method == "full_scan" and "chosen" in chooser.explain(cat, q)
+    assert {e.method for e in chooser.estimates(cat, q)} == {"full_scan", "fa", "ta", "prefix_scan", "prefix_probe"}
+    close = G.correlated_catalog(spark, 3000, 8, 0.002, 1)
+    by = {e.method: e for e in chooser.estimates(close, q)}
+    for objective in ("cost", "accesses"):
+        chosen = chooser.choose(close, q, objective)
+        assert chosen.method != "full_scan" and getattr(chosen, objective) == min(getattr(e, objective) for e in by.values())
+        assert chooser.topk(close, q, "auto", objective).report.first().method == chosen.method
+    assert by["prefix_scan"].accesses <= by["ta"].accesses
     tables.write_vectors(cat, str(tmp_path / "v"))
     stored = tables.read_vectors(spark, str(tmp_path / "v"), 3, 3000)
-    near = stored.vectors.where("depth_block = 0 AND first <= 64")
+    assert stored.vectors.where(F.col("depth_block") != tables.depth_block("first")).isEmpty()
+    assert all(tables.depth_of(r[0]) == r[1] for r in stored.vectors.select("first", "depth_block").collect())
+    near = methods.upto(stored, 64)
     plan = near._jdf.queryExecution().executedPlan().toString()
-    assert "PartitionFilters: [isnotnull(depth_block" in plan and "PushedFilters: [IsNotNull(first), LessThanOrEqual(first,64)]" in plan
+    assert "PartitionFilters: [isnotnull(depth_block" in plan and "LessThanOrEqual(first,64)" in plan
+    assert "PartitionFilters" in methods.upto(stored, 3000, 1500)._jdf.queryExecution().executedPlan().toString() and methods.upto(stored, 3000, 1500).count() == cat.vectors.where("first > 1500").count()
     assert methods.prefix_scan(stored, TopKQuery(5)).answer.count() == 5
