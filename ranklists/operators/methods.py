@@ -279,7 +279,8 @@ def _trace_frame(cat: ListCatalog, run: Run) -> DataFrame:
 
 def _window(cat: ListCatalog, hi: int, above: int = 0) -> dict:
     got = upto(cat, hi, above).select("item", "scores", "positions").toArrow()
-    return {i: (s, p) for i, s, p in zip(*(got.column(c).to_pylist() for c in ("item", "scores", "positions")), strict=True)}
+    scores, positions = (_matrix(got.column(c), cat.m).tolist() for c in ("scores", "positions"))
+    return dict(zip(got.column("item").to_pylist(), zip(scores, positions, strict=True), strict=True))
 
 
 def _trace(cat: ListCatalog, q: TopKQuery, method: str, stop: int, room: int) -> DataFrame:

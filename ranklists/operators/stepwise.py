@@ -164,28 +164,36 @@ def probe(db: Memory, k: int, f: Callable, ties: str = "any", rounds: str = "tur
     """Only the first unseen position of each list is read. "turns": lists go one after the
     other and see each other's reads; "snapshot": a round's targets are fixed at its start."""
     run, best = Run("prefix_probe"), _Best(k)
-    managers = [SeenBits(db.n) for _ in range(db.m)]
-    run.ends = [0] * db.m
-    while min(run.ends) < db.n:
+    marks = [SeenBits(db.n).bits for _ in range(db.m)]
+    ends = run.ends = [0] * db.m
+    met, vectors = run.seen, db.vectors
+    while min(ends) < db.n:
         run.rounds += 1
-        targets = list(run.ends)
+        targets = ends if rounds == "turns" else list(ends)
         for i in range(db.m):
-            p = (run.ends[i] if rounds == "turns" else targets[i]) + 1
+            p = targets[i] + 1
             if p > db.n:
                 continue
             item = db.item(i, p)
             run.a_d += 1
-            run.a_r += db.m - 1
-            _look(run, db, best, f, item)
-            for j, q in enumerate(db.vectors[item][1]):
-                end = managers[j].add(q)
-                run.moved += end != run.ends[j]
-                run.ends[j] = end
+            if item in met:  # another list read it in this round
+                continue
+            scores, positions = vectors[item]
+            met[item] = run.rounds
+            best.add(f(scores), item)
+            for j, q in enumerate(positions):
+                own = marks[j]
+                own[q] = 1
+                if q == ends[j] + 1:
+                    ends[j] = own.index(0, q) - 1  # the last mark is never set
+                    run.moved += 1
+        run.a_r = (db.m - 1) * run.a_d
         run.threshold = f([db.score(i, run.ends[i]) for i in range(db.m)])
         run.after.append(run.a_d + run.a_r)
         if trace:
             _note(run, best, None, run.threshold)
         if best.passes(run.threshold, ties):
             break
+    run.touched = {(j, q) for d in met for j, q in enumerate(vectors[d][1])} if trace or len(met) <= 1000 else set()
     run.answer = best.listed()
     return run
