@@ -19,7 +19,9 @@ are numbered by the mean position of what they hold. Plans have at most a few th
 at any size of input and are broadcast.
 
 Defined results: a null text is the empty text and packs as its end token alone; rows with a
-null or repeated doc_id are packed each on its own; an empty table gives an empty result."""
+null or repeated doc_id are packed each on its own; a very long text is encoded whole, in one
+task, and cut into pieces that are placed one by one; further columns are ignored, whatever
+their names; an empty table gives an empty result."""
 from __future__ import annotations
 
 import base64
@@ -38,8 +40,8 @@ from ranklists.llm import common
 
 LENGTH = 1024
 END_ID = 2
-SMALL = 256
-GROUPS = 512
+SMALL = 320
+GROUPS = 1024
 #: Ranks of the vocabulary of byte_bpe_50k.json in the other library's file format: the same
 #: ids (a test compares them), several times faster.
 RANKS = "byte_bpe_50k.tiktoken"

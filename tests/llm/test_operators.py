@@ -465,7 +465,6 @@ def test_packing(docs, empty):
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    tok.encode_special_tokens = True
     got = packing.packed(docs).collect()
     ids = [(i, np.array([*tok.encode(t or "", add_special_tokens=False).ids, 2], "<u4")) for i, t in texts_of(docs)]
     want = Counter()
@@ -502,6 +501,14 @@ def test_added_tokens_are_single_ids(spark):
     assert {(r.doc_id, r.length, r.ids_crc32) for r in got} == {(i, len(x), zlib.crc32(np.array(x, "<u4").tobytes())) for i, t in enumerate(texts[:5]) for x in [[*tok.encode(t, add_special_tokens=False).ids, 2]]}
 
 
+def test_as_few_sequences_as_best_fit_decreasing(spark, sf):
+    """The plan against plain best fit over all pieces, longest first, on the given documents."""
+    parts = common.settle(packing.pieces(common.documents(spark, sf.replace("0.001", "0.01"))))
+    counts = {r.length: r.n for r in parts.groupBy("length").agg(F.count("*").alias("n")).collect()}
+    _, plain = packing.best_fit({}, counts, packing.LENGTH)
+    assert packing.pack(parts).select("sequence_id").distinct().count() <= plain
+
+
 @pytest.mark.parametrize("seed", range(10))
 def test_plans_place_everything(seed):
     rng = random.Random(seed)
