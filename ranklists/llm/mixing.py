@@ -16,8 +16,8 @@ follow in the order of their deadlines, with slots left empty; ``in_mix`` says w
 source still had blocks at that slot, that is where the weights hold.
 
 Defined results: null source counts as the empty one; null or repeated doc_id rows are each
-placed once (ties by text hash); empty tables give empty results; a single source gets every
-slot."""
+placed once (ties by text hash); a single source gets every slot; texts are only hashed, however
+long; further columns are ignored unless ``carry`` names them; empty tables give empty results."""
 from __future__ import annotations
 
 import itertools
@@ -34,6 +34,7 @@ PERIOD = 1000
 BLOCK = 16
 #: Without given weights a source weighs its number of documents to this power.
 POWER = 0.5
+OWN = ("pool", "block_no", "slot", "place", "in_mix")
 #: Slots that the driver plans before it writes them to the shared folder.
 PLAN_ROWS = 500_000
 #: Bits of a slot's steps in the deadlines of the blocks that come after the plan.
@@ -109,10 +110,11 @@ def weights_of(sizes: dict[str, int], power: float = POWER) -> dict[str, float]:
 def mix(docs: DataFrame, weights: dict[str, float] | None = None, source: str = "source", doc_id: str = "doc_id",
         text: str = "text", block: int = BLOCK, carry: tuple[str, ...] = ("doc_id", "source")) -> DataFrame:
     """Carried columns and pool, block_no, slot, place (the order of the mix, distinct for
-    every row) and in_mix. A source without a given weight has the least given one."""
+    every row) and in_mix. A source without a given weight has the least given one. A carried
+    column named like one of these ends in _in."""
     spark = docs.sparkSession
-    rows = docs.withColumns({"pool": F.coalesce(F.col(source), F.lit("")), "_h": F.xxhash64(F.col(doc_id), F.col(text))})
-    rows = rows.select(*dict.fromkeys([*carry, "pool", "_h"]), F.col(doc_id).alias("_id"))
+    rows, back = common.carried(docs, carry, OWN)
+    rows = rows.select(*back, F.coalesce(F.col(source), F.lit("")).alias("pool"), F.xxhash64(F.col(doc_id), F.col(text)).alias("_h"), F.col(doc_id).alias("_id"))
     if text not in carry:  # narrow rows are written once; wide ones are read again instead
         rows = common.settle(rows)
     sizes = {r.pool: r.n for r in rows.groupBy("pool").agg(F.count("*").alias("n")).collect()}
@@ -129,7 +131,7 @@ def mix(docs: DataFrame, weights: dict[str, float] | None = None, source: str =
     # A step is a slot at least, so a source's deadlines are apart; equal ones of several sources are told apart by number.
     due = F.shiftright((F.col("block_no") + 1) * F.col("_step"), STEP_BITS)
     out = out.withColumn("slot", F.coalesce(F.col("_slot"), F.lit(slots) + due * F.lit(len(names)) + F.col("_no")))
-    return out.select(*carry, "pool", "block_no", "slot", (F.col("slot") * block + F.col("_rank") % block).alias("place"), F.col("_slot").isNotNull().alias("in_mix"))
+    return out.select(*[F.col(n).alias(c) for n, c in back.items()], "pool", "block_no", "slot", (F.col("slot") * block + F.col("_rank") % block).alias("place"), F.col("_slot").isNotNull().alias("in_mix"))
 
 
 def op6_fair_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -139,7 +141,8 @@ def op6_fair_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 def mixed(docs: DataFrame, weights: dict[str, float] | None = None) -> DataFrame:
     """All rows in the order of the mix: range-partitioned and sorted by place."""
     wide = mix(docs, weights, carry=tuple(docs.columns))
-    return wide.repartitionByRange("place").sortWithinPartitions("place").select(*docs.columns)
+    named = [F.col(f"{c}_in" if c in OWN else c).alias(c) for c in docs.columns]
+    return wide.repartitionByRange("place").sortWithinPartitions("place").select(*named)
 
 
 def order_of(docs: DataFrame, weights: dict[str, float] | None = None) -> DataFrame:

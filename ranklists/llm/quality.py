@@ -3,8 +3,9 @@ a probability; hosts and paths within hosts get posterior rates that shrink towa
 above, the more the fewer documents they have; a document's final odds are the classifier's
 times the ratio of its path's posterior to the global rate.
 
-In ``documents`` the source is the host and the language is the section of its path (as in
-the addresses of ``pages``); other tables name their own columns.
+``documents`` has no addresses: there the source is the host and the language the section of
+its path, which is the first part of a path in the addresses of ``pages``. Tables with
+addresses give host and path by ``address``; pages_quality does so for ``pages``.
 
 A level's strength (how many documents its prior is worth) is estimated by moments from the
 spread of its groups' rates beyond sampling noise. All counts and sums are grouped over all
@@ -16,7 +17,9 @@ labelled documents (chosen by hash, so they stay the same); everything else cove
 
 Defined results: null text counts as empty; null host or path is a group of its own; rows
 without labels don't train; without any usable label every document gets the prior 0.5 and is
-kept; repeated rows each count; an empty table gives an empty result."""
+kept; repeated rows each count; a very long text is one row's work; further columns are ignored
+unless ``carry`` names them, and a carried column named like one of the result's own ends in
+_in; an empty table gives an empty result."""
 from __future__ import annotations
 
 import numpy as np
@@ -64,8 +67,8 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> np.ndarra
     few = labels.where("quality is not null and doc_id is not null").select(F.col("doc_id").alias("_l"), "quality")
     few = few.orderBy(F.xxhash64("_l"), "_l", "quality").limit(sample)  # at most ``sample`` rows are broadcast
     rows = docs.select("doc_id", "text").join(F.broadcast(few), F.col("doc_id") == F.col("_l"))
-    rows = rows.select("doc_id", "text", "quality").limit(2 * sample)
-    got = with_features(rows, "text").select("doc_id", "quality", F.col("_x").alias("x")).toArrow().sort_by([("doc_id", "ascending")])
+    rows = rows.select("doc_id", "text", "quality", F.xxhash64("text").alias("_h")).orderBy(F.xxhash64("doc_id"), "doc_id", "_h", "quality").limit(2 * sample)
+    got = with_features(rows, "text").select("doc_id", "quality", "_h", F.col("_x").alias("x")).toArrow().sort_by([("doc_id", "ascending"), ("_h", "ascending"), ("quality", "ascending")])
     if not got.num_rows:
         return np.zeros(FEATURES + 1)
     x = np.array(got.column("x").to_pylist())
@@ -125,19 +128,42 @@ def combined(rate: float) -> Column:
     return 1.0 / (1.0 + F.exp(-(logit(F.col("p")) + logit(path) - logit(F.lit(rate)))))
 
 
-def classify(docs: DataFrame, labels: DataFrame, host: Column | None = None, path: Column | None = None, carry: tuple[str, ...] = ("doc_id",), sample: int = SAMPLE) -> DataFrame:
-    """Carried columns, p (classifier), posterior and kept for every row."""
-    weights = train(docs, labels, sample)
+OWN = ("p", "posterior", "kept")
+
+
+def classify(docs: DataFrame, labels: DataFrame, host: Column | None = None, path: Column | None = None, carry: tuple[str, ...] = ("doc_id",), sample: int = SAMPLE, weights: np.ndarray | None = None, text: str = "text") -> DataFrame:
+    """Carried columns, p (classifier), posterior and kept for every row. ``weights`` are those of
+    a classifier fitted before (None: it is fitted to the labelled rows)."""
+    if weights is None:
+        weights = train(docs, labels, sample)
     host = F.col("source") if host is None else host
     path = F.col("lang") if path is None else path
-    rows = docs.select(*carry, host.alias("_host"), path.alias("_path"), F.col("text").alias("_text"))
-    keyed = probability(rows, "_text", weights).select(*carry, F.col("_host").alias("host"), F.col("_path").alias("path"), "p")
-    if "text" not in carry:  # narrow rows are written once; wide ones are scored again instead
+    rows, back = common.carried(docs, carry, OWN)
+    rows = rows.select(*back, host.alias("host"), path.alias("path"), F.col(text).alias("_text"))
+    keyed = probability(rows, "_text", weights).select(*back, "host", "path", "p")
+    if text not in carry:  # narrow rows are written once; wide ones are scored again instead
         keyed = common.settle(keyed)
     groups, rate = posteriors(keyed.select("host", "path", "p"))
     out = common.attach(keyed, groups, ["host", "path"]).withColumn("posterior", combined(rate))
-    return out.select(*carry, "p", "posterior", (F.col("posterior") >= KEEP_FROM).alias("kept"))
+    return out.select(*[F.col(n).alias(c) for n, c in back.items()], "p", "posterior", (F.col("posterior") >= KEEP_FROM).alias("kept"))
+
+
+def address(url: Column) -> tuple[Column, Column]:
+    """Host and first part of the path of an address, null where there is none."""
+    host = F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]+)", 1)
+    part = F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://[^/?#]+/([^/?#]*)/", 1)
+    return F.when(host != "", F.lower(host)), F.when(part != "", part)
 
 
 def op1_empirical_bayes_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(common.documents(spark, sf_dir), common.table(spark, sf_dir, "labels"))
+
+
+def pages_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same for web pages: the classifier is that of the documents, hosts and paths are those
+    of the addresses, the text is what stands outside of tags, scripts and styles."""
+    weights = train(common.documents(spark, sf_dir), common.table(spark, sf_dir, "labels"))
+    bare = F.regexp_replace("html", r"(?is)<(script|style)\b.*?</\1\s*>|<[^>]*>", " ")
+    pages = common.table(spark, sf_dir, "pages").withColumn("_bare", bare)
+    host, path = address(F.col("url"))
+    return classify(pages, common.table(spark, sf_dir, "labels"), host, path, ("page_id",), weights=weights, text="_bare")

@@ -5,6 +5,7 @@ from ranklists.llm import media, mixing, neardup, oracles, packing, pii, quality
 
 QUERIES = {
     "op1_empirical_bayes_quality": quality.op1_empirical_bayes_quality,
+    "pages_quality": quality.pages_quality,
     "op2_near_duplicates": neardup.op2_near_duplicates,
     "op3_repeated_passages": repeats.op3_repeated_passages,
     "op4_toxicity_chain": toxicity.op4_toxicity_chain,

@@ -65,6 +65,58 @@ def test_quality_shrinks_to_priors(spark, docs, labels, empty):
     assert (rich.s + rich.pk * rate) / (rich.n + rich.pk) > 0.7
 
 
+def test_posteriors_one_by_one(spark):
+    """Strengths, host and path posteriors and a document's own, against plain Python."""
+    rng = random.Random(7)
+    rows = []
+    for h in range(6):
+        for p in range(rng.randint(1, 4)):
+            mean = min(max(rng.gauss(0.5 + 0.08 * (h - 2), 0.2), 0.05), 0.95)
+            rows += [(f"h{h}" if h else None, f"p{p}", min(max(rng.gauss(mean, 0.15), 0.01), 0.99)) for _ in range(rng.choice([1, 2, 30, 80]))]
+    scored = spark.createDataFrame(rows, "host string, path string, p double")
+    groups, rate = quality.posteriors(scored)
+    got = common.attach(scored, groups, ["host", "path"]).withColumn("q", quality.combined(rate)).collect()
+
+    def sums(key):
+        out = {}
+        for r in rows:
+            n, t = out.get(key(r), (0, 0.0))
+            out[key(r)] = n + 1, t + r[2]
+        return out
+
+    def strength(own, prior):
+        n = sum(c for c, _ in own.values())
+        noise = sum(prior(g) * (1 - prior(g)) * c for g, (c, _) in own.items()) / n
+        q = sum(c * (t / c - prior(g)) ** 2 for g, (c, t) in own.items())
+        v = (q - len(own) * noise) / max(n - sum(c * c for c, _ in own.values()) / n, 1e-9)
+        return min(max(noise / v - 1, quality.STRENGTH[0]), quality.STRENGTH[1]) if v > 0 else quality.STRENGTH[1]
+
+    hosts, paths = sums(lambda r: r[0]), sums(lambda r: (r[0], r[1]))
+    all_rate = sum(r[2] for r in rows) / len(rows)
+    hk = strength(hosts, lambda g: all_rate)
+    host_post = {h: (t + hk * all_rate) / (c + hk) for h, (c, t) in hosts.items()}
+    pk = strength(paths, lambda g: host_post[g[0]])
+    logit = lambda x: math.log(x / (1 - x))
+    assert rate == pytest.approx(all_rate) and len(got) == len(rows)
+    for r in got:
+        (hc, ht), (pc, pt) = hosts[r.host], paths[r.host, r.path]
+        host = (ht - r.p + hk * all_rate) / (hc - 1 + hk)
+        path = (pt - r.p + pk * host) / (pc - 1 + pk)
+        assert r.q == pytest.approx(1 / (1 + math.exp(-(logit(r.p) + logit(path) - logit(all_rate)))))
+
+
+def test_quality_of_addresses_and_carried_names(spark, sf, docs, labels):
+    urls = spark.createDataFrame([("http://A.example.com/en/1?x", "a.example.com", "en"), ("https://b.org", "b.org", None), ("nonsense", None, None), (None, None, None)], "u string, h string, p string")
+    host, path = quality.address(F.col("u"))
+    assert all((r.h, r.p) == (r.a, r.b) for r in urls.select("h", "p", host.alias("a"), path.alias("b")).collect())
+    pages = quality.pages_quality(spark, sf)
+    assert pages.columns == ["page_id", "p", "posterior", "kept"] and pages.count() == common.table(spark, sf, "pages").count()
+    named = quality.classify(docs, labels, carry=("doc_id", "p", "kept", "lang"))
+    assert named.columns == ["doc_id", "p_in", "kept_in", "lang", "p", "posterior", "kept"] and named.where("p_in = 0.5 and kept_in = 'x'").count() > 50
+    twice = labels.union(labels.withColumn("quality", 1 - F.col("quality")))
+    assert (quality.train(docs.union(docs).repartition(3), twice) == quality.train(docs.union(docs).repartition(7), twice)).all()
+
+
 def test_quality_on_labelled_documents(spark, sf):
     sf = sf.replace("0.001", "0.01")
     out = quality.op1_empirical_bayes_quality(spark, sf).join(common.table(spark, sf, "labels"), "doc_id").collect()
@@ -306,6 +358,13 @@ def test_mix_places_every_row(docs, empty):
     assert mixing.mix(docs, {"a": 0.7, "b": 0.3}).count() == docs.count()
 
 
+def test_mix_keeps_carried_names_and_treats_null_as_empty(spark):
+    rows = spark.createDataFrame([(1, "a", None, "x"), (2, "b", "", "y"), (3, "c", "s", None)], "doc_id long, text string, source string, pool string")
+    got = mixing.mix(rows, carry=("doc_id", "pool", "source"))
+    assert got.columns[:4] == ["doc_id", "pool_in", "source", "pool"] and {r.doc_id: (r.pool_in, r.pool) for r in got.collect()} == {1: ("x", ""), 2: ("y", ""), 3: (None, "s")}
+    assert sorted(map(str, mixing.mixed(rows).collect())) == sorted(map(str, rows.collect()))
+
+
 def _mixed_blocks(spark, sizes, weights=None, block=1):
     own = [(i, f"t{i}", s) for i, s in enumerate(x for x, n in sizes.items() for _ in range(n))]
     rows = mixing.mix(spark.createDataFrame(own, "doc_id long, text string, source string"), weights, block=block).collect()
