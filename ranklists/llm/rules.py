@@ -2,17 +2,24 @@
 covariance determinant estimate for each language and source, and a Mahalanobis distance for
 each document's transformed statistics. DataFrame functions only.
 
-The estimate is the usual concentration: start from medians and median deviations, keep the
-three quarters of the group that lie nearest, take their mean and covariance, repeat. Each
-step is one grouped sum over five numbers a row; quantiles come from mergeable sketches, so
-a group with a third of all rows is pre-aggregated in every task like any other. Groups
-under MIN_GROUP rows use their language's estimate, over all its rows, then that of all rows
-of the table; a row enters the sums of each level that some group needs.
+The estimate looks for the SHARE of a group's rows whose covariance has the least determinant.
+It starts from several guesses at once (medians and median deviations; mean and covariance of
+all rows; of quarters drawn by hash). A concentration step keeps the rows nearest to a guess
+and takes their mean and covariance, which never raises the determinant. After FIRST_STEPS
+steps of all guesses each group goes on with the one of least determinant, until no group's
+determinant falls any more. The covariance is multiplied by the factor that makes it
+consistent at the normal distribution, and FLOOR squared is added to its diagonal: a
+regularised determinant, defined also where a statistic hardly varies in a group.
+
+Each step is one grouped quantile and one grouped sum over a few numbers a row. Quantiles come
+from mergeable sketches (exact up to about ACCURACY rows a group), so a group with a third of
+all rows is pre-aggregated in every task like any other. Groups under MIN_GROUP rows use their
+language's estimate, over all its rows, then that of all rows of the table; a row enters the
+sums of each level that some group needs.
 
 Defined results: null text has no words and fails; null language or source is a group of its
-own; repeated rows each count; an empty table gives an empty result; further columns are
-ignored. A group whose statistics hardly vary is measured against floors of the deviations
-(FLOOR), so a distance is always defined."""
+own; repeated rows each count; a very long text is one row's work; further columns are
+ignored, whatever their names; an empty table gives an empty result."""
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -25,13 +32,17 @@ STATS = ["_x0", "_x1", "_x2", "_x3"]
 #: rate, log rate of repeated lines, log rate of capitals. Each statistic alone can exceed the
 #: cut: rates reach log(101), which is 9 floors or more.
 FLOOR = [0.12, 0.4, 0.5, 0.45]
-MIN_GROUP = 200
+#: Ten rows a dimension.
+MIN_GROUP = 40
 SHARE = 0.75
-STEPS = 2
+#: Guesses drawn by hash beside the two fixed ones; steps of all guesses; most steps of the best.
+DRAWN, FIRST_STEPS, LAST_STEPS = 2, 2, 12
+#: A group has converged once the logarithm of its determinant falls by less.
+SETTLED = 1e-6
 #: Quantiles of the chi-square distribution with four degrees of freedom at SHARE and at one
-#: in a million above.
-CHI_SHARE, CHI_CUT = 5.3853, 33.377
-ACCURACY = 2000
+#: in a million above; SHARE over the share of the one with six degrees below the first.
+CHI_SHARE, CHI_CUT, CONSISTENT = 5.3853, 33.377, 1.4864
+ACCURACY = 5000
 
 
 def base_columns(df: DataFrame, text: str = "text") -> DataFrame:
@@ -84,53 +95,102 @@ def _group(df: DataFrame, lang: str, source: str) -> DataFrame:
     return common.attach(df, common.settle(groups), ["_lang", "_src"]).drop("_lang", "_src")
 
 
-def _shape(moments: DataFrame) -> DataFrame:
-    """Means and the lower triangle of the Cholesky factor of covariance plus squared floors."""
-    d = len(STATS)
+D = len(STATS)
+PAIRS = [(i, j) for i in range(D) for j in range(i + 1)]
+
+
+def _sums(where: list[Column]) -> list[Column]:
+    """Count, means and mean products of the rows that each condition takes."""
+    out = []
+    for s, take in enumerate(where):
+        out.append(F.count_if(take).alias(f"_k{s}"))
+        out += [F.avg(F.when(take, F.col(x))).alias(f"_m{s}_{i}") for i, x in enumerate(STATS)]
+        out += [F.avg(F.when(take, F.col(STATS[i]) * F.col(STATS[j]))).alias(f"_s{s}_{i}{j}") for i, j in PAIRS]
+    return out
+
+
+def _shapes(moments: DataFrame, guesses: int) -> DataFrame:
+    """For each guess the means, the lower triangle of the Cholesky factor of the regularised
+    covariance and the logarithm of its determinant."""
     out = moments
-    for i in range(d):
-        for j in range(i + 1):
-            cov = F.greatest(F.col(f"_s{i}{j}") / F.col("_k") - F.col(f"_m{i}") * F.col(f"_m{j}"), F.lit(0.0)) if i == j else F.col(f"_s{i}{j}") / F.col("_k") - F.col(f"_m{i}") * F.col(f"_m{j}")
-            rest = cov + (FLOOR[i] ** 2 if i == j else 0.0)
+    for s in range(guesses):
+        for i, j in PAIRS:
+            cov = F.col(f"_s{s}_{i}{j}") - F.col(f"_m{s}_{i}") * F.col(f"_m{s}_{j}")
+            rest = CONSISTENT * F.greatest(cov, F.lit(0.0)) + FLOOR[i] ** 2 if i == j else CONSISTENT * cov
             for k in range(j):
-                rest = rest - F.col(f"_c{i}{k}") * F.col(f"_c{j}{k}")
-            out = out.withColumn(f"_c{i}{j}", F.sqrt(F.greatest(rest, F.lit(1e-4))) if i == j else rest / F.col(f"_c{j}{j}"))
-    return out.select("_g", *[f"_m{i}" for i in range(d)], *[f"_c{i}{j}" for i in range(d) for j in range(i + 1)])
+                rest = rest - F.col(f"_c{s}_{i}{k}") * F.col(f"_c{s}_{j}{k}")
+            out = out.withColumn(f"_c{s}_{i}{j}", F.sqrt(F.greatest(rest, F.lit(1e-6))) if i == j else rest / F.col(f"_c{s}_{j}{j}"))
+        out = out.withColumn(f"_d{s}", 2.0 * sum((F.log(f"_c{s}_{i}{i}") for i in range(D)), F.lit(0.0)))
+    return out.select("_g", *[c for s in range(guesses) for c in _columns(s)])
+
+
+def _columns(s: int) -> list[str]:
+    return [*[f"_m{s}_{i}" for i in range(D)], *[f"_c{s}_{i}{j}" for i, j in PAIRS], f"_d{s}"]
 
 
-def _distance() -> Column:
+def _distance(s: int = 0) -> Column:
+    """Squared Mahalanobis distance to a guess."""
     ys: list[Column] = []
     for i, x in enumerate(STATS):
-        y = F.col(x) - F.col(f"_m{i}")
+        y = F.col(x) - F.col(f"_m{s}_{i}")
         for k, before in enumerate(ys):
-            y = y - F.col(f"_c{i}{k}") * before
-        ys.append(y / F.col(f"_c{i}{i}"))
-    total = ys[0] * ys[0]
-    for y in ys[1:]:
-        total = total + y * y
-    return total
+            y = y - F.col(f"_c{s}_{i}{k}") * before
+        ys.append(y / F.col(f"_c{s}_{i}{i}"))
+    return sum((y * y for y in ys[1:]), ys[0] * ys[0])
+
+
+def _guesses(rows: DataFrame) -> DataFrame:
+    """The starting shapes of each group: 0 from medians, 1 from all rows, the others from rows
+    drawn by hash (those of 0 where a group has none drawn)."""
+    drawn = [F.pmod(F.xxhash64(*STATS, F.lit(s)), F.lit(4)) == 0 for s in range(DRAWN)]
+    middle = [F.percentile_approx(x, 0.5, ACCURACY).alias(f"_mid{i}") for i, x in enumerate(STATS)]
+    moments = common.settle(rows.groupBy("_g").agg(*middle, *_sums([F.lit(True), *drawn])))
+    off = common.attach(rows, moments.select("_g", *[f"_mid{i}" for i in range(D)]), ["_g"])
+    mad = common.settle(off.groupBy("_g").agg(*[F.percentile_approx(F.abs(F.col(x) - F.col(f"_mid{i}")), 0.5, ACCURACY).alias(f"_a{i}") for i, x in enumerate(STATS)]))
+    both = common.attach(moments, mad, ["_g"])
+    cols = [F.col(f"_mid{i}").alias(f"_m0_{i}") for i in range(D)]
+    for i, j in PAIRS:
+        spread = F.pow(1.4826 * F.col(f"_a{i}"), F.lit(2.0)) / CONSISTENT if i == j else F.lit(0.0)
+        cols.append((spread + F.col(f"_mid{i}") * F.col(f"_mid{j}")).alias(f"_s0_{i}{j}"))
+    for s in range(1 + DRAWN):  # moved up by one guess
+        few = F.col(f"_k{s}") < 2
+        cols += [F.when(few, F.col(f"_mid{i}")).otherwise(F.col(f"_m{s}_{i}")).alias(f"_m{s + 1}_{i}") for i in range(D)]
+        cols += [F.when(few, F.col(f"_mid{i}") * F.col(f"_mid{j}")).otherwise(F.col(f"_s{s}_{i}{j}")).alias(f"_s{s + 1}_{i}{j}") for i, j in PAIRS]
+    out = common.settle(_shapes(both.select("_g", *cols), 2 + DRAWN))
+    common.discard(moments, mad)
+    return out
+
+
+def _step(rows: DataFrame, shapes: DataFrame, guesses: int) -> DataFrame:
+    """One concentration of every guess."""
+    at = common.attach(rows, shapes, ["_g"]).select("_g", *STATS, *[_distance(s).alias(f"_q{s}") for s in range(guesses)])
+    edges = common.settle(at.groupBy("_g").agg(*[F.percentile_approx(f"_q{s}", SHARE, ACCURACY).alias(f"_edge{s}") for s in range(guesses)]))
+    near = common.attach(at, edges, ["_g"])
+    out = common.settle(_shapes(near.groupBy("_g").agg(*_sums([F.col(f"_q{s}") <= F.col(f"_edge{s}") for s in range(guesses)])), guesses))
+    common.discard(edges, shapes)
+    return out
 
 
 def estimate(rows: DataFrame) -> DataFrame:
-    """MCD location and shape of each group _g over STATS, with the factor _f that makes
-    distances comparable to a chi-square: one row a group."""
-    d = len(STATS)
-    mid = rows.groupBy("_g").agg(*[F.percentile_approx(x, 0.5, ACCURACY).alias(f"_m{i}") for i, x in enumerate(STATS)])
-    mid = common.settle(mid)
-    off = common.attach(rows, mid, ["_g"])
-    mad = off.groupBy("_g").agg(*[F.percentile_approx(F.abs(F.col(x) - F.col(f"_m{i}")), 0.5, ACCURACY).alias(f"_a{i}") for i, x in enumerate(STATS)])
-    start = common.attach(mid, common.settle(mad), ["_g"])
-    shape = start.select("_g", *[f"_m{i}" for i in range(d)], *[(F.sqrt((1.4826 * F.col(f"_a{i}")) ** 2 + FLOOR[i] ** 2) if i == j else F.lit(0.0)).alias(f"_c{i}{j}") for i in range(d) for j in range(i + 1)])
-    for _ in range(STEPS):
-        at = common.attach(rows, common.settle(shape), ["_g"]).select("_g", *STATS, _distance().alias("_q"))
-        near = common.settle(at.groupBy("_g").agg(F.percentile_approx("_q", SHARE, ACCURACY).alias("_edge")))
-        chosen = common.attach(at, near, ["_g"]).where("_q <= _edge")
-        sums = [F.sum(F.col(STATS[i]) * F.col(STATS[j])).alias(f"_s{i}{j}") for i in range(d) for j in range(i + 1)]
-        shape = _shape(chosen.groupBy("_g").agg(F.count("*").alias("_k"), *[F.avg(x).alias(f"_m{i}") for i, x in enumerate(STATS)], *sums))
-    shape = common.settle(shape)
-    at = common.attach(rows, shape, ["_g"]).select("_g", _distance().alias("_q"))
+    """MCD location and shape of each group _g over STATS (guess 0 of the columns), with the
+    factor _f by which distances of the SHARE nearest rows exceed those of a normal group."""
+    shapes, guesses = _guesses(rows), 2 + DRAWN
+    for _ in range(FIRST_STEPS):
+        shapes = _step(rows, shapes, guesses)
+    least = F.least(*[f"_d{s}" for s in range(guesses)])
+    pick = [F.coalesce(*[F.when(F.col(f"_d{s}") == least, F.col(c)) for s, c in enumerate(names)]).alias(names[0]) for names in zip(*[_columns(s) for s in range(guesses)], strict=True)]
+    best = common.settle(shapes.select("_g", *pick))
+    common.discard(shapes)
+    for _ in range(LAST_STEPS):
+        was = common.settle(best.select("_g", F.col("_d0").alias("_was")))
+        best = _step(rows, best, 1)
+        falls = common.attach(best, was, ["_g"]).agg(F.max(F.col("_was") - F.col("_d0"))).first()[0]
+        common.discard(was)
+        if falls is None or falls < SETTLED:
+            break
+    at = common.attach(rows, best, ["_g"]).select("_g", _distance().alias("_q"))
     scale = at.groupBy("_g").agg((F.greatest(F.percentile_approx("_q", SHARE, ACCURACY), F.lit(CHI_SHARE)) / CHI_SHARE).alias("_f"))
-    return common.attach(shape, common.settle(scale), ["_g"])
+    return common.attach(best, common.settle(scale), ["_g"])
 
 
 def apply_rules(docs: DataFrame, lang: str = "lang", source: str = "source", carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:

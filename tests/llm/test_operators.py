@@ -312,6 +312,56 @@ def test_outliers_leave_their_group(spark):
     assert all(k for i, k in got.items() if i < 1000) and not any(k for i, k in got.items() if i >= 1000)
 
 
+def _mcd(x, starts, rng):
+    """Least regularised determinant over many random starts, each concentrated to the end."""
+    n, d = x.shape
+    floor = np.diag(np.square(rules.FLOOR))
+    best = None
+    for _ in range(starts):
+        own = x[rng.choice(n, d + 1, replace=False)]
+        last = np.inf
+        while True:
+            mean, cov = own.mean(0), rules.CONSISTENT * np.cov(own.T, bias=True) + floor
+            det = np.linalg.slogdet(cov)[1]
+            if det >= last - 1e-12:
+                break
+            last = det
+            q = np.einsum("ij,jk,ik->i", x - mean, np.linalg.inv(cov), x - mean)
+            own = x[q <= np.sort(q)[math.ceil(rules.SHARE * n) - 1]]
+            if len(own) < math.ceil(rules.SHARE * n):
+                break
+        mean, cov = own.mean(0), rules.CONSISTENT * np.cov(own.T, bias=True) + floor
+        det = np.linalg.slogdet(cov)[1]
+        if best is None or det < best[0]:
+            q = np.einsum("ij,jk,ik->i", x - mean, np.linalg.inv(cov), x - mean)
+            f = max(np.sort(q)[math.ceil(rules.SHARE * n) - 1], rules.CHI_SHARE) / rules.CHI_SHARE
+            best = det, q / f
+    return best
+
+
+def test_least_determinant_and_verdicts_against_numpy(spark):
+    """Small groups with outliers in a corner, on one statistic, and with a statistic that never
+    varies: the determinant is the least that many random starts find, the verdicts are the same."""
+    rng = np.random.default_rng(11)
+    data = {}
+    for g, (n, bad) in enumerate([(60, 12), (90, 0), (150, 30), (400, 60)]):
+        mix = rng.normal(size=(4, 4))
+        x = rng.normal(size=(n, 4)) @ mix * 0.4 + rng.normal(size=4)
+        x[:bad] += np.array([0, 0, 9, 0]) if g == 2 else np.array([7, -7, 6, 5])
+        if g == 3:
+            x[:, 1] = 0.25
+        data[f"g{g}"] = x
+    rows = [(g, i, *map(float, r)) for g, x in data.items() for i, r in enumerate(x)]
+    df = spark.createDataFrame(rows, "_g string, i int, _x0 double, _x1 double, _x2 double, _x3 double")
+    shape = rules.estimate(df)
+    got = common.attach(df, shape, ["_g"]).select("_g", "i", "_d0", (rules._distance() / F.col("_f")).alias("q")).collect()
+    for g, x in data.items():
+        det, q = _mcd(x, 300, np.random.default_rng(5))
+        own = {r.i: r for r in got if r._g == g}
+        assert own[0]._d0 <= det + 1e-3, (g, own[0]._d0, det)
+        assert {i for i, r in own.items() if r.q > rules.CHI_CUT} == set(np.flatnonzero(q > rules.CHI_CUT)), g
+
+
 def test_rare_sources_are_measured_against_their_language(spark):
     rng = random.Random(4)
     text = lambda end="": " ".join("".join(rng.choice("abcdefgh") for _ in range(rng.randint(3, 8))) + end for _ in range(60))
