@@ -5,22 +5,32 @@ coefficients (the unit in which the format is lossless). Reading accumulates the
 coefficient arrays, gives the bytes back and, after an inverse transform and chroma
 upsampling, a full-resolution RGB tensor from which the features come.
 
+The query writes the files to a table in the shared folder first and reads that table back;
+its result holds the tensors beside the digests.
+
 Defined results: null text is empty (one fill of 576 bytes); equal texts give equal files and
-features; repeated rows are each encoded; an empty table gives an empty result."""
+features; repeated rows are each encoded; a very long text is one file, coded and read in one
+task, and leaves it in a batch of its own; further columns are ignored unless ``carry`` names
+them, and a carried column named like one of the result's own ends in _in; an empty table
+gives an empty result."""
 from __future__ import annotations
 
 import hashlib
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, IntegerType, LongType, StringType, StructField, StructType
 
 from ranklists.llm import common, jpeg
 
 FILL, UNIT = b"\xff", 576
+#: Rows of a batch of texts, and bytes of files or tensors after which a batch ends.
+BATCH, BATCH_BYTES = 2000, 4 << 20
+_ARROW = {"long": pa.int64(), "integer": pa.int32(), "string": pa.string(), "binary": pa.binary()}
 
 
 def payload_of(text: bytes | None) -> bytes:
@@ -28,34 +38,51 @@ def payload_of(text: bytes | None) -> bytes:
     return raw + FILL * (max(UNIT, -(-len(raw) // UNIT) * UNIT) - len(raw))
 
 
-def encode_texts(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """Carried columns, n_bytes and media (the file)."""
-    rows = df.select(*carry, F.col(text).cast("binary").alias("_raw"))
-    schema = rows.drop("_raw").schema.add("n_bytes", "long").add("media", "binary")
+def _mapped(rows: DataFrame, back: dict[str, str], made: str, one: Callable[[bytes | None], tuple]) -> DataFrame:
+    """The frame's columns but for the last, under the names in ``back``, and the columns ``made``
+    that ``one`` gives for the last one's value. Batches end at BATCH_BYTES of bytes made."""
+    kept = rows.drop(rows.columns[-1])
+    out = StructType([*kept.schema.fields, *_columns(made)])
+    kinds = [_ARROW[f.dataType.typeName()] for f in _columns(made)]
+    names = out.names
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             k = batch.num_columns - 1
-            raw = batch.column(k).to_pylist()
-            yield pa.RecordBatch.from_arrays([*batch.columns[:k], pa.array([len(r or b"") for r in raw], pa.int64()), pa.array([jpeg.write(payload_of(r)) for r in raw], pa.binary())], [*batch.schema.names[:k], "n_bytes", "media"])
+            held, size, at = [], 0, 0
+            for r, value in enumerate(batch.column(k)):
+                held.append(one(value.as_py()))
+                size += sum(len(x) for x in held[-1] if isinstance(x, bytes))
+                if size >= BATCH_BYTES or r + 1 == batch.num_rows:
+                    cols = [pa.array([h[i] for h in held], kind) for i, kind in enumerate(kinds)]
+                    yield pa.RecordBatch.from_arrays([*(c.slice(at, len(held)) for c in batch.columns[:k]), *cols], names)
+                    held, size, at = [], 0, r + 1
 
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(run, out).withColumnsRenamed(back)
+
+
+def _columns(made: str) -> list[StructField]:
+    kinds = {"long": LongType(), "int": IntegerType(), "string": StringType(), "binary": BinaryType()}
+    return [StructField(n, kinds[kind]) for n, kind in (x.split() for x in made.split(", "))]
+
+
+def encode_texts(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """Carried columns, n_bytes and media (the file)."""
+    rows, back = common.carried(df, carry, ("n_bytes", "media"))
+    rows = rows.select(*back, F.col(text).cast("binary").alias("_raw"))
+    return _mapped(rows, back, "n_bytes long, media binary", lambda raw: (len(raw or b""), jpeg.write(payload_of(raw))))
 
 
 def decode_media(df: DataFrame, media: str = "media", carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """Carried columns, payload, height, width and tensor (height x width x 3 bytes)."""
-    rows = df.select(*carry, media)
-    schema = rows.drop(media).schema.add("payload", "binary").add("height", "integer").add("width", "integer").add("tensor", "binary")
+    rows, back = common.carried(df, carry, ("payload", "height", "width", "tensor"))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            k = batch.num_columns - 1
-            for r in range(batch.num_rows):
-                image = jpeg.read(batch.column(k)[r].as_py())
-                tensor = jpeg.rgb(image)
-                yield pa.RecordBatch.from_arrays([*(c.slice(r, 1) for c in batch.columns[:k]), pa.array([jpeg.carried(image)], pa.binary()), pa.array([tensor.shape[0]], pa.int32()), pa.array([tensor.shape[1]], pa.int32()), pa.array([tensor.tobytes()], pa.binary())], [*batch.schema.names[:k], "payload", "height", "width", "tensor"])
+    def one(stored: bytes) -> tuple:
+        image = jpeg.read(stored)
+        tensor = jpeg.rgb(image)
+        return jpeg.carried(image), tensor.shape[0], tensor.shape[1], tensor.tobytes()
 
-    return rows.mapInArrow(run, schema)
+    return _mapped(rows.select(*back, media), back, "payload binary, height int, width int, tensor binary", one)
 
 
 def feature_of(tensor: np.ndarray) -> str:
@@ -65,29 +92,25 @@ def feature_of(tensor: np.ndarray) -> str:
     return f"{tensor.shape[1]}x{tensor.shape[0]}:{':'.join(map(str, sums.tolist()))}:{int(np.abs(np.diff(green, axis=1)).sum(dtype=np.int64))}"
 
 
-def digest(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """Encodes, reads the stored file back and reports both; files don't leave the task."""
-    rows = df.select(*carry, F.col(text).cast("binary").alias("_raw"))
-    names = ["n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
-    kinds = ["long", "long", "string", "long", "long", "string", "string"]
-    schema = rows.drop("_raw").schema
-    for n, kind in zip(names, kinds, strict=True):
-        schema = schema.add(n, kind)
-
-    def one(raw: bytes | None) -> tuple:
-        stored = jpeg.write(payload_of(raw))
+DIGEST = "payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, height int, width int, tensor binary"
+
+
+def described(df: DataFrame, media: str = "media", carry: tuple[str, ...] = ("doc_id", "n_bytes")) -> DataFrame:
+    """Reads files: carried columns, digests of payload and file, features and the tensor."""
+    rows, back = common.carried(df, carry, tuple(x.split()[0] for x in DIGEST.split(", ")))
+
+    def one(stored: bytes) -> tuple:
         image = jpeg.read(stored)
-        back = jpeg.carried(image)
-        return (len(raw or b""), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-32:]), len(stored), hashlib.sha256(stored).hexdigest(), feature_of(jpeg.rgb(image)))
+        raw, tensor = jpeg.carried(image), jpeg.rgb(image)
+        return len(raw), hashlib.sha256(raw).hexdigest(), zlib.crc32(raw[-32:]), len(stored), hashlib.sha256(stored).hexdigest(), feature_of(tensor), tensor.shape[0], tensor.shape[1], tensor.tobytes()
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            k = batch.num_columns - 1
-            got = [one(r.as_py()) for r in batch.column(k)]
-            cols = [pa.array([g[i] for g in got], pa.string() if kind == "string" else pa.int64()) for i, kind in enumerate(kinds)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:k], *cols], [*batch.schema.names[:k], *names])
+    return _mapped(rows.select(*back, media), back, DIGEST, one)
 
-    return rows.mapInArrow(run, schema)
+
+def digest(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """Files written as a table of the shared folder, read back and described."""
+    stored = common.settle(encode_texts(df, text, carry), BATCH)
+    return described(stored, carry=tuple(stored.columns[:-1]))
 
 
 def op8_progressive_media(spark: SparkSession, sf_dir: str) -> DataFrame:
