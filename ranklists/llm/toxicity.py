@@ -8,11 +8,14 @@ a likely sign of hostile boilerplate) and toxic.
 
 Models are fitted on the driver to at most SAMPLE labelled documents, chosen by hash; words
 enter the vocabulary if MIN_DOCS of them have the word, the VOCABULARY that tell most about
-any category (by chi-square) stay. Scoring covers every whole text of every document.
+any category (by chi-square) stay. A model that judges a fold chooses its words without that
+fold. Scoring covers every whole text of every document.
 
 Defined results: null text is empty and gets the base rates; rows whose label is null don't
-train that category; without usable labels all probabilities are 0.5 and nothing is toxic;
-every row gives one row, repeated or not; an empty table gives an empty result."""
+train that category; a document labelled twice trains twice; without usable labels all
+probabilities are 0.5 and nothing is toxic; every row gives one row, repeated or not; a very
+long text is one row's work; further columns are ignored unless ``carry`` names them, and a
+carried column named like a result's own ends in _in; an empty table gives an empty result."""
 from __future__ import annotations
 
 import re
@@ -50,7 +53,7 @@ class Chain:
         self.models = models
 
     def __call__(self, texts: list[str | None]) -> np.ndarray:
-        rows, cols = _pairs(texts, self.index)
+        rows, cols = _pairs([tokens(t) for t in texts], self.index)
         n = len(texts)
         out = np.zeros((n, len(self.models)))
         for c, (w, v, b) in enumerate(self.models):
@@ -58,26 +61,27 @@ class Chain:
         return out
 
 
-def _pairs(texts: list[str | None], index: dict[str, int]) -> tuple[np.ndarray, np.ndarray]:
+def _pairs(texts: list[set[str]], index: dict[str, int]) -> tuple[np.ndarray, np.ndarray]:
     rows, cols = [], []
     for r, t in enumerate(texts):
-        own = [index[w] for w in tokens(t) if w in index]
+        own = [index[w] for w in t if w in index]
         own.sort()
         rows += [r] * len(own)
         cols += own
     return np.array(rows, np.int64), np.array(cols, np.int64)
 
 
-def _vocabulary(texts: list[str | None], labels: np.ndarray) -> list[str]:
+def _vocabulary(texts: list[set[str]], labels: np.ndarray) -> list[str]:
     counts: dict[str, np.ndarray] = {}
     c = labels.shape[1]
     hot = np.nan_to_num(labels).astype(int)
-    for t, y in zip(texts, hot, strict=True):
-        for w in tokens(t):
-            if w not in counts:
-                counts[w] = np.zeros(c + 1, np.int64)
-            counts[w][:c] += y
-            counts[w][c] += 1
+    one = np.column_stack([hot, np.ones(len(hot), int)])
+    for t, y in zip(texts, one, strict=True):
+        for w in t:
+            if w in counts:
+                counts[w] += y
+            else:
+                counts[w] = y.copy()
     words = sorted(w for w, k in counts.items() if k[c] >= MIN_DOCS)
     if not words:
         return []
@@ -89,28 +93,37 @@ def _vocabulary(texts: list[str | None], labels: np.ndarray) -> list[str]:
     return [words[i] for i in sorted(best)]
 
 
+def folds(ids: list[int]) -> np.ndarray:
+    return np.array([xxhash.xxh3_64_intdigest(str(i).encode()) % FOLDS for i in ids])
+
+
+def fold_words(texts: list[set[str]], labels: np.ndarray, fold: np.ndarray) -> list[list[str]]:
+    """For each fold the words chosen without it."""
+    return [_vocabulary([t for t, f in zip(texts, fold, strict=True) if f != own], labels[fold != own]) for own in range(FOLDS)]
+
+
 def fit_chain(ids: list[int], texts: list[str | None], labels: np.ndarray) -> Chain:
     """labels: one column a category, NaN where unknown."""
-    words = _vocabulary(texts, labels)
-    index = {w: i for i, w in enumerate(words)}
-    rows, cols = _pairs(texts, index)
-    n, d = len(texts), max(len(words), 1)
-    fold = np.array([xxhash.xxh3_64_intdigest(str(i).encode()) % FOLDS for i in ids])
+    bags, fold = [tokens(t) for t in texts], folds(ids)
+    words = _vocabulary(bags, labels)
+    rows, cols = _pairs(bags, {w: i for i, w in enumerate(words)})
+    apart = [(len(own), *_pairs(bags, {w: i for i, w in enumerate(own)})) for own in fold_words(bags, labels, fold)] if labels.shape[1] > 1 else []
+    n = len(texts)
     earlier, models = np.zeros((n, 0)), []
     for c in range(labels.shape[1]):
         known = ~np.isnan(labels[:, c])
 
-        def fit(use: np.ndarray, c: int = c, earlier: np.ndarray = earlier) -> tuple[np.ndarray, np.ndarray, float]:
+        def fit(use: np.ndarray, d: int, rows: np.ndarray, cols: np.ndarray, c: int = c, earlier: np.ndarray = earlier) -> tuple[np.ndarray, np.ndarray, float]:
             at = np.cumsum(use) - 1
             mine = use[rows]
-            return linear.fit_sparse(at[rows[mine]], cols[mine], int(use.sum()), d, earlier[use], labels[use, c])
+            return linear.fit_sparse(at[rows[mine]], cols[mine], int(use.sum()), max(d, 1), earlier[use], labels[use, c])
 
-        models.append(fit(known))
+        models.append(fit(known, len(words), rows, cols))
         if c + 1 < labels.shape[1]:
             held = np.zeros(n)
-            for f in range(FOLDS):
-                w, v, b = fit(known & (fold != f))
-                z = np.bincount(rows, w[cols], n) + earlier @ v + b
+            for f, (d, r, k) in enumerate(apart):
+                w, v, b = fit(known & (fold != f), d, r, k)
+                z = np.bincount(r, w[k], n) + earlier @ v + b
                 held[fold == f] = linear.sigmoid(z)[fold == f]
             earlier = np.column_stack([earlier, held])
     return Chain(words, models)
@@ -119,8 +132,10 @@ def fit_chain(ids: list[int], texts: list[str | None], labels: np.ndarray) -> Ch
 def train(docs: DataFrame, labels: DataFrame, chain: tuple = CHAIN, sample: int = SAMPLE) -> Chain:
     cols = [F.when(F.col(col).isNotNull(), (F.col(col) == hit).cast("double")).alias(name) for name, col, hit in chain]
     few = labels.where("doc_id is not null").select(F.col("doc_id").alias("_l"), *cols).orderBy(F.xxhash64("_l"), "_l").limit(sample)
-    rows = docs.select("doc_id", "text").join(F.broadcast(few), F.col("doc_id") == F.col("_l")).drop("_l").limit(2 * sample)
-    got = rows.toArrow().sort_by([("doc_id", "ascending")])
+    rows = docs.select("doc_id", "text").join(F.broadcast(few), F.col("doc_id") == F.col("_l")).drop("_l")
+    names = [name for name, _, _ in chain]
+    rows = rows.withColumn("_h", F.xxhash64("text", *names)).orderBy(F.xxhash64("doc_id"), "doc_id", "_h").limit(2 * sample)
+    got = rows.toArrow().sort_by([("doc_id", "ascending"), ("_h", "ascending")])
     if not got.num_rows:
         return Chain([], [(np.zeros(1), np.zeros(c), 0.0) for c in range(len(chain))])
     y = np.column_stack([np.array([np.nan if v is None else v for v in got.column(name).to_pylist()], float) for name, _, _ in chain])
@@ -130,7 +145,8 @@ def train(docs: DataFrame, labels: DataFrame, chain: tuple = CHAIN, sample: int
 def score(docs: DataFrame, model: Chain, chain: tuple = CHAIN, carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """Carried columns and p_<category> for every row."""
     names = [f"p_{name}" for name, _, _ in chain]
-    rows = docs.select(*carry, F.col("text").alias("_text"))
+    rows, back = common.carried(docs, carry, tuple(names))
+    rows = rows.select(*back, F.col("text").alias("_text"))
     schema = rows.drop("_text").schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -141,7 +157,7 @@ def score(docs: DataFrame, model: Chain, chain: tuple = CHAIN, carry: tuple[str,
 
     for n in names:
         schema = schema.add(n, "double")
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(run, schema).withColumnsRenamed(back)
 
 
 def op4_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
