@@ -2,8 +2,9 @@
 move the score. DataFrame functions only.
 
 Defined results: a null text is the empty text and has no spans; every row gives one row,
-repeated rows included; an empty table gives an empty result; extra columns are ignored
-unless ``carry`` names them."""
+repeated rows included; a very long text or one with very many matches takes time near linear
+in both; extra columns are ignored unless ``carry`` names them; an empty table gives an empty
+result."""
 from __future__ import annotations
 
 from collections.abc import Callable

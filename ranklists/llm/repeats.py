@@ -22,7 +22,8 @@ Matches never cross documents; overlaps count; the input decides, not what is le
 identified by the MD5 of their bytes, strings by 64-bit hashes within an anchor group.
 
 Defined results: null text is empty; texts under LENGTH bytes lose nothing; copies of a long
-enough text are repeated throughout; an empty table gives an empty result."""
+enough text are repeated throughout; very long texts are cut into overlapping blocks; further
+columns are ignored unless ``carry`` names them; an empty table gives an empty result."""
 from __future__ import annotations
 
 import hashlib

@@ -3,7 +3,9 @@ only blobs that the ledger does not hold at this rule version are scanned, once
 findings are joined back to every path. DataFrame functions only.
 
 Defined results: a null text is the empty blob; repeated rows and rows with null columns each
-give one row; an empty table gives an empty result; other columns are ignored."""
+give one row; a very long text is one blob, scanned in one task in time near linear in its
+length and matches; other columns are ignored, whatever their names; an empty table gives an
+empty result."""
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -54,6 +56,21 @@ def extend_ledger(versions: DataFrame, ledger: DataFrame | None = None, text: st
     return _scan(blobs.withColumn("_first", first).where("_first = 1").drop("_first"), rule_version)
 
 
+def update_ledger(versions: DataFrame, path: str, text: str = "text", rule_version: int = RULE_VERSION) -> tuple[DataFrame, int]:
+    """The stored ledger, extended by the versions that it lacks at this rule version, and how
+    many blobs were scanned for it. New rows are written apart first, so a run that fails half
+    way leaves the ledger as it was; ``path`` is in a folder that all executors share."""
+    spark = versions.sparkSession
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    old = spark.read.schema(LEDGER).parquet(path) if where.getFileSystem(spark._jsc.hadoopConfiguration()).exists(where) else None
+    fresh = common.settle(extend_ledger(versions, old, text, rule_version))
+    scanned = fresh.count()
+    if scanned or old is None:
+        fresh.write.mode("append").parquet(path)
+    common.discard(fresh)
+    return spark.read.schema(LEDGER).parquet(path), scanned
+
+
 def findings(rows: DataFrame, ledger: DataFrame, text: str = "text") -> DataFrame:
     """All columns of the rows and the findings of their blob, by content address."""
     own = ledger.withColumnRenamed("blob", "_blob")
@@ -61,10 +78,12 @@ def findings(rows: DataFrame, ledger: DataFrame, text: str = "text") -> DataFram
 
 
 def op9_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Findings of every document. The ledger is a written table, so that its join with the
-    documents may be split where thousands of copies share a blob."""
+    """Findings of every document, from a stored ledger that is new (a second run over the same
+    path would scan what has come since). As a written table its join with the documents may
+    be split where thousands of copies share a blob."""
     docs = common.documents(spark, sf_dir)
-    ledger = common.settle(extend_ledger(docs).drop("found"))
+    ledger, _ = update_ledger(docs, common.settled_path(spark))
+    ledger = ledger.where(F.col("rule_version") == RULE_VERSION).drop("found")
     named = docs.select("doc_id", blob_of(F.col("text")).alias("blob"))
     own = ledger.withColumnRenamed("blob", "_blob")
     joined = named.join(own, F.col("blob") == F.col("_blob"), "left")

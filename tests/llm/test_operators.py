@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -270,6 +271,10 @@ def test_toxicity(spark, sf, docs, labels, empty):
     held = toxicity.score(all_docs, model).join(known.where("doc_id % 3 = 0"), "doc_id").collect()
     assert sum((r.p_toxic > toxicity.TOXIC_FROM) == (r.toxic == 1) for r in held) >= 0.97 * len(held)
     assert toxicity.score(docs, model).count() == docs.count() and toxicity.score(empty, model).count() == 0
+    twice = labels.union(labels.withColumn("toxic", 1 - F.col("toxic")))
+    a, b = (toxicity.train(docs.union(docs).repartition(n), twice) for n in (3, 7))
+    assert a.index == b.index and all((x[0] == y[0]).all() for x, y in zip(a.models, b.models, strict=True))
+    assert toxicity.score(docs.withColumn("p_toxic", F.lit("x")), model, carry=("doc_id", "p_toxic")).columns == ["doc_id", "p_toxic_in", "p_poor", "p_toxic"]
     none = toxicity.score(docs, toxicity.train(docs, labels.limit(0))).collect()
     assert {r.p_toxic for r in none} == {0.5}
 
@@ -282,6 +287,10 @@ def test_chain_uses_earlier_category():
         texts.append(("alpha " if a else "omega ") + " ".join(rng.choice(["mm", "nn", "oo"]) for _ in range(5)))
         y.append([float(a), float(a)])
     model = toxicity.fit_chain(list(range(400)), texts, np.array(y))
+    # Words of one fold only never enter the models that judge that fold.
+    marks = toxicity.folds(list(range(400)))
+    leak = [t + (" secretmark" if marks[i] == 0 else "") for i, t in enumerate(texts)]
+    assert "secretmark" not in toxicity.fold_words([toxicity.tokens(t) for t in leak], np.array(y), marks)[0]
     assert model.models[1][1].shape == (1,) and model.models[1][1][0] > 0
     assert linear.fit_dense(np.zeros((4, 2)), np.ones(4))[-1] > 1
 
@@ -494,7 +503,7 @@ def test_personal_data(spark, empty):
     assert len(found[5]["_spans_ssn"]) == 2 and pii.scan(empty).count() == 0
 
 
-def test_secrets_and_ledger(spark, empty):
+def test_secrets_and_ledger(spark, empty, tmp_path):
     df = spark.createDataFrame(list(enumerate(SECRETS * 3)), "doc_id long, text string")
     ledger = secrets.extend_ledger(df)
     assert ledger.count() == len({s or "" for s in SECRETS})
@@ -505,6 +514,14 @@ def test_secrets_and_ledger(spark, empty):
         text = ",".join(f"{k}:{s}:{e}" for s, _, k, e in sorted(b))
         assert by[hashlib.sha256(t.encode()).hexdigest()].base_sha256 == hashlib.sha256(text.encode()).hexdigest(), t[:60]
     more = df.union(spark.createDataFrame([(99, "new token=abcdefgh")], "doc_id long, text string"))
+    # A stored ledger over three runs: everything, one new version, a new rule version.
+    path = str(tmp_path / "ledger")
+    scanned = [secrets.update_ledger(x, path, rule_version=v)[1] for x, v in ((df, 1), (more, 1), (more, 1), (more, 2))]
+    n = len({s or "" for s in SECRETS})
+    assert scanned == [n, 1, 0, n + 1]
+    kept, _ = secrets.update_ledger(more, path)
+    assert kept.groupBy("blob", "rule_version").count().where("count > 1").isEmpty() and kept.count() == 2 * (n + 1)
+    assert sorted(map(str, kept.where("rule_version = 1").select("blob", "spans").collect())) == sorted(map(str, secrets.extend_ledger(more).select("blob", "spans").collect()))
     assert secrets.extend_ledger(more, ledger).count() == 1 and secrets.extend_ledger(more, ledger, rule_version=2).count() == ledger.count() + 1
     assert secrets.findings(df, ledger).count() == df.count()
     clean = secrets.redacted(df.withColumns({"lang": F.lit("en"), "source": F.lit("s"), "n_chars": F.length("text").cast("long")}))
@@ -514,6 +531,18 @@ def test_secrets_and_ledger(spark, empty):
     assert secrets.extend_ledger(empty).count() == 0
 
 
+def test_very_many_spans_in_one_text(spark):
+    """Places, context and redaction stay near linear: 50,000 matches in a text."""
+    n = 50_000
+    mails, keys = " ".join(f"u{i}@h.com" for i in range(n)), " é ".join(f"token=abcdef{i}" for i in range(n))
+    began = time.monotonic()
+    got = pii.scan(spark.createDataFrame([(1, mails)], "doc_id long, text string")).select("_spans_email").first()[0]
+    assert len(got) == n and all(mails[x.s:x.e] == x.m for x in got[::997]) and got[-1].e == len(mails)
+    df = spark.createDataFrame([(1, keys, "en", "s", len(keys))], "doc_id long, text string, lang string, source string, n_chars long")
+    assert secrets.redacted(df).first().text == " é ".join(["[assign]"] * n)
+    assert time.monotonic() - began < 120
+
+
 @pytest.mark.parametrize("which", ["pii", "secrets"])
 def test_span_queries_equal_their_sql(spark, tmp_path, which):
     import duckdb
@@ -542,6 +571,41 @@ def test_media_round_trip(docs, empty):
     back = media.decode_media(coded).limit(3).collect()
     assert all(len(r.tensor) == 3 * r.height * r.width for r in back)
     assert media.digest(empty).count() == 0
+    whole = media.digest(docs, carry=("doc_id", "kept", "n_chars"))
+    assert all(len(r.tensor) == 3 * r.height * r.width and media.feature_of(np.frombuffer(r.tensor, np.uint8).reshape(r.height, r.width, 3)) == r.feature for r in whole.where("n_chars < 2000").collect())
+    assert whole.columns[:4] == ["doc_id", "kept", "n_chars", "n_bytes"]
+
+
+@pytest.mark.parametrize(("grey", "quality_of"), [(False, 0.9), (False, 0.4), (True, 0.75)])
+def test_decoder_reads_files_of_another_encoder(spark, grey, quality_of):
+    """Progressive files written, and read for comparison, by the Java runtime's image library."""
+    jvm = spark._jvm
+    h, w = 77, 101
+    y, x = np.mgrid[0:h, 0:w]
+    pixels = np.stack([128 + 100 * np.sin(x / 9.0), 128 + 90 * np.cos(y / 11.0), (x + y) * 255.0 / (h + w)], 2).astype(np.uint8)
+    if grey:
+        pixels[:] = pixels[:, :, :1]
+    image = jvm.java.awt.image.BufferedImage(w, h, 10 if grey else 1)
+    raster = image.getRaster()
+    for r in range(h):
+        for c in range(w):
+            for band in range(1 if grey else 3):
+                raster.setSample(c, r, band, int(pixels[r, c, band]))
+    writer = jvm.javax.imageio.ImageIO.getImageWritersByFormatName("jpeg").next()
+    param = writer.getDefaultWriteParam()
+    param.setProgressiveMode(1)
+    param.setCompressionMode(2)
+    param.setCompressionQuality(quality_of)
+    sink = jvm.java.io.ByteArrayOutputStream()
+    writer.setOutput(jvm.javax.imageio.ImageIO.createImageOutputStream(sink))
+    writer.write(None, jvm.javax.imageio.IIOImage(image, None, None), param)
+    writer.dispose()
+    data = bytes(sink.toByteArray())
+    own = jpeg.rgb(jpeg.read(data))
+    back = jvm.javax.imageio.ImageIO.read(jvm.java.io.ByteArrayInputStream(data)).getRaster()
+    want = np.stack([np.array(list(back.getSamples(0, 0, w, h, b, spark.sparkContext._gateway.new_array(jvm.int, w * h)))).reshape(h, w) for b in range(1 if grey else 3)], 2)
+    assert b"\xff\xc2" in data and own.shape == (h, w, 3)
+    assert np.abs(own[:, :, : want.shape[2]].astype(int) - want).mean() < 3
 
 
 def test_decoder_reads_scans_code_by_code(monkeypatch):
