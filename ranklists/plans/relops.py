@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ranklists.functions import udfs
-from ranklists.operators import access, build, seen
+from ranklists.operators import access, build, methods, seen
 from ranklists.operators.stepwise import Memory, probe, scan
 from ranklists.plans.workloads import TYPES, WORKLOADS, catalog, lists_sql
 from ranklists.sources import generators as G
@@ -29,18 +29,9 @@ def _entry(name: str, sql: str | None = None) -> Callable[[Query], Query]:
     return keep
 
 
-def _views(spark: SparkSession, d: str, *names: str) -> None:
-    for n in names:
-        read_table(spark, d, n).createOrReplaceTempView(n)
-
-
-def _same_sql(name: str, sql: str, *names: str) -> None:
-    """Plain SQL that both engines read alike."""
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        _views(spark, d, *names)
-        return spark.sql(sql)
-
-    ENTRIES[name] = (run, sql)
+def _frames(name: str, sql: str, make: Callable[[Callable[[str], DataFrame]], DataFrame]) -> None:
+    """A query written with the DataFrame API over t(name), and its SQL."""
+    ENTRIES[name] = (lambda spark, d: make(lambda n: read_table(spark, d, n)), sql)
 
 
 W1L = f"WITH {lists_sql(WORKLOADS['w1'])} "
@@ -204,6 +195,13 @@ for _k in ("csv", "json", "orc", "parquet"):
     ENTRIES[f"format_{_k}"] = (_format, _PARTS)
 
 
+@_entry("format_text", "SELECT p_name AS value FROM part")
+def _text(spark: SparkSession, d: str) -> DataFrame:
+    path = f"{build.shared_folder(read_table(spark, d, 'part'))}/text-{uuid.uuid4().hex}"
+    tables.write_as(read_table(spark, d, "part").select("p_name"), path, "text")
+    return tables.read_as(spark, path, "text", "value string")
+
+
 @_entry("stored_lists_w1", W1L + "SELECT CAST(list_id AS INTEGER) AS list_id, CAST(pos AS BIGINT) AS pos, item, score FROM lists WHERE pos <= 10")
 def _stored(spark: SparkSession, d: str) -> DataFrame:
     cat = catalog(spark, d, "w1")
@@ -217,38 +215,91 @@ def _stored_vectors(spark: SparkSession, d: str) -> DataFrame:
     cat = catalog(spark, d, "w1")
     path = f"{build.shared_folder(cat.vectors)}/vectors-{uuid.uuid4().hex}"
     tables.write_vectors(cat, path)
-    return tables.read_vectors(spark, path, cat.m, cat.n).vectors.where("depth_block = 0 AND first <= 64").select("item")
+    return methods.upto(tables.read_vectors(spark, path, cat.m, cat.n), 64).select("item")
 
 
 # ---- relational operators ------------------------------------------------------------------------------
-_same_sql("op_project", "SELECT p_partkey AS item, p_size * 2 AS doubled, CAST(p_size AS BIGINT) AS size, upper(p_brand) AS brand FROM part", "part")
-_same_sql("op_filter", "SELECT o_orderkey FROM orders WHERE o_totalprice BETWEEN 1000 AND 200000 AND o_orderpriority IN ('1-URGENT', '2-HIGH') AND o_orderstatus LIKE 'O%' AND o_custkey IS NOT NULL AND NOT (o_orderkey < 100)", "orders")
-_same_sql("op_unpivot", "SELECT c_custkey AS item, 1 AS list_id, CAST(round(c_acctbal * 100) AS BIGINT) AS score FROM customer UNION ALL SELECT c_custkey, 2, CAST(c_nationkey AS BIGINT) FROM customer", "customer")
-_same_sql("op_join_inner", "SELECT l_partkey, p_brand, CAST(sum(l_quantity) AS BIGINT) AS qty FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_partkey, p_brand", "lineitem", "part")
-_same_sql("op_join_outer", "SELECT p_partkey, n FROM part LEFT JOIN (SELECT l_partkey, count(*) AS n FROM lineitem WHERE l_quantity > 49 GROUP BY l_partkey) x ON p_partkey = l_partkey", "lineitem", "part")
-_same_sql("op_join_full", "SELECT a.k AS ak, b.k AS bk FROM (SELECT DISTINCT c_nationkey AS k FROM customer WHERE c_acctbal > 9000) a FULL OUTER JOIN (SELECT DISTINCT s_nationkey AS k FROM supplier) b ON a.k = b.k", "customer", "supplier")
-_same_sql("op_join_cross", "SELECT r_name, n_name FROM region CROSS JOIN nation", "region", "nation")
-_same_sql("op_join_semi", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 300000)", "customer", "orders")
-_same_sql("op_join_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)", "customer", "orders")
-_same_sql("op_join_theta", "SELECT a.n_nationkey AS a, b.r_regionkey AS b FROM nation a JOIN region b ON a.n_regionkey > b.r_regionkey AND a.n_nationkey < 20", "nation", "region")
-_same_sql("op_aggregates", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS qty, min(l_quantity) AS lo, max(l_quantity) AS hi, count(DISTINCT l_suppkey) AS suppliers, max_by(l_orderkey, l_orderkey) AS top, count_if(l_quantity > 25) AS many FROM lineitem GROUP BY l_returnflag", "lineitem")
-_same_sql("op_grouping_sets", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), ())", "lineitem")
-_same_sql("op_cube", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)", "lineitem")
-_same_sql("op_rollup", "SELECT n_regionkey, n_nationkey, count(*) AS n FROM nation GROUP BY ROLLUP (n_regionkey, n_nationkey)", "nation")
-_same_sql("op_window_ranks", "SELECT p_partkey, CAST(row_number() OVER (PARTITION BY p_brand ORDER BY p_size, p_partkey) AS INTEGER) AS rn, CAST(rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS INTEGER) AS rk, CAST(dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS INTEGER) AS dr, CAST(ntile(4) OVER (PARTITION BY p_brand ORDER BY p_size, p_partkey) AS INTEGER) AS q FROM part", "part")
-_same_sql("op_window_offsets", "SELECT o_orderkey, lag(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS before, lead(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS after, first_value(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS first FROM orders", "orders")
-_same_sql("op_window_running", "SELECT event_id, max(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS top, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS near FROM events", "events")
-_same_sql("op_topk_per_group", "SELECT p_brand, p_partkey FROM (SELECT p_brand, p_partkey, row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) AS rn FROM part) x WHERE rn <= 3", "part")
-_same_sql("op_limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 5", "orders")
-_same_sql("op_set_union", "SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier", "customer", "supplier")
-_same_sql("op_set_intersect", "SELECT c_nationkey AS k FROM customer INTERSECT ALL SELECT s_nationkey FROM supplier", "customer", "supplier")
-_same_sql("op_set_except", "SELECT c_nationkey AS k FROM customer EXCEPT ALL SELECT s_nationkey FROM supplier", "customer", "supplier")
-_same_sql("op_strings", "SELECT page_id, lower(url) AS u, length(html) AS n, substring(url, 1, 8) AS head, replace(url, 'http', 'x') AS r, concat_ws('-', CAST(page_id AS STRING), 'p') AS c, levenshtein(substring(url, 1, 6), 'https:') AS d FROM pages", "pages")
-_same_sql("op_math", "SELECT p_partkey, round(sqrt(p_size), 6) AS root, CAST(floor(p_retailprice / 7) AS BIGINT) AS f, greatest(p_size, 10) AS g, least(p_size, 10) AS l, p_size % 7 AS r, round(ln(p_size), 6) AS n FROM part", "part")
-_same_sql("op_null_rules", "SELECT p_partkey, CASE WHEN p_size > 25 THEN 'large' WHEN p_size > 10 THEN 'mid' ELSE 'small' END AS size, coalesce(nullif(p_size, 7), -1) AS s FROM part", "part")
-_same_sql("op_subqueries", "WITH big AS (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey) SELECT c_custkey, (SELECT max(n) FROM big) AS most FROM customer WHERE c_custkey IN (SELECT o_custkey FROM big WHERE n >= 10)", "customer", "orders")
-_same_sql("op_recursive", "WITH RECURSIVE blocks(b, hi) AS (SELECT 1, 64 UNION ALL SELECT b + 1, hi * 2 FROM blocks WHERE b < 12) SELECT b, hi FROM blocks")
-_same_sql("op_lateral", "SELECT n_nationkey, c_custkey FROM nation, LATERAL (SELECT c_custkey FROM customer WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 2) t", "nation", "customer")
+def _ranked_parts(part: DataFrame) -> DataFrame:
+    by_size, whole = Window.partitionBy("p_brand").orderBy("p_size"), Window.partitionBy("p_brand").orderBy("p_size", "p_partkey")
+    return part.select("p_partkey", F.row_number().over(whole).alias("rn"), F.rank().over(by_size).alias("rk"), F.dense_rank().over(by_size).alias("dr"), F.ntile(4).over(whole).alias("q"))
+
+
+def _neighbours(orders: DataFrame) -> DataFrame:
+    flow = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+    return orders.select("o_orderkey", F.lag("o_orderkey").over(flow).alias("before"), F.lead("o_orderkey").over(flow).alias("after"), F.first("o_orderkey").over(flow).alias("first"))
+
+
+def _running(events: DataFrame) -> DataFrame:
+    flow = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    return events.select("event_id", F.max("event_id").over(flow.rowsBetween(Window.unboundedPreceding, 0)).alias("top"), F.count("*").over(flow.rowsBetween(-3, 0)).alias("near"))
+
+
+def _frequent(customer: DataFrame, orders: DataFrame) -> DataFrame:
+    big = orders.groupBy("o_custkey").agg(F.count("*").alias("n"))
+    often = customer.join(big.where("n >= 10"), F.col("c_custkey") == F.col("o_custkey"), "left_semi")
+    return often.select("c_custkey", big.agg(F.max("n")).scalar().alias("most"))
+
+
+_frames("op_project", "SELECT p_partkey AS item, p_size * 2 AS doubled, CAST(p_size AS BIGINT) AS size, upper(p_brand) AS brand FROM part",
+        lambda t: t("part").select(F.col("p_partkey").alias("item"), (F.col("p_size") * 2).alias("doubled"), F.col("p_size").cast("bigint").alias("size"), F.upper("p_brand").alias("brand")))
+_frames("op_filter", "SELECT o_orderkey FROM orders WHERE o_totalprice BETWEEN 1000 AND 200000 AND o_orderpriority IN ('1-URGENT', '2-HIGH') AND o_orderstatus LIKE 'O%' AND o_custkey IS NOT NULL AND NOT (o_orderkey < 100)",
+        lambda t: t("orders").where(F.col("o_totalprice").between(1000, 200000) & F.col("o_orderpriority").isin("1-URGENT", "2-HIGH") & F.col("o_orderstatus").like("O%") & F.col("o_custkey").isNotNull() & ~(F.col("o_orderkey") < 100)).select("o_orderkey"))
+_frames("op_unpivot", "SELECT c_custkey AS item, 1 AS list_id, CAST(round(c_acctbal * 100) AS BIGINT) AS score FROM customer UNION ALL SELECT c_custkey, 2, CAST(c_nationkey AS BIGINT) FROM customer",
+        lambda t: build.build_lists(t("customer"), "c_custkey", {"a": F.round(F.col("c_acctbal") * 100).cast("bigint"), "b": F.col("c_nationkey").cast("bigint")}, fill=None).select("item", "list_id", "score"))
+_frames("op_join_inner", "SELECT l_partkey, p_brand, CAST(sum(l_quantity) AS BIGINT) AS qty FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_partkey, p_brand",
+        lambda t: t("lineitem").join(t("part"), F.col("l_partkey") == F.col("p_partkey")).groupBy("l_partkey", "p_brand").agg(F.sum("l_quantity").cast("bigint").alias("qty")))
+_frames("op_join_outer", "SELECT p_partkey, n FROM part LEFT JOIN (SELECT l_partkey, count(*) AS n FROM lineitem WHERE l_quantity > 49 GROUP BY l_partkey) x ON p_partkey = l_partkey",
+        lambda t: t("part").join(t("lineitem").where("l_quantity > 49").groupBy("l_partkey").agg(F.count("*").alias("n")), F.col("p_partkey") == F.col("l_partkey"), "left").select("p_partkey", "n"))
+_frames("op_join_full", "SELECT a.k AS ak, b.k AS bk FROM (SELECT DISTINCT c_nationkey AS k FROM customer WHERE c_acctbal > 9000) a FULL OUTER JOIN (SELECT DISTINCT s_nationkey AS k FROM supplier) b ON a.k = b.k",
+        lambda t: t("customer").where("c_acctbal > 9000").select(F.col("c_nationkey").alias("ak")).distinct().join(t("supplier").select(F.col("s_nationkey").alias("bk")).distinct(), F.col("ak") == F.col("bk"), "full"))
+_frames("op_join_cross", "SELECT r_name, n_name FROM region CROSS JOIN nation",
+        lambda t: t("region").select("r_name").crossJoin(F.broadcast(t("nation").select("n_name"))))
+_frames("op_join_semi", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 300000)",
+        lambda t: t("customer").join(t("orders").where("o_totalprice > 300000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey"))
+_frames("op_join_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)",
+        lambda t: t("customer").join(t("orders"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey"))
+_frames("op_join_theta", "SELECT a.n_nationkey AS a, b.r_regionkey AS b FROM nation a JOIN region b ON a.n_regionkey > b.r_regionkey AND a.n_nationkey < 20",
+        lambda t: t("nation").where("n_nationkey < 20").join(F.broadcast(t("region")), F.col("n_regionkey") > F.col("r_regionkey")).select(F.col("n_nationkey").alias("a"), F.col("r_regionkey").alias("b")))
+_frames("op_aggregates", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS qty, min(l_quantity) AS lo, max(l_quantity) AS hi, count(DISTINCT l_suppkey) AS suppliers, max_by(l_orderkey, l_orderkey) AS top, count_if(l_quantity > 25) AS many FROM lineitem GROUP BY l_returnflag",
+        lambda t: t("lineitem").groupBy("l_returnflag").agg(F.count("*").alias("n"), F.sum("l_quantity").cast("bigint").alias("qty"), F.min("l_quantity").alias("lo"), F.max("l_quantity").alias("hi"), F.count_distinct("l_suppkey").alias("suppliers"), F.max_by("l_orderkey", "l_orderkey").alias("top"), F.count_if(F.col("l_quantity") > 25).alias("many")))
+_frames("op_grouping_sets", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), ())",
+        lambda t: t("lineitem").groupingSets([["l_returnflag", "l_linestatus"], ["l_returnflag"], []], "l_returnflag", "l_linestatus").agg(F.count("*").alias("n")))
+_frames("op_cube", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)",
+        lambda t: t("lineitem").cube("l_returnflag", "l_linestatus").agg(F.count("*").alias("n")))
+_frames("op_rollup", "SELECT n_regionkey, n_nationkey, count(*) AS n FROM nation GROUP BY ROLLUP (n_regionkey, n_nationkey)",
+        lambda t: t("nation").rollup("n_regionkey", "n_nationkey").agg(F.count("*").alias("n")))
+_frames("op_window_ranks", "SELECT p_partkey, CAST(row_number() OVER (PARTITION BY p_brand ORDER BY p_size, p_partkey) AS INTEGER) AS rn, CAST(rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS INTEGER) AS rk, CAST(dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS INTEGER) AS dr, CAST(ntile(4) OVER (PARTITION BY p_brand ORDER BY p_size, p_partkey) AS INTEGER) AS q FROM part",
+        lambda t: _ranked_parts(t("part")))
+_frames("op_window_offsets", "SELECT o_orderkey, lag(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS before, lead(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS after, first_value(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS first FROM orders",
+        lambda t: _neighbours(t("orders")))
+_frames("op_window_running", "SELECT event_id, max(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS top, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS near FROM events",
+        lambda t: _running(t("events")))
+_frames("op_topk_per_group", "SELECT p_brand, p_partkey FROM (SELECT p_brand, p_partkey, row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) AS rn FROM part) x WHERE rn <= 3",
+        lambda t: t("part").withColumn("rn", F.row_number().over(Window.partitionBy("p_brand").orderBy(F.desc("p_retailprice"), "p_partkey"))).where("rn <= 3").select("p_brand", "p_partkey"))
+_frames("op_limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 5",
+        lambda t: t("orders").orderBy(F.desc("o_totalprice"), "o_orderkey").offset(5).limit(10).select("o_orderkey"))
+_frames("op_set_union", "SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier",
+        lambda t: t("customer").select(F.col("c_nationkey").alias("k")).union(t("supplier").select("s_nationkey")).distinct())
+_frames("op_set_intersect", "SELECT c_nationkey AS k FROM customer INTERSECT ALL SELECT s_nationkey FROM supplier",
+        lambda t: t("customer").select(F.col("c_nationkey").alias("k")).intersectAll(t("supplier").select("s_nationkey")))
+_frames("op_set_except", "SELECT c_nationkey AS k FROM customer EXCEPT ALL SELECT s_nationkey FROM supplier",
+        lambda t: t("customer").select(F.col("c_nationkey").alias("k")).exceptAll(t("supplier").select("s_nationkey")))
+_frames("op_strings", "SELECT page_id, lower(url) AS u, length(html) AS n, substring(url, 1, 8) AS head, replace(url, 'http', 'x') AS r, concat_ws('-', CAST(page_id AS STRING), 'p') AS c, levenshtein(substring(url, 1, 6), 'https:') AS d FROM pages",
+        lambda t: t("pages").select("page_id", F.lower("url").alias("u"), F.length("html").alias("n"), F.substring("url", 1, 8).alias("head"), F.replace("url", F.lit("http"), F.lit("x")).alias("r"), F.concat_ws("-", F.col("page_id").cast("string"), F.lit("p")).alias("c"), F.levenshtein(F.substring("url", 1, 6), F.lit("https:")).alias("d")))
+_frames("op_math", "SELECT p_partkey, round(sqrt(p_size), 6) AS root, CAST(floor(p_retailprice / 7) AS BIGINT) AS f, greatest(p_size, 10) AS g, least(p_size, 10) AS l, p_size % 7 AS r, round(ln(p_size), 6) AS n FROM part",
+        lambda t: t("part").select("p_partkey", F.round(F.sqrt("p_size"), 6).alias("root"), F.floor(F.col("p_retailprice") / 7).cast("bigint").alias("f"), F.greatest("p_size", F.lit(10)).alias("g"), F.least("p_size", F.lit(10)).alias("l"), (F.col("p_size") % 7).alias("r"), F.round(F.ln("p_size"), 6).alias("n")))
+_frames("op_null_rules", "SELECT p_partkey, CASE WHEN p_size > 25 THEN 'large' WHEN p_size > 10 THEN 'mid' ELSE 'small' END AS size, coalesce(nullif(p_size, 7), -1) AS s FROM part",
+        lambda t: t("part").select("p_partkey", F.when(F.col("p_size") > 25, "large").when(F.col("p_size") > 10, "mid").otherwise("small").alias("size"), F.coalesce(F.nullif("p_size", F.lit(7)), F.lit(-1)).alias("s")))
+_frames("op_subqueries", "WITH big AS (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey) SELECT c_custkey, (SELECT max(n) FROM big) AS most FROM customer WHERE c_custkey IN (SELECT o_custkey FROM big WHERE n >= 10)",
+        lambda t: _frequent(t("customer"), t("orders")))
+_frames("op_lateral", "SELECT n_nationkey, c_custkey FROM nation, LATERAL (SELECT c_custkey FROM customer WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 2) t",
+        lambda t: t("nation").lateralJoin(t("customer").where(F.col("c_nationkey") == F.col("n_nationkey").outer()).orderBy(F.desc("c_acctbal"), "c_custkey").limit(2)).select("n_nationkey", "c_custkey"))
+
+
+@_entry("op_recursive", "WITH RECURSIVE blocks(b, hi) AS (SELECT 1, 64 UNION ALL SELECT b + 1, hi * 2 FROM blocks WHERE b < 12) SELECT b, hi FROM blocks")
+def _recursive(spark: SparkSession, d: str) -> DataFrame:
+    """Blocks of doubling depth by a recursive query: the DataFrame API has none."""
+    return spark.sql("WITH RECURSIVE blocks(b, hi) AS (SELECT 1, 64 UNION ALL SELECT b + 1, hi * 2 FROM blocks WHERE b < 12) SELECT b, hi FROM blocks")
 
 
 @_entry("op_join_strategies", "SELECT CAST(count(*) AS BIGINT) AS n FROM lineitem JOIN part ON l_partkey = p_partkey")
@@ -282,11 +333,11 @@ def _pivot(spark: SparkSession, d: str) -> DataFrame:
     return read_table(spark, d, "events").groupBy("user_id").pivot("event_type", TYPES).count().na.fill(0)
 
 
-@_entry("op_sketches", "SELECT true AS distinct_close, true AS median_close")
+@_entry("op_sketches", "SELECT CAST(count(DISTINCT l_partkey) AS BIGINT) AS distinct_parts, CAST(median(l_quantity) AS DOUBLE) AS middle, true AS distinct_close, true AS median_close FROM lineitem")
 def _sketches(spark: SparkSession, d: str) -> DataFrame:
     at = read_table(spark, d, "lineitem").agg(F.count_distinct("l_partkey").alias("n"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("e"), F.approx_count_distinct("l_partkey").alias("a"),
                                               F.percentile_approx("l_quantity", 0.5, 1000).alias("q"), F.percentile("l_quantity", 0.5).alias("p"))
-    return at.select(((F.abs(F.col("e") - F.col("n")) <= 0.1 * F.col("n")) & (F.abs(F.col("a") - F.col("n")) <= 0.2 * F.col("n"))).alias("distinct_close"), (F.abs(F.col("q") - F.col("p")) <= 1).alias("median_close"))
+    return at.select(F.col("n").alias("distinct_parts"), F.col("p").alias("middle"), ((F.abs(F.col("e") - F.col("n")) <= 0.1 * F.col("n")) & (F.abs(F.col("a") - F.col("n")) <= 0.2 * F.col("n"))).alias("distinct_close"), (F.abs(F.col("q") - F.col("p")) <= 1).alias("median_close"))
 
 
 @_entry("op_bitmap_counts", "SELECT p_brand, CAST(count(DISTINCT p_partkey) AS BIGINT) AS n FROM part GROUP BY p_brand")

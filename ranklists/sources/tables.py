@@ -50,5 +50,5 @@ def write_as(df: DataFrame, path: str, kind: str) -> None:
 
 
 def read_as(spark: SparkSession, path: str, kind: str, schema: str) -> DataFrame:
-    """csv, json, orc, parquet with a declared schema; nothing is inferred."""
+    """csv, json, orc, parquet, text with a declared schema; nothing is inferred."""
     return spark.read.schema(schema).format(kind).load(path)
