@@ -1,9 +1,14 @@
 """The one-row report of a run: logical counters apart from physical ones."""
 from __future__ import annotations
 
+import uuid
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
 
-from ranklists.model import CostModel, TopKQuery
+from ranklists.model import CostModel, TopKQuery, TopKResult
+
+PHYSICAL = "jobs bigint, stages bigint, tasks bigint, rows_read bigint, bytes_read bigint, rows_shuffled bigint, bytes_shuffled bigint"
 
 SCHEMA = (
     "method string, variant string, n bigint, m int, k int, stop_row bigint, prefix_ends array<bigint>, threshold double, kth_score double, "
@@ -28,3 +33,26 @@ def report_row(method: str, variant: str, n: int, m: int, q: TopKQuery, cost: Co
 
 def report_frame(spark: SparkSession, *rows: tuple) -> DataFrame:
     return spark.createDataFrame(list(rows), SCHEMA)
+
+
+def metered(spark: SparkSession, run: Callable[[], TopKResult]) -> tuple[TopKResult, DataFrame]:
+    """A run and what Spark did for it: jobs, stages, tasks, rows and bytes read from sources and
+    caches, and written to shuffles. Taken from the status store of the jobs of the run's own
+    job group, apart from the logical counters of its report."""
+    sc, group = spark.sparkContext, f"metered-{uuid.uuid4().hex}"
+    before = sc.getLocalProperty("spark.jobGroup.id"), sc.getLocalProperty("spark.job.description")
+    sc.setJobGroup(group, "metered")
+    try:
+        result = run()
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", before[0])
+        sc.setLocalProperty("spark.job.description", before[1])
+    core = sc._jsc.sc()
+    core.listenerBus().waitUntilEmpty()
+    tracker, store = sc.statusTracker(), core.statusStore()
+    jobs = list(tracker.getJobIdsForGroup(group))
+    stages = {s for j in jobs if (info := tracker.getJobInfo(j)) is not None for s in info.stageIds}
+    facts = [store.lastStageAttempt(s) for s in stages]
+    done = [f for f in facts if f.numCompleteTasks() > 0]  # others were skipped
+    row = (len(jobs), len(done), sum(f.numCompleteTasks() for f in done), sum(f.inputRecords() for f in done), sum(f.inputBytes() for f in done), sum(f.shuffleWriteRecords() for f in done), sum(f.shuffleWriteBytes() for f in done))
+    return result, spark.createDataFrame([row], PHYSICAL)

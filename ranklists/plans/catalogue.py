@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from ranklists.functions.scoring import Score
 from ranklists.model import CostModel, ListCatalog, TopKQuery, TopKResult
 from ranklists.operators import audit, methods
+from ranklists.operators.report import metered
 from ranklists.plans import chooser, experiments, relops, workloads
 from ranklists.plans.workloads import WORKLOADS, Workload, catalog, lists_sql, w1q
 
@@ -361,6 +362,20 @@ _add("experiment_claims", lambda spark, d: experiments.claims(spark), "SELECT cl
 # One published point of each kind of generated database and axis (all points: experiments.run, bench.py).
 for _name, _x in (("E1", 18), ("E4", 8), ("E7", 18), ("E8", 8), ("E9", 8), ("E10", 100), ("E13", 200_000), ("E15", 200_000)):
     _add(f"experiment_{_name.lower()}_generated", lambda spark, d, name=_name, x=_x: experiments.run(spark, name, seeds=(1,), xs=(x,)).drop("response_ms"))
+
+
+def _physical(spark: SparkSession, d: str) -> DataFrame:
+    """Spark's own counters of each method on one workload, beside its logical accesses."""
+    cat, q, out = catalog(spark, d, "w2"), TopKQuery(K), None
+    cat.vectors.count()
+    for name, method in METHODS.items():
+        result, facts = metered(spark, lambda method=method: method(cat, q))
+        one = facts.crossJoin(result.report.select("accesses")).withColumn("method", F.lit(name))  # one row each
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_add("physical_w2", _physical)
 _add("optimality_ratio", lambda spark, d: experiments.optimality_ratios(spark))
 _add("auto_w1", lambda spark, d: chooser.topk(catalog(spark, d, "w1"), TopKQuery(K, ties="strict")).answer, answer_sql(WORKLOADS["w1"]))
 _add("auto_cost_w2", lambda spark, d: chooser.topk(catalog(spark, d, "w2"), TopKQuery(K, ties="strict"), objective="cost").answer, answer_sql(WORKLOADS["w2"]))

@@ -174,6 +174,18 @@ def test_traces_and_rooms(spark):
             methods.prefix_probe(cat, q, rounds=rounds, local_cells=30)
 
 
+def test_physical_counters(spark):
+    from ranklists.operators.report import metered
+
+    cat, q = build.build_catalog(G.gen_uniform(spark, 3000, 3, 1), 3), TopKQuery(5)
+    cat.vectors.count()
+    full, one = metered(spark, lambda: methods.full_scan(cat, q))
+    near, two = metered(spark, lambda: methods.prefix_scan(cat, q))
+    far, three = metered(spark, lambda: methods.prefix_scan(cat, q, local_cells=0))
+    assert one.first().jobs >= 1 and one.first().rows_read >= 1 and two.first().jobs < three.first().jobs
+    assert near.report.first().accesses == far.report.first().accesses and full.answer.count() == 5
+
+
 @pytest.mark.parametrize("shape", [(3, 3), (4, 5), (5, 8)])
 def test_adversaries_reach_the_ratios(spark, shape):
     m, u = shape
