@@ -2,7 +2,11 @@
 removal, secret redaction, mixing to target weights, packing into sequences.
 
 Each stage gets the rows its predecessor kept (written as Parquet and read again), decides on
-all of them and, but for the last, returns the columns of ``documents``."""
+all of them and, but for the last, returns the columns of ``documents``.
+
+Defined results, for every stage: an empty table gives an empty one; a null text counts as
+empty; rows with a null or repeated doc_id, null language or source are rows like any other;
+texts are read whole, however long; further columns pass through, whatever their names."""
 from __future__ import annotations
 
 from collections.abc import Callable
@@ -17,7 +21,8 @@ WEIGHTS: dict[str, float] | None = None
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose posterior of good quality is high enough; the others go."""
+    """Documents whose posterior of good quality is high enough; the others go. Each row is judged
+    on its own, repeated or not; without labels all stay."""
     judged = quality.classify(docs, common.table(spark, sf_dir, "labels"), carry=tuple(docs.columns))
     return judged.where("kept").select(*docs.columns)
 
@@ -32,19 +37,21 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, with every secret replaced by its kind."""
+    """All documents, with every secret replaced by its kind; n_chars follows a changed text, a
+    null text stays null."""
     return secrets.redacted(docs)
 
 
 def source_mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, in the order of the mix."""
+    """All documents, in the order of the mix: every row once, repeated ones too; a null source
+    is the empty one."""
     return mixing.mixed(docs, WEIGHTS)
 
 
 def sequence_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The pieces of all documents with their places in sequences, which follow the mix. A
     stored table has no order, so the mix of the same rows is drawn again: places follow from
-    the rows alone."""
+    the rows alone. A null text is its end token alone; each row is packed on its own."""
     return packing.packed(docs, order=mixing.order_of(docs, WEIGHTS), row=mixing.row_hash())
 
 
