@@ -8,7 +8,7 @@ Texts with the same shingle set are one class and never expand into pairs. Class
 a band are first compared with one hub each, and hubs' bands with one member of each component
 found so far. What is left are candidates in different components. Those with a common hub are
 compared block by block inside tasks (BLOCK members against BLOCK members, only across
-components), which return one link a member and component; a group of near copies thus moves
+components), which return the links of a spanning forest; a group of near copies thus moves
 members x blocks rows, never its pairs. Candidates whose hubs differ are joined by band unless
 set sizes rule them out. No candidate link between components is left out.
 
@@ -179,8 +179,8 @@ def _measured(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 def _crossing(batch: list[tuple]) -> list[tuple[int, int]]:
-    """batch: (node, label, main, items). Links across labels of which one end is not main:
-    for each node one a label of the other side."""
+    """batch: (node, label, main, items). Links across labels of which one end is not main, as few
+    as join the same labels: a spanning forest."""
     node = np.array([b[0] for b in batch])
     label = np.array([b[1] for b in batch])
     main = np.array([b[2] for b in batch])
@@ -202,8 +202,20 @@ def _crossing(batch: list[tuple]) -> list[tuple[int, int]]:
     union = size[:, None] + size[None, :] - shared
     hit = (OF * shared >= NEEDED * union) & (label[:, None] != label[None, :]) & ~(main[:, None] & main[None, :])
     i, j = np.nonzero(hit)
-    pairs = {(int(node[x]), int(label[y])): int(node[y]) for x, y in zip(i, j, strict=True)}
-    return [(x, y) for (x, _), y in pairs.items()]
+    names, at = np.unique(label, return_inverse=True)
+    some = np.full((len(names), len(names)), -1)
+    some[at[i], at[j]] = np.arange(len(i))  # a link between each two labels that have any
+    out, seen = [], np.zeros(len(names), bool)
+    for root in range(len(names)):
+        todo = [] if seen[root] else [root]
+        seen[root] = True
+        while todo:
+            x = todo.pop()
+            new = np.flatnonzero((some[x] >= 0) & ~seen)
+            seen[new] = True
+            out += [(int(node[i[e]]), int(node[j[e]])) for e in some[x, new]]
+            todo += new.tolist()
+    return out
 
 
 def _within(at: DataFrame, sets: DataFrame) -> DataFrame:
