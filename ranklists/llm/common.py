@@ -92,7 +92,7 @@ def with_rank(df: DataFrame, key: list[str], order: list[Column], spread: Column
     n = df.count()
     if rows_per_cell is None:
         tasks = 4 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-        rows_per_cell = min(50_000, max(500, n // tasks))
+        rows_per_cell = min(50_000, max(50, n // tasks))
     cells = max(1, -(-n // rows_per_cell))
     at = df.withColumn("_u", F.shiftrightunsigned(spread, 11))
     at = at.withColumn("_cell", F.floor(F.col("_u").cast("double") / float(2**53) * cells).cast("long"))
