@@ -41,7 +41,7 @@ def test_experiment_rows(spark):
 
     rows = experiments.run(spark, "E7", seeds=(1,), xs=(3,), n=2000).collect()
     cost = {(r.method, r.variant): r.exec_cost for r in rows}
-    assert len(rows) == 5 and cost["prefix_scan", "local"] <= cost["ta", "always"]
+    assert len(rows) == 5 and cost["prefix_scan", "owners"] <= cost["ta", "always"]
 
 
 def test_queries_can_be_read_without_a_session():
