@@ -41,10 +41,11 @@ def settled_path(spark: SparkSession) -> str:
     return f"{shared_folder(spark).rstrip('/')}/settled-{uuid.uuid4().hex}"
 
 
-def settle(df: DataFrame, batch: int | None = None) -> DataFrame:
+def settle(df: DataFrame, batch: int | None = None, codec: str | None = None) -> DataFrame:
     """Writes the frame as Parquet to the shared folder and reads it back: lineage is cut,
     lost executors cost nothing, and later readers prune columns. ``batch`` bounds the rows
-    of an Arrow batch during the write, where rows may be long."""
+    of an Arrow batch during the write, where rows may be long; ``codec`` names a compression
+    other than the session's."""
     spark = df.sparkSession
     path = settled_path(spark)
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"
@@ -52,7 +53,7 @@ def settle(df: DataFrame, batch: int | None = None) -> DataFrame:
     try:
         if batch:
             spark.conf.set(name, str(batch))
-        df.write.parquet(path)
+        df.write.parquet(path, compression=codec)
     finally:
         spark.conf.set(name, before)
     out = spark.read.schema(df.schema).parquet(path)

@@ -109,7 +109,7 @@ def described(df: DataFrame, media: str = "media", carry: tuple[str, ...] = ("do
 
 def digest(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """Files written as a table of the shared folder, read back and described."""
-    stored = common.settle(encode_texts(df, text, carry), BATCH)
+    stored = common.settle(encode_texts(df, text, carry), BATCH, "zstd")  # files of text halve
     return described(stored, carry=tuple(stored.columns[:-1]))
 
 
