@@ -23,14 +23,11 @@ def stuffed(bits: np.ndarray) -> bytes:
     short = -len(bits) % 8
     if short:
         bits = np.concatenate([bits, np.ones(short, np.uint8)])
-    data = np.packbits(bits)
-    full = np.flatnonzero(data == 255)
-    return (np.insert(data, full + 1, 0) if len(full) else data).tobytes()
+    return np.packbits(bits).tobytes().replace(b"\xff", b"\xff\x00")
 
 
 def unstuffed(data: np.ndarray) -> np.ndarray:
-    full = np.flatnonzero(data[:-1] == 255)
-    return np.delete(data, full + 1) if len(full) else data
+    return np.frombuffer(data.tobytes().replace(b"\xff\x00", b"\xff"), np.uint8)
 
 
 class Codes:
@@ -245,7 +242,7 @@ def read(data: bytes) -> Image:
             for c in own:
                 h, v = c[1] >> 4, c[1] & 15
                 image.parts.append({"id": c[0], "h": h, "v": v, "q": c[2], "rows": down * v, "cols": across * h,
-                                    "own": (-(-height * v // (8 * most[1])), -(-width * h // (8 * most[0]))), "coef": np.zeros((down * v * across * h, 64), np.int32)})
+                                    "own": (-(-height * v // (8 * most[1])), -(-width * h // (8 * most[0]))), "coef": np.zeros((down * v * across * h, 64), np.int32), "units": {}})
         elif 0xC0 <= kind <= 0xCF and kind not in (0xC4, 0xC8, 0xCC):
             raise ValueError("not a Huffman-coded progressive file")
         elif kind == 0xDA:
@@ -275,7 +272,11 @@ def _units(p: dict, alone: bool, image: Image) -> np.ndarray:
 
 
 def _scan(data: np.ndarray, restart: int, image: Image, chosen: list[dict], names: list[int], tables: dict, band: tuple[int, int], high: int, low: int) -> None:
-    blocks = [(p["coef"], _units(p, len(chosen) == 1, image)) for p in chosen]
+    alone = len(chosen) == 1
+    for p in chosen:
+        if alone not in p["units"]:  # the same for all scans of its kind
+            p["units"][alone] = _units(p, alone, image)
+    blocks = [(p["coef"], p["units"][alone]) for p in chosen]
     n = len(blocks[0][1])
     if band[0] == 0 and high == 0:
         _dc_first(data, restart, blocks, [tables[x >> 4] for x in names], low, n)
