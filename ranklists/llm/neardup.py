@@ -9,8 +9,9 @@ a band are first compared with one hub each, and hubs' bands with one member of
 found so far. What is left are candidates in different components. Those with a common hub are
 compared block by block inside tasks (BLOCK members against BLOCK members, only across
 components), which return the links of a spanning forest; a group of near copies thus moves
-members x blocks rows, never its pairs. Candidates whose hubs differ are joined by band unless
-set sizes rule them out. No candidate link between components is left out.
+members x blocks rows, never its pairs. Candidates whose hubs differ are compared in the same
+way, the smaller hub's against the larger hub's cluster, unless set sizes rule them out. No
+candidate link between components is left out.
 
 A pair with similarity 0.8 shares no band with chance (1 - 0.8^6)^48, below 5e-7.
 
@@ -179,19 +180,19 @@ def _measured(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 def _crossing(batch: list[tuple]) -> list[tuple[int, int]]:
-    """batch: (node, label, main, items). Links across labels of which one end is not main, as few
-    as join the same labels: a spanning forest."""
-    node = np.array([b[0] for b in batch])
-    label = np.array([b[1] for b in batch])
-    main = np.array([b[2] for b in batch])
-    items = [np.asarray(b[3], np.int64) for b in batch]
+    """batch: (label, side, items). Links across labels, none between two nodes of one side
+    but 0, as few as join the same labels: a spanning forest. A link names its ends' labels, so
+    that those of several blocks which join the same components are one."""
+    label = np.array([b[0] for b in batch])
+    side = np.array([b[1] for b in batch])
+    items = [np.asarray(b[2], np.int64) for b in batch]
     size = np.array([len(i) for i in items])
     _, name, count = np.unique(np.concatenate(items), return_inverse=True, return_counts=True)
     owner = np.repeat(np.arange(len(batch)), size)
     both = count[name] > 1  # an item of one node alone is shared with nobody
     name, owner = np.unique(name[both], return_inverse=True)[1], owner[both]
     shared = np.zeros((len(batch), len(batch)), np.float32)
-    width = 8192
+    width = min(8192, len(name) + 1)
     by = np.argsort(name, kind="stable")
     name, owner = name[by], owner[by]
     for lo in range(0, int(name[-1]) + 1 if len(name) else 0, width):
@@ -200,24 +201,53 @@ def _crossing(batch: list[tuple]) -> list[tuple[int, int]]:
         grid[owner[a:b], name[a:b] - lo] = 1
         shared += grid @ grid.T
     union = size[:, None] + size[None, :] - shared
-    hit = (OF * shared >= NEEDED * union) & (label[:, None] != label[None, :]) & ~(main[:, None] & main[None, :])
+    hit = (OF * shared >= NEEDED * union) & (label[:, None] != label[None, :]) & ((side[:, None] != side[None, :]) | (side == 0))
     i, j = np.nonzero(hit)
     names, at = np.unique(label, return_inverse=True)
-    some = np.full((len(names), len(names)), -1)
-    some[at[i], at[j]] = np.arange(len(i))  # a link between each two labels that have any
+    some = np.zeros((len(names), len(names)), bool)
+    some[at[i], at[j]] = True
     out, seen = [], np.zeros(len(names), bool)
     for root in range(len(names)):
         todo = [] if seen[root] else [root]
         seen[root] = True
         while todo:
             x = todo.pop()
-            new = np.flatnonzero((some[x] >= 0) & ~seen)
+            new = np.flatnonzero(some[x] & ~seen)
             seen[new] = True
-            out += [(int(node[i[e]]), int(node[j[e]])) for e in some[x, new]]
+            out += [(int(names[x]), int(names[y])) for y in new]
             todo += new.tolist()
     return out
 
 
+def _compared(spread: DataFrame, sets: DataFrame) -> DataFrame:
+    """spread: node, label, side, cluster, cell (any struct), place (of the cell in its cluster).
+    Links among the nodes of each cell. A cluster's cells are dealt one after the other from a
+    partition of its own on."""
+    tasks = int(spread.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    spread = spread.withColumn("at", F.pmod(F.xxhash64("cluster") + F.col("place"), F.lit(tasks)).cast("int"))
+    rows = spread.join(sets, "node").select(F.struct("cluster", "cell").alias("task"), "label", "side", "items", "at")
+    rows = rows.repartitionById(tasks, "at").drop("at").sortWithinPartitions("task")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def out(held: list) -> pa.RecordBatch:
+            got = _crossing(held)
+            return pa.RecordBatch.from_arrays([pa.array([min(g) for g in got], pa.int64()), pa.array([max(g) for g in got], pa.int64())], ["a", "b"])
+
+        held, task = [], None
+        for batch in batches:
+            tasks, label, side = (batch.column(c).to_pylist() for c in range(3))
+            for r, now in enumerate(tasks):
+                if now != task and held:
+                    yield out(held)
+                    held = []
+                task = now
+                held.append((label[r], side[r], batch.column(3)[r].values.to_numpy()))
+        if held:
+            yield out(held)
+
+    return common.settle(rows.mapInArrow(run, "a long, b long").distinct(), BATCH)
+
+
 def _within(at: DataFrame, sets: DataFrame) -> DataFrame:
     """Links between different components among candidates with a common hub. A cluster's
     members outside the hub's component meet each other and those inside it, in blocks."""
@@ -239,34 +269,39 @@ def _within(at: DataFrame, sets: DataFrame) -> DataFrame:
     mains = F.when(F.col("bm") > 0, F.sequence(F.lit(0), F.col("bm") - 1)).otherwise(F.array().cast("array<int>"))
     cells = F.when(F.col("main"), F.transform(rest, lambda j: cell(F.col("own"), j, "m"))).otherwise(
         F.concat(F.transform(mains, lambda i: cell(i, F.col("own"), "m")), F.transform(rest, lambda j: cell(F.least(j, F.col("own")), F.greatest(j, F.col("own")), "r"))))
-    spread = nodes.select("node", "origin", "label", "main", "br", F.explode(cells).alias("cell"))
-    # A cluster's cells are numbered and dealt one after the other from a partition of its own on.
-    tasks = int(spread.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     i, j = F.col("cell.i").cast("long"), F.col("cell.j").cast("long")
     place = F.when(F.col("cell.kind") == "r", F.expr("cell.j * (cell.j + 1L) div 2") + i).otherwise(F.expr("br * (br + 1L) div 2") + i * F.col("br") + j)
-    spread = spread.withColumn("at", F.pmod(F.xxhash64("origin") + place, F.lit(tasks)).cast("int"))
-    rows = spread.join(sets, "node").select(F.struct("origin", "cell").alias("task"), "node", "label", "main", "items", "at")
-    rows = rows.repartitionById(tasks, "at").drop("at").sortWithinPartitions("task")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def out(held: list) -> pa.RecordBatch:
-            got = _crossing(held)
-            return pa.RecordBatch.from_arrays([pa.array([min(g) for g in got], pa.int64()), pa.array([max(g) for g in got], pa.int64())], ["a", "b"])
+    spread = nodes.select("node", F.col("origin").alias("cluster"), "label", F.col("main").cast("int").alias("side"), "br", F.explode(cells).alias("cell"))
+    out = _compared(spread.withColumn("place", place).drop("br"), sets)
+    common.discard(given, blocks)
+    return out
 
-        held, task = [], None
-        for batch in batches:
-            tasks, rest = batch.column(0).to_pylist(), [batch.column(c).to_pylist() for c in (1, 2, 3)]
-            for r, now in enumerate(tasks):
-                if now != task and held:
-                    yield out(held)
-                    held = []
-                task = now
-                held.append((rest[0][r], rest[1][r], rest[2][r], batch.column(4)[r].values.to_numpy()))
-        if held:
-            yield out(held)
 
-    out = common.settle(rows.mapInArrow(run, "a long, b long").distinct(), BATCH)
-    common.discard(given, blocks)
+def _between(at: DataFrame, sets: DataFrame) -> DataFrame:
+    """Links between different components among candidates with different hubs. Where hubs'
+    clusters share a band, the members of the smaller one that are in it meet the larger one, all such members
+    of a larger cluster together, in blocks: rows moved grow with members x blocks, never with
+    their pairs."""
+    nodes = common.settle(at.select("node", "origin", "label").distinct())
+    sizes = common.settle(nodes.groupBy("origin").agg(F.count("*").alias("size")))
+    at = common.attach(at, sizes, ["origin"])
+    wide = at.groupBy("band", "origin").agg(F.max("size").alias("os"), F.min("label").alias("lo_"), F.max("label").alias("hi_"), F.min("n").alias("least"), F.max("n").alias("most"))
+    wide = wide.withColumnRenamed("origin", "cluster")
+    larger = (F.col("os") > F.col("size")) | ((F.col("os") == F.col("size")) & (F.col("cluster") > F.col("origin")))
+    apart = (F.col("lo_") != F.col("label")) | (F.col("hi_") != F.col("label"))
+    fits = (F.col("n") * OF >= F.col("least") * NEEDED) & (F.col("most") * OF >= F.col("n") * NEEDED)
+    small = common.settle(at.join(wide, "band").where(larger & apart & fits).select("cluster", "node", "label").distinct())
+    count = small.groupBy("cluster").agg(F.count("*").alias("s")).join(sizes.withColumnRenamed("origin", "cluster"), "cluster")
+    blocks = common.settle(count.select("cluster", F.ceil(F.col("size") / BLOCK).cast("int").alias("bl"), F.ceil(F.col("s") / BLOCK).cast("int").alias("bs")))
+    large = nodes.select(F.col("origin").alias("cluster"), "node", "label", F.lit(1).alias("side"))
+    both = common.attach(large.unionByName(small.withColumn("side", F.lit(2))), blocks, ["cluster"]).where("bs > 0")
+    is_large = F.col("side") == 1
+    both = both.withColumn("own", F.pmod(F.xxhash64("node"), F.when(is_large, F.col("bl")).otherwise(F.col("bs"))).cast("int"))
+    cell = F.when(is_large, F.transform(F.sequence(F.lit(0), F.col("bs") - 1), lambda j: F.struct(F.col("own").alias("i"), j.alias("j")))).otherwise(
+        F.transform(F.sequence(F.lit(0), F.col("bl") - 1), lambda i: F.struct(i.alias("i"), F.col("own").alias("j"))))
+    spread = both.select("node", "cluster", "label", "side", "bs", F.explode(cell).alias("cell"))
+    out = _compared(spread.withColumn("place", F.col("cell.i").cast("long") * F.col("bs") + F.col("cell.j")).drop("bs"), sets)
+    common.discard(nodes, sizes, small, blocks)
     return out
 
 
@@ -291,7 +326,6 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
     rows = rows.join(F.broadcast(side) if few else side, F.col("_id") == F.col("_n"))
     sets = common.settle(full_sets(rows, width).dropDuplicates(["node"]), BATCH)
 
-    fits = (F.col("na_") * OF >= F.col("nb_") * NEEDED) & (F.col("nb_") * OF >= F.col("na_") * NEEDED)
     # Each class against the lowest hub of its bands: one comparison a class.
     star = member.groupBy("node").agg(F.min("hub").alias("a")).where("a <> node").select("a", F.col("node").alias("b"))
     star = _measured(star, sets)
@@ -312,18 +346,16 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
         spent.append(at)
         if at.isEmpty():
             break
-        if not last:  # one member of each component against its band's hub
-            ask = at.groupBy("band", "hub", "label").agg(F.min("node").alias("b")).where("b <> hub").select(F.least("hub", "b").alias("a"), F.greatest("hub", "b").alias("b"))
-        else:  # common hub: in blocks; different hubs: by band
-            spent.append(_within(at, sets))
-            edges = edges.union(spent[-1])
-            one = at.select("band", F.col("node").alias("a"), F.col("n").alias("na_"), F.col("label").alias("la"), F.col("origin").alias("oa"))
-            two = at.select("band", F.col("node").alias("b"), F.col("n").alias("nb_"), F.col("label").alias("lb"), F.col("origin").alias("ob"))
-            ask = one.join(two, "band").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & fits & (F.col("oa") != F.col("ob"))).select("a", "b")
+        if last:  # common hub or different hubs: in blocks
+            for found in (_within(at, sets), _between(at, sets)):
+                spent.append(found)
+                edges = edges.union(found)
+            break
+        # one member of each component against its band's hub
+        ask = at.groupBy("band", "hub", "label").agg(F.min("node").alias("b")).where("b <> hub").select(F.least("hub", "b").alias("a"), F.greatest("hub", "b").alias("b"))
         ask = common.settle(ask.distinct().join(seen, ["a", "b"], "left_anti"))
         got = _measured(ask, sets)
         spent += [ask, got]
-        seen = seen.union(got.select("a", "b"))
         edges = edges.union(got.where(_linked(F.col("shared"), F.col("na"), F.col("nb"))).select("a", "b"))
     done = components(edges)
     common.discard(several, crowded, member, wanted, sets, *spent)

@@ -192,6 +192,25 @@ def test_near_duplicates_in_blocks(spark, monkeypatch):
     assert len(set(got.values())) > 3
 
 
+def test_near_copies_of_different_hubs_are_not_paired(spark, monkeypatch):
+    """A large group at the edge of similarity has several hubs: rows compared one by one stay
+    within members x bands, links across hubs are all found."""
+    pairs, measured = [], neardup._measured
+    monkeypatch.setattr(neardup, "_measured", lambda p, sets: pairs.append(p.count()) or measured(p, sets))
+    monkeypatch.setattr(neardup, "BLOCK", 16)
+    rng = random.Random(5)
+    base = [f"w{i}" for i in range(100)]
+    rows = []
+    for i in range(300):
+        own = list(base)
+        for k in rng.sample(range(100), rng.randint(8, 12)):
+            own[k] = f"x{rng.randrange(10**6)}"
+        rows.append((i, " ".join(own)))
+    got = {r.doc_id: r.component_id for r in neardup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), width=2).collect()}
+    assert got == {i: c for i, (_, c) in brute_components(rows, 2).items()}
+    assert sum(pairs) < 10 * len(rows), pairs
+
+
 def test_circulant_signature_estimates_jaccard():
     rng = np.random.default_rng(1)
     a = rng.integers(0, 2**64, 1000, dtype=np.uint64)
