@@ -32,6 +32,15 @@ def test_query_equals_sql(spark, sf, con, name):
     assert rows == sorted(tuple(str(r[at.index(c)]) for c in cols) for r in want.fetchall())
 
 
+FROM_TABLES = ["access_source", "ends_choice"] + [f"example{i}_{m}" for i in (1, 2) for m in ("fa", "ta", "prefix_scan", "prefix_probe_turns", "prefix_probe_snapshot")]
+
+
+@pytest.mark.parametrize("name", FROM_TABLES)
+def test_query_reads_given_tables(spark, sf, con, name):
+    assert "lineitem" in entry.oracle_sql()[name]
+    test_query_equals_sql(spark, sf, con, name)
+
+
 def test_entry_returns_the_flagship(spark):
     assert entry.entry(spark).count() == 20
 
