@@ -31,9 +31,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     """One document of each group of near copies (five-word shingles, similarity 0.8): the one
     with the least doc_id. Rows without a doc_id can't be named as copies and stay."""
     gone = common.settle(neardup.near_duplicates(docs).where("not kept and doc_id is not null").select(F.col("doc_id").alias("_gone")).distinct())
-    if gone.limit(common.BROADCAST_ROWS + 1).count() <= common.BROADCAST_ROWS:
-        gone = F.broadcast(gone)
-    return docs.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti")
+    return docs.join(common.side(gone), F.col("doc_id") == F.col("_gone"), "left_anti")
 
 
 def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -155,11 +155,16 @@ def components(edges: DataFrame) -> DataFrame:
     along edges and then jump to their label's label until none moves."""
     both = common.settle(edges.select("a", "b").union(edges.select(F.col("b"), F.col("a"))).distinct())
     labels = common.settle(both.groupBy(F.col("a").alias("node")).agg(F.min(F.least("a", "b")).alias("label")))
+    few = labels.count() <= common.BROADCAST_ROWS
+
+    def side(df: DataFrame) -> DataFrame:
+        return F.broadcast(df) if few else df.hint("merge")
+
     while True:
-        near = both.join(labels.select(F.col("node").alias("b"), "label"), "b").groupBy(F.col("a").alias("node")).agg(F.min("label").alias("low"))
-        moved = common.settle(labels.join(near, "node").select("node", F.col("label").alias("was"), F.least("label", "low").alias("at")))
+        near = both.join(side(labels.select(F.col("node").alias("b"), "label")), "b").groupBy(F.col("a").alias("node")).agg(F.min("label").alias("low"))
+        moved = common.settle(labels.join(side(near), "node").select("node", F.col("label").alias("was"), F.least("label", "low").alias("at")))
         roots = moved.select(F.col("node").alias("root"), F.col("at").alias("jump"))
-        last, labels = labels, common.settle(moved.join(roots, moved["at"] == roots["root"], "left").select("node", F.least("at", "jump").alias("label"), "was"))
+        last, labels = labels, common.settle(moved.join(side(roots), moved["at"] == roots["root"], "left").select("node", F.least("at", "jump").alias("label"), "was"))
         common.discard(last, moved)
         if labels.where("label <> was").isEmpty():
             common.discard(both)
@@ -175,7 +180,7 @@ def _measured(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     left = sets.select(F.col("node").alias("a"), F.col("items").alias("ia"))
     right = sets.select(F.col("node").alias("b"), F.col("items").alias("ib"))
     both = F.size(F.array_intersect("ia", "ib")).cast("long")
-    out = pairs.join(left, "a").join(right, "b").select("a", "b", both.alias("shared"), F.size("ia").cast("long").alias("na"), F.size("ib").cast("long").alias("nb"))
+    out = pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b").select("a", "b", both.alias("shared"), F.size("ia").cast("long").alias("na"), F.size("ib").cast("long").alias("nb"))
     return common.settle(out)
 
 
@@ -225,7 +230,7 @@ def _compared(spread: DataFrame, sets: DataFrame) -> DataFrame:
     partition of its own on."""
     tasks = int(spread.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     spread = spread.withColumn("at", F.pmod(F.xxhash64("cluster") + F.col("place"), F.lit(tasks)).cast("int"))
-    rows = spread.join(sets, "node").select(F.struct("cluster", "cell").alias("task"), "label", "side", "items", "at")
+    rows = spread.join(sets.hint("merge"), "node").select(F.struct("cluster", "cell").alias("task"), "label", "side", "items", "at")
     rows = rows.repartitionById(tasks, "at").drop("at").sortWithinPartitions("task")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -291,7 +296,7 @@ def _between(at: DataFrame, sets: DataFrame) -> DataFrame:
     apart = (F.col("lo_") != F.col("label")) | (F.col("hi_") != F.col("label"))
     fits = (F.col("n") * OF >= F.col("least") * NEEDED) & (F.col("most") * OF >= F.col("n") * NEEDED)
     small = common.settle(at.join(wide, "band").where(larger & apart & fits).select("cluster", "node", "label").distinct())
-    count = small.groupBy("cluster").agg(F.count("*").alias("s")).join(sizes.withColumnRenamed("origin", "cluster"), "cluster")
+    count = small.groupBy("cluster").agg(F.count("*").alias("s")).join(common.side(sizes.withColumnRenamed("origin", "cluster")), "cluster")
     blocks = common.settle(count.select("cluster", F.ceil(F.col("size") / BLOCK).cast("int").alias("bl"), F.ceil(F.col("s") / BLOCK).cast("int").alias("bs")))
     large = nodes.select(F.col("origin").alias("cluster"), "node", "label", F.lit(1).alias("side"))
     both = common.attach(large.unionByName(small.withColumn("side", F.lit(2))), blocks, ["cluster"]).where("bs > 0")
@@ -315,15 +320,19 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
     several = sized.groupBy("doc_id").agg(F.min(F.struct("k1", "k2")).alias("lo"), F.max(F.struct("k1", "k2")).alias("hi")).where("lo <> hi").select("doc_id", "lo")
     several = common.settle(sized.select("doc_id", "k1", "k2").distinct().join(several, "doc_id").select("lo", F.struct("k1", "k2").alias("k")).where("lo <> k"))
     name = heads.select(F.struct("k1", "k2").alias("k"), "node")
-    same = several.join(name.withColumnRenamed("node", "a").withColumnRenamed("k", "lo"), "lo").join(name.withColumnRenamed("node", "b"), "k").select("a", "b").distinct()
+    same = common.side(several).join(name.withColumnRenamed("node", "a").withColumnRenamed("k", "lo"), "lo").join(name.withColumnRenamed("node", "b"), "k").select("a", "b").distinct()
     flat = heads.select("node", F.col("n_shingles").alias("n"), F.explode("bands").alias("band"))
     crowded = common.settle(flat.groupBy("band").agg(F.count("*").alias("members"), F.min("node").alias("hub")).where("members > 1"))
-    member = common.settle(flat.join(crowded, "band").select("band", "node", "n", "hub"))
+    member = common.settle(flat.join(common.side(crowded), "band").select("band", "node", "n", "hub"))
     wanted = common.settle(member.select("node").distinct())
     few = wanted.limit(common.BROADCAST_ROWS + 1).count() <= common.BROADCAST_ROWS
-    side = heads.select("node", "k1", "k2", F.col("doc_id").alias("_n")).join(F.broadcast(wanted) if few else wanted, "node", "left_semi")
+
+    def fit(df: DataFrame) -> DataFrame:
+        return F.broadcast(df) if few else df.hint("merge")
+
+    side = heads.select("node", "k1", "k2", F.col("doc_id").alias("_n")).join(fit(wanted), "node", "left_semi")
     rows = docs.select(F.col(doc_id).cast("long").alias("_id"), F.col(text).alias("text"))
-    rows = rows.join(F.broadcast(side) if few else side, F.col("_id") == F.col("_n"))
+    rows = rows.join(fit(side), F.col("_id") == F.col("_n"))
     sets = common.settle(full_sets(rows, width).dropDuplicates(["node"]), BATCH)
 
     # Each class against the lowest hub of its bands: one comparison a class.
@@ -331,17 +340,17 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
     star = _measured(star, sets)
     edges = star.where(_linked(F.col("shared"), F.col("na"), F.col("nb"))).select("a", "b").union(same)
     away = star.select(F.col("b").alias("node"), F.col("a").alias("origin"))
-    away = common.settle(wanted.join(away, "node", "left").select("node", F.coalesce("origin", "node").alias("origin")))
+    away = common.settle(wanted.join(fit(away), "node", "left").select("node", F.coalesce("origin", "node").alias("origin")))
     seen = star.select("a", "b")
     spent = [star, away]
     for last in (False, True):
         label = components(edges) if not edges.isEmpty() else None
-        at = member.join(away, "node")
-        at = at.join(label, "node", "left") if label is not None else at.withColumn("label", F.lit(None).cast("long"))
+        at = member.join(fit(away), "node")
+        at = at.join(common.side(label), "node", "left") if label is not None else at.withColumn("label", F.lit(None).cast("long"))
         at = at.withColumn("label", F.coalesce("label", "node"))
         mixed = at.groupBy("band").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("band", "lo")
         mixed = common.settle(mixed)
-        at = common.settle(at.join(mixed, "band").select("band", "node", "n", "hub", "lo", "label", "origin"))
+        at = common.settle(at.join(common.side(mixed), "band").select("band", "node", "n", "hub", "lo", "label", "origin"))
         common.discard(mixed, *([label] if label is not None else []))
         spent.append(at)
         if at.isEmpty():
@@ -353,7 +362,7 @@ def links(docs: DataFrame, sketch: DataFrame, doc_id: str, text: str, width: int
             break
         # one member of each component against its band's hub
         ask = at.groupBy("band", "hub", "label").agg(F.min("node").alias("b")).where("b <> hub").select(F.least("hub", "b").alias("a"), F.greatest("hub", "b").alias("b"))
-        ask = common.settle(ask.distinct().join(seen, ["a", "b"], "left_anti"))
+        ask = common.settle(ask.distinct().join(common.side(seen), ["a", "b"], "left_anti"))
         got = _measured(ask, sets)
         spent += [ask, got]
         edges = edges.union(got.where(_linked(F.col("shared"), F.col("na"), F.col("nb"))).select("a", "b"))
@@ -368,7 +377,7 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     heads, linked = links(docs, sketch, doc_id, text, width)
     # A class alone in its component needs an entry only if it has copies: theirs is the least doc_id.
     copies = sketch.where("n_shingles > 0").groupBy("k1", "k2").agg(F.count("*").alias("copies"))
-    found = heads.join(copies, ["k1", "k2"]).join(linked, "node", "left").where("copies > 1 or label is not null")
+    found = heads.join(copies, ["k1", "k2"]).join(common.side(linked), "node", "left").where("copies > 1 or label is not null")
     classes = common.settle(found.select("k1", "k2", "doc_id", "label"))
     least = common.settle(classes.where("label is not null").groupBy("label").agg(F.min("doc_id").alias("least")))
     found = common.attach(classes, least, ["label"])

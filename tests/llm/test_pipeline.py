@@ -23,6 +23,25 @@ def test_stages(spark, sf):
         docs = out
 
 
+def test_near_duplicates_leave_broadcasts_to_counts(spark, sf, monkeypatch):
+    """Beyond the counted bound no join goes by the size of a compressed file: 32 salts of a
+    small file were gathered on the driver."""
+    docs = common.settle(common.documents(spark, sf).union(common.documents(spark, sf).withColumn("doc_id", F.col("doc_id") + 10**6)))
+    stage = dict(corpus_pipeline.STAGES)["near_duplicates"]
+    want = sorted(r.doc_id for r in stage(spark, docs, sf).collect())
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    small = common.settle(docs.groupBy("source").count())
+    monkeypatch.setattr(common, "BROADCAST_ROWS", -1)
+    rows = common.attach(docs, small, ["source"])
+    assert "Broadcast" not in plan(rows) and rows.count() == docs.count() and rows.where("count is null").isEmpty()
+    settle, written = common.settle, []
+    monkeypatch.setattr(common, "settle", lambda df, *a: written.append(plan(df)) or settle(df, *a))
+    out = stage(spark, docs, sf)
+    assert "Broadcast" not in plan(out) and sorted(r.doc_id for r in out.collect()) == want
+    salted = [line for p in written for line in p.splitlines() if "Join" in line and "_salt" in line]
+    assert salted and not any("BroadcastHashJoin" in line for line in salted)
+
+
 def test_empty_table(spark, sf):
     docs = common.documents(spark, sf).limit(0)
     for _, stage in corpus_pipeline.STAGES:
